@@ -6,13 +6,29 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cubetrie.llm import mixing, secrets, sharding, tokens
+from cubetrie.llm import language, mixing, secrets, sharding, simhash, tokens, toxicity
+from cubetrie.llm.common import id_remainder
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_toxicity(spark: SparkSession, sf_dir: str, cut: float = 0.7) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    model = toxicity.fit(toxicity.labelled_sample(docs, labels, id_remainder("doc_id", 3) != 1))
+    scored = docs.select("doc_id", F.coalesce(id_remainder("doc_id", 3) == 1, F.lit(False)).alias("held_out"), toxicity.score_column(spark, model).alias("score"))
+    return scored.withColumn("predicted", (F.col("score") >= cut).cast("int"))
+
+
+def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    learned = language.dictionaries(docs.where(id_remainder("doc_id", 5) != 0))
+    held_out = F.coalesce(id_remainder("doc_id", 5) == 0, F.lit(False))
+    found = language.identify(docs, learned, keep={"held_out": held_out})
+    return found.select("doc_id", "held_out", F.col("best").alias("lang_pred"), "score", (F.col("lang") == "und").alias("rejected"))
+
+
 def op6_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     placed = sharding.shard_documents(table(spark, sf_dir, "documents"))
     return placed.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", F.col("slot").cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"))
@@ -38,4 +54,9 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sizes(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op6_sharding, op7_token_counts, op8_secret_scan, op9_mixing)}
+def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = simhash.near_duplicates(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+QUERIES = {f.__name__: f for f in (op1_toxicity, op3_language, op6_sharding, op7_token_counts, op8_secret_scan, op9_mixing, op10_simhash)}
