@@ -6,7 +6,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cubetrie.llm import decontamination, language, mixing, secrets, sharding, simhash, tokens, toxicity
+from cubetrie.llm import ann, decontamination, language, mixing, secrets, sharding, simhash, tokens, toxicity
 from cubetrie.llm.common import id_remainder
 
 
@@ -21,6 +21,10 @@ def op1_toxicity(spark: SparkSession, sf_dir: str, cut: float = 0.7) -> DataFram
     return scored.withColumn("predicted", (F.col("score") >= cut).cast("int"))
 
 
+def op2_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.nearest_neighbours(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
+
+
 def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     learned = language.dictionaries(docs.where(id_remainder("doc_id", 5) != 0))
@@ -68,4 +72,4 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-QUERIES = {f.__name__: f for f in (op1_toxicity, op3_language, op5_decontamination, op6_sharding, op7_token_counts, op8_secret_scan, op9_mixing, op10_simhash)}
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_nearest_neighbours, op3_language, op5_decontamination, op6_sharding, op7_token_counts, op8_secret_scan, op9_mixing, op10_simhash)}

@@ -97,7 +97,10 @@ def frequent_lengths(docs: DataFrame, path: str, text_col="text", id_col="doc_id
         words = [w for w, _ in seen.most_common(TABLE_WORDS)]
         yield pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array(own.whole(words) if words else [], pa.int32())], names=["w", "n"])
 
-    sample = docs.select(F.col(text_col).alias("text"), F.xxhash64(id_col).alias("h")).orderBy("h").limit(SAMPLE_ROWS).select("text").coalesce(1)
+    # ids alone give the bound on the hash, so that few texts travel to the one task
+    h = F.xxhash64(id_col)
+    bound = docs.select(h.alias("h")).orderBy("h").limit(SAMPLE_ROWS).agg(F.max("h")).first()[0]
+    sample = docs.where(h <= F.lit(bound)).select(F.col(text_col).alias("text")).limit(SAMPLE_ROWS)
     return {r.w: r.n for r in sample.mapInArrow(most, "w string, n int").collect()}
 
 
