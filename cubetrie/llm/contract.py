@@ -6,7 +6,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cubetrie.llm import ann, decontamination, language, mixing, secrets, sharding, simhash, tokens, toxicity
+from cubetrie.llm import ann, decontamination, language, mixing, secrets, sharding, simhash, suffixdedup, tokens, toxicity
 from cubetrie.llm.common import id_remainder
 
 
@@ -33,6 +33,12 @@ def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "held_out", F.col("best").alias("lang_pred"), "score", (F.col("lang") == "und").alias("rejected"))
 
 
+def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = suffixdedup.repeated_spans(table(spark, sf_dir, "documents"))
+    n_removed = F.aggregate("spans", F.lit(0).cast("long"), lambda n, s: n + s["stop"] - s["start"])
+    return found.select("doc_id", "n_bytes", n_removed.alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = decontamination.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     n_hit = F.aggregate("spans", F.lit(0).cast("long"), lambda n, s: n + s["stop"] - s["start"])
@@ -72,4 +78,4 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-QUERIES = {f.__name__: f for f in (op1_toxicity, op2_nearest_neighbours, op3_language, op5_decontamination, op6_sharding, op7_token_counts, op8_secret_scan, op9_mixing, op10_simhash)}
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_nearest_neighbours, op3_language, op4_suffix_dedup, op5_decontamination, op6_sharding, op7_token_counts, op8_secret_scan, op9_mixing, op10_simhash)}
