@@ -181,6 +181,8 @@ def find_matches(words: Words, tests: Windows) -> tuple[np.ndarray, list[np.ndar
     for k in range(tests.hashes.shape[1]):
         true &= (suffixes.full[place + k] == tests.hashes[window, k]) | (tests.length[window] <= k)
     place, window = place[true], window[true]
+    if not len(place):
+        return np.zeros(n, bool), found, longest
     at = suffixes.word[place]
     np.add.at(hit, at, 1)
     np.add.at(hit, at + tests.length[window], -1)
@@ -190,8 +192,9 @@ def find_matches(words: Words, tests: Windows) -> tuple[np.ndarray, list[np.ndar
     sizes = tests.owner_of[pairs[:, 1] + 1] - tests.owner_of[pairs[:, 1]]
     owner = tests.owners[np.repeat(tests.owner_of[pairs[:, 1]] - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())]
     pairs = np.unique(np.stack([np.repeat(pairs[:, 0], sizes), owner], 1), axis=0)
-    for d in np.unique(pairs[:, 0]):
-        found[d] = pairs[pairs[:, 0] == d, 1]
+    heads = np.flatnonzero(np.append(True, np.diff(pairs[:, 0]) > 0))
+    for a, b in zip(heads, np.append(heads[1:], len(pairs))):
+        found[pairs[a, 0]] = pairs[a:b, 1]
     # hits at neighbouring words, whose windows overlap in all but one word, run on as one match
     starts = np.unique(at)
     reach = np.zeros(n + 1, np.int64)
