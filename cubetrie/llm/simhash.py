@@ -54,16 +54,19 @@ def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> i
     return int.from_bytes(np.packbits(2 * ones > n).tobytes(), "big")
 
 
-def fingerprints(docs: DataFrame, text_col="text", id_col="doc_id", shingle: int = SHINGLE) -> DataFrame:
-    """(doc_id, fp): fp is the fingerprint as a signed long."""
+def fingerprints(docs: DataFrame, text_col="text", id_col="doc_id", shingle: int = SHINGLE, keep: str | None = None) -> DataFrame:
+    """(doc_id, fp): fp is the fingerprint as a signed long; the column ``keep``
+    passes through."""
+    more = [keep] if keep else []
 
     def hashed(batches):
         for b in batches:
-            got = np.array([fingerprint(t.as_py(), shingle) for t in b.column(1)], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(got)], names=["doc_id", "fp"])
+            got = np.array([fingerprint(t.as_py(), shingle) for t in b.column(b.num_columns - 1)], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(got)], names=names)
 
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(hashed, f"doc_id {rows.dtypes[0][1]}, fp long")
+    names = ["doc_id", *more, "fp"]
+    rows = docs.select(F.col(id_col).alias("doc_id"), *more, F.col(text_col).alias("text"))
+    return rows.mapInArrow(hashed, ", ".join(f"{n} {t}" for n, t in rows.dtypes[:-1]) + ", fp long")
 
 
 def _segments(fp: np.ndarray) -> list[np.ndarray]:
@@ -102,13 +105,32 @@ def links(nodes: DataFrame) -> DataFrame:
     return own.join(near, (own.k == near.k) & close).select("a", "b").distinct()
 
 
+def _grouped(prints: DataFrame) -> DataFrame:
+    """(fp, label) for every distinct fingerprint of ``prints`` that is linked to
+    another: label names its component."""
+    nodes = materialize(prints.select("fp").distinct(), "nodes")
+    return connected_components(materialize(links(nodes), "links")).withColumnRenamed("node", "fp")
+
+
 def near_duplicates(docs: DataFrame, text_col="text", id_col="doc_id", shingle: int = SHINGLE) -> DataFrame:
     """(doc_id, fp, component_id) for every document."""
     prints = materialize(fingerprints(docs, text_col, id_col, shingle), "fp")
-    nodes = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "nodes")
-    labels = connected_components(materialize(links(nodes), "links"))
-    joined = labels.join(nodes, F.col("node") == F.col("fp")).select("fp", "label", "least")
+    least = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "least")
+    joined = _grouped(prints).join(least, "fp")
     named = joined.groupBy("label").agg(F.min("least").alias("c"))
     changed = joined.join(named, "label").select("fp", F.col("c").alias("linked"))
-    whole = nodes.join(changed, "fp", "left").select("fp", F.coalesce("linked", "least").alias("component_id"))
+    whole = least.join(changed, "fp", "left").select("fp", F.coalesce("linked", "least").alias("component_id"))
     return prints.join(whole, "fp").select("doc_id", "fp", "component_id")
+
+
+def keep_one_of_each(docs: DataFrame, text_col="text", id_col="doc_id", shingle: int = SHINGLE) -> DataFrame:
+    """``docs`` with all its columns, less all but one document of each component:
+    the one with the smallest id stays (of equal ids, one text and one row)."""
+    hashed = docs.select(F.col(id_col), F.col(text_col), F.xxhash64(text_col).alias("_th"))
+    prints = materialize(fingerprints(hashed, text_col, id_col, shingle, keep="_th"), "fp")
+    no_id = F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1))
+    first = prints.groupBy("fp").agg(F.min(F.struct(no_id.alias("_id"), "_th")).alias("least"))
+    label = F.coalesce(F.col("label"), F.col("fp"))
+    winners = first.join(_grouped(prints), "fp", "left").groupBy(label.alias("label")).agg(F.min("least").alias("w")).select("w._id", "w._th").distinct()
+    marked = docs.withColumns({"_id": F.coalesce(F.col(id_col).cast("long"), F.lit((1 << 63) - 1)), "_th": F.xxhash64(text_col)})
+    return marked.join(winners, ["_id", "_th"], "left_semi").dropDuplicates(["_id", "_th"]).select(*docs.columns)

@@ -158,3 +158,9 @@ def score_column(spark, model: Model, text_col="text") -> Column:
             yield pd.Series(own.score(texts, wanted, table))
 
     return scored(F.col(text_col))
+
+
+def drop_toxic(docs: DataFrame, labels: DataFrame, learn: Column, cut: float = 0.7) -> DataFrame:
+    """The rows of ``docs``, with all their columns, that score below ``cut``."""
+    model = fit(labelled_sample(docs, labels, learn))
+    return docs.where(score_column(docs.sparkSession, model) < cut)
