@@ -113,13 +113,15 @@ def pack_blocks(docs: DataFrame, text_col="text", id_col="doc_id", block_bytes:
 
 
 def _part_of(hashes: np.ndarray, parts: int) -> np.ndarray:
-    return ((hashes >> np.uint64(48)) * np.uint64(parts) >> np.uint64(16)).astype(np.int64) if parts <= 1 << 16 else ((hashes >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype(np.int64)
+    return ((hashes >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype(np.int64)
 
 
 def _distinct(data: np.ndarray, parts: int):
     """Anchors of a block: places, the number of each one's distinct hash, the
     distinct hashes in order, how often each stands here, and its part."""
     places, hashes = anchors(data)
+    # anchors are small in the upper half of their hash: the lower one deals evenly
+    hashes = (hashes << np.uint64(32)) | (hashes >> np.uint64(32))
     distinct, which, counts = np.unique(hashes, return_inverse=True, return_counts=True)
     return places, which, distinct, counts, _part_of(distinct, parts)
 
