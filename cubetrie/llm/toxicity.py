@@ -25,7 +25,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-MAX_TOXIC, MAX_CLEAN, FEATURES, LEAST_TEXTS = 3000, 5000, 5000, 4
+from cubetrie.llm.common import materialize
+
+MAX_TOXIC, MAX_CLEAN, FEATURES, LEAST_TEXTS = 3000, 5000, 3000, 4
+FIT_TASKS = 12
 ORDERS = (3, 4, 5, 6, 7)
 BITS = 20
 BLOCK = 1 << 18
@@ -94,21 +97,22 @@ def fit(sample: DataFrame) -> Model:
         some = np.flatnonzero(counts.any(axis=0))
         yield pa.RecordBatch.from_arrays([pa.array(np.append(some, -1), pa.int32()), pa.array(np.append(counts[0, some], seen[0]), pa.int64()), pa.array(np.append(counts[1, some], seen[1]), pa.int64())], names=["f", "clean", "toxic"])
 
+    # the sample is written once and dealt evenly: it is read twice
+    sample = materialize(sample, "labelled").repartition(FIT_TASKS)
     sums = sample.mapInArrow(frequencies, "f int, clean long, toxic long").groupBy("f").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
-    sums = sums.where(F.col("clean") + F.col("toxic") >= LEAST_TEXTS).toPandas()  # 2**BITS rows at most
-    ends = sums[sums.f == -1]
-    n = (int(ends.clean.sum()), int(ends.toxic.sum()))
+    sums = materialize(sums, "frequencies")
+    ends = sums.where("f = -1").first()
+    n = (ends.clean, ends.toxic) if ends else (0, 0)
     if not n[0] or not n[1]:
         share = n[1] / max(1, sum(n))
         return Model(np.zeros(0, np.int32), np.zeros(0), float(np.log(max(share, 1e-9) / max(1 - share, 1e-9))))
-    sums = sums[sums.f != -1].sort_values("f")
-    p, q = (sums.toxic + ALPHA) / (n[1] + 2 * ALPHA), (sums.clean + ALPHA) / (n[0] + 2 * ALPHA)
-    ratio = np.log(p / q).to_numpy()
+    p, q = (F.col("toxic") + ALPHA) / (n[1] + 2 * ALPHA), (F.col("clean") + ALPHA) / (n[0] + 2 * ALPHA)
+    both = (F.col("toxic") + F.col("clean") + ALPHA) / (sum(n) + 2 * ALPHA)
     # how far the frequencies lie apart, in standard errors
-    pooled = (sums.toxic + sums.clean + ALPHA) / (sum(n) + 2 * ALPHA)
-    apart = ((p - q).abs() / np.sqrt(pooled * (1 - pooled).clip(1e-9) * (1 / n[0] + 1 / n[1]))).to_numpy()
-    chosen = np.sort(np.argsort(-apart, kind="stable")[:FEATURES])
-    buckets, ratio = sums.f.to_numpy()[chosen].astype(np.int32), ratio[chosen]
+    apart = F.abs(p - q) / F.sqrt(both * F.greatest(1 - both, F.lit(1e-9)) * (1 / n[0] + 1 / n[1]))
+    best = sums.where((F.col("f") >= 0) & (F.col("clean") + F.col("toxic") >= LEAST_TEXTS)).select("f", F.log(p / q).alias("ratio"), apart.alias("apart"))
+    chosen = best.orderBy(F.desc("apart"), "f").limit(FEATURES).toPandas().sort_values("f")
+    buckets, ratio = chosen.f.to_numpy().astype(np.int32), chosen.ratio.to_numpy()
 
     def chosen_features(batches):
         wanted = np.zeros(1 << BITS, bool)
@@ -124,19 +128,22 @@ def fit(sample: DataFrame) -> Model:
 def _regress(rows: list[np.ndarray], y: np.ndarray, ratio: np.ndarray) -> tuple[np.ndarray, float]:
     """Logistic regression on features scaled by ``ratio``, the classes weighed
     alike, by accelerated gradient steps with an L2 penalty."""
+    sizes = np.array([len(r) for r in rows])
     col = np.concatenate(rows) if rows else np.zeros(0, np.int32)
-    row = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
+    row = np.repeat(np.arange(len(rows), dtype=np.int32), sizes)
+    ratio = ratio.astype(np.float32)
     x = ratio[col]
     share = y.mean()
     each = np.where(y > 0, 0.5 / share, 0.5 / (1 - share)) / len(y)
     w = v = np.zeros(len(ratio))
+    dot = lambda u: np.bincount(row, x * u.astype(np.float32)[col], len(y))
     b = c = 0.0
     # a bound on the curvature: the largest sum of squares of a row
     step = 4.0 / (np.bincount(row, x * x, len(y)).max(initial=1.0) * 1.0 + 1.0)
     for k in range(ROUNDS):
-        z = np.bincount(row, x * v[col], len(y)) + c
+        z = dot(v) + c
         g = each * (1 / (1 + np.exp(-np.clip(z, -60, 60))) - y)
-        w_next = v - step * (np.bincount(col, x * g[row], len(ratio)) + PENALTY * v / 100)
+        w_next = v - step * (np.bincount(col, x * g.astype(np.float32)[row], len(ratio)) + PENALTY * v / 100)
         b_next = c - step * g.sum()
         m = k / (k + 3)
         v, c = w_next + m * (w_next - w), b_next + m * (b_next - b)
