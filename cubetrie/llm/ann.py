@@ -54,6 +54,7 @@ def build_index(vectors: DataFrame, keep_ids: int = 6, shard_rows: int = SHARD_R
     nodes = materialize(distinct.groupBy("v").agg(F.sort_array(F.collect_list("vec_id")).alias("ids")).withColumn("dim", F.size("v")), "ann_nodes")
     sizes = nodes.groupBy("dim").agg(F.ceil(F.count("*") / shard_rows).cast("int").alias("shards"))
     # one row for each dimension that occurs
+    total = sizes.agg(F.sum("shards")).first()[0] or 1
     dealt = nodes.join(sizes, "dim").withColumn("shard", F.pmod(F.xxhash64("v"), F.col("shards")).cast("int")).drop("shards")
     kind = dict(vectors.dtypes)["v"]
 
@@ -69,7 +70,7 @@ def build_index(vectors: DataFrame, keep_ids: int = 6, shard_rows: int = SHARD_R
         })
 
     schema = f"dim int, shard int, node int, ids array<bigint>, v {kind}, level int, neighbours binary"
-    return materialize(dealt.withColumn("first_id", F.col("ids")[0]).groupBy("dim", "shard").applyInArrow(graph, schema), "ann_graphs")
+    return materialize(dealt.withColumn("first_id", F.col("ids")[0]).repartition(int(total), "dim", "shard").groupBy("dim", "shard").applyInArrow(graph, schema), "ann_graphs")
 
 
 def _graph_of(t: pa.Table) -> tuple[hnsw.Graph, np.ndarray]:
