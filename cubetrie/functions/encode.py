@@ -129,6 +129,9 @@ def encode_column(df: DataFrame, name: str) -> Column:
 
 def encode(df: DataFrame, spec: CubeSpec, payload=()) -> DataFrame:
     """Entries: ``d0 .. dk-1`` (codes) and the payload columns."""
+    if spec.null_policy == "drop":
+        # on the columns, not on the codes: a filter on codes would be pushed below them and repeat their expressions
+        df = df.dropna(subset=list(spec.dims))
     floats = {f"_f{i}": n for i, n in enumerate(spec.dims) if dict(df.dtypes)[n] in ("double", "float")}
     df = with_double_codes(df, floats) if floats else df
     cols = []
@@ -139,7 +142,7 @@ def encode(df: DataFrame, spec: CubeSpec, payload=()) -> DataFrame:
         cols.append(code.alias(f"d{i}"))
     out = df.select(*cols, *payload)
     if spec.null_policy == "drop":
-        return out.dropna(subset=spec.codes)
+        return out
     if spec.null_policy == "lowest":
         return out.fillna(0, subset=spec.codes)
     raise ValueError(f"null_policy {spec.null_policy!r}")
