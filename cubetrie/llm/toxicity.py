@@ -22,7 +22,7 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from cubetrie.llm.common import materialize
@@ -77,8 +77,8 @@ class Model:
 def labelled_sample(docs: DataFrame, labels: DataFrame, learn: Column, text_col="text", id_col="doc_id") -> DataFrame:
     """(text, toxic) of the sample; ``learn`` says which labelled ids may be used."""
     marks = labels.where("doc_id IS NOT NULL AND toxic IS NOT NULL").groupBy("doc_id").agg(F.max("toxic").alias("toxic")).where(learn)
-    nth = F.row_number().over(Window.partitionBy("toxic").orderBy(F.xxhash64("doc_id"), "doc_id"))
-    picked = marks.withColumn("nth", nth).where(F.col("nth") <= F.when(F.col("toxic") > 0, MAX_TOXIC).otherwise(MAX_CLEAN)).select(F.col("doc_id").alias("_id"), "toxic")
+    least = lambda rows, n: rows.orderBy(F.xxhash64("doc_id"), "doc_id").limit(n)
+    picked = least(marks.where("toxic > 0"), MAX_TOXIC).unionByName(least(marks.where("toxic <= 0"), MAX_CLEAN)).select(F.col("doc_id").alias("_id"), "toxic")
     # MAX_TOXIC + MAX_CLEAN ids at most
     return docs.join(F.broadcast(picked), F.col(id_col) == F.col("_id")).select(F.col(text_col).alias("text"), "toxic")
 
