@@ -58,7 +58,7 @@ def encode_boolean_labels(spark, sf):
     return encode.encode(b, CubeSpec.infer(b, ("a", "b")), ["doc_id"]).select("doc_id", "d0", "d1")
 
 
-@query("SELECT event_id, o.code FROM events JOIN (SELECT value, dense_rank() OVER (ORDER BY value) - 1 AS code FROM (SELECT DISTINCT event_type AS value FROM events)) o ON event_type = value")
+@query("SELECT event_id, o.code FROM events JOIN (SELECT value, dense_rank() OVER (ORDER BY value) - 1 AS code FROM (SELECT DISTINCT event_type AS value FROM events)) o ON events.event_type = o.value")
 def encode_ordinals(spark, sf):
     e = table(spark, sf, "events").select("event_id", "event_type")
     return e.join(encode.ordinals(e, "event_type"), F.col("event_type") == F.col("value")).select("event_id", "code")
