@@ -110,9 +110,13 @@ def secret_spans(docs: DataFrame, rules=BASE + MORE, id_col="doc_id", text_col="
     cols = []
     for nth, r in enumerate(rules):
         when = F.coalesce(F.array_contains("kinds", r.kind), F.lit(False)) if r in indexed else F.lit(True)
-        cols.append(F.transform(spans_of(F.col("text"), r, when), lambda s, n=nth: F.struct(s["start"].alias("start"), F.lit(n).alias("nth"), s["stop"].alias("stop"), s["kind"].alias("kind"))))
+        cols.append(F.transform(spans_of(F.col("text"), r, when), _ranked(nth)))
     return rows.select("doc_id", F.array_sort(F.concat(*cols)).alias("spans"))
 
 
+def _ranked(nth: int):
+    return lambda s: F.struct(s["start"].alias("start"), F.lit(nth).alias("nth"), s["stop"].alias("stop"), s["kind"].alias("kind"))
+
+
 def joined(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["stop"].cast("string"))), ",")
