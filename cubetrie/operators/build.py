@@ -19,6 +19,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from cubetrie.functions import bits
+from cubetrie.sources.scratch import scratch_table
 from cubetrie.spec import CubeSpec
 
 #: Shards are cut so that an even set has about so many points in each.
@@ -71,27 +72,33 @@ class Cut:
 def plan_cut(e: DataFrame, spec: CubeSpec, target_rows: int = TARGET_ROWS, layers: int | None = None, rounds: int = 6) -> Cut:
     """Where to cut: below the prefix that all points share, as deep as an even
     set needs, and one layer deeper, again and again, for prefixes that hold more
-    than twice the target. Counts are exact, one aggregation a round."""
+    than twice the target. Counts are exact: the points are read twice, once for
+    the shared prefix and once to count the prefixes of the deepest layer that may
+    be needed; the rounds work on those counts."""
+    if layers is not None:
+        return Cut((layers,))
     both = [F.bit_and(c).alias(f"a{i}") for i, c in enumerate(spec.codes)] + [F.bit_or(c).alias(f"o{i}") for i, c in enumerate(spec.codes)]
     shared = bits.lcp([F.col(f"a{i}") for i in range(spec.k)], [F.col(f"o{i}") for i in range(spec.k)], spec.w)
     got = e.agg(F.count("*").alias("n"), *both).select("n", shared.alias("c")).first()
-    n, common = got["n"], got["c"] if got["n"] else 0
-    first = layers if layers is not None else min(spec.w, common + max(0, math.ceil(math.log2(max(1, n / target_rows)) / spec.k)))
-    cut, heavy, at = [first], {}, first
-    rest = e
-    for _ in range(rounds if layers is None else 0):
-        if at >= spec.w:
-            break
-        p = [bits.prefix(c, at, spec.w).alias(f"p{i}") for i, c in enumerate(spec.codes)]
-        big = rest.select(*p).groupBy(*[f"p{i}" for i in range(spec.k)]).count().where(F.col("count") > 2 * target_rows).drop("count").limit(MAX_CUT).collect()
+    if got["n"] <= 2 * target_rows:
+        return Cut((min(got["c"], spec.w) if got["n"] else 0,))
+    first = min(spec.w, got["c"] + max(0, math.ceil(math.log2(got["n"] / target_rows) / spec.k)))
+    deepest = min(spec.w, first + rounds)
+    p = [f"p{i}" for i in range(spec.k)]
+    counts = scratch_table(e.select(*[bits.prefix(c, deepest, spec.w).alias(x) for c, x in zip(spec.codes, p)]).groupBy(*p).agg(F.count("*").alias("n")))
+    cut, heavy = [first], {}
+    while cut[-1] < deepest:
+        at = cut[-1]
+        up = [F.shiftrightunsigned(x, deepest - at).alias(x) for x in p]
+        big = counts.select("n", *up).groupBy(*p).agg(F.sum("n").alias("n")).where(F.col("n") > 2 * target_rows).drop("n").limit(MAX_CUT).collect()
+        # a prefix is split only where the one above it was
+        if len(cut) > 1:
+            above = {tuple(r) for r in heavy[cut[-2]]}
+            big = [r for r in big if tuple(v >> 1 if v >= 0 else (v % (1 << 64)) >> 1 for v in r) in above]
         if not big:
             break
         heavy[at] = [tuple(r) for r in big]
-        marks = e.sparkSession.createDataFrame(big)
-        own = rest.withColumns({f"_p{i}": bits.prefix(c, at, spec.w) for i, c in enumerate(spec.codes)})
-        rest = own.join(F.broadcast(marks), [F.col(f"_p{i}") == marks[f"p{i}"] for i in range(spec.k)], "left_semi").select(*e.columns)
-        at += 1
-        cut.append(at)
+        cut.append(at + 1)
     return Cut(tuple(cut), heavy)
 
 

@@ -74,11 +74,11 @@ def touched_by_insert(ix: Index, points: DataFrame) -> DataFrame:
     # one common layer, so that a point and its neighbours meet in one group
     group = F.concat_ws(":", *[bits.prefix(c, cut_layer, s.w).cast("string") for c in s.codes])
     both = ix.entries.select(*s.codes, "zkey", F.lit(True).alias("there")).unionByName(new.withColumn("zkey", bits.zkey(s.codes, s.w)).withColumn("there", F.lit(False))).withColumn("g", group)
-    inside = _nearest_known(both, Window.partitionBy("g").orderBy("zkey"), s)
+    inside = _nearest_known(both, Window.partitionBy("g"), s)
     # groups of the common layer without any entry: as few rows as points and shards
     reps = ix.entries.groupBy(group.alias("g")).agg(*[F.first(c).alias(c) for c in s.codes], F.min("zkey").alias("zkey"))
     alone = inside.where("layer IS NULL").select(*s.codes).withColumn("zkey", bits.zkey(s.codes, s.w)).withColumn("there", F.lit(False))
-    outside = _nearest_known(reps.select(*s.codes, "zkey", F.lit(True).alias("there")).unionByName(alone), Window.orderBy("zkey"), s)
+    outside = _nearest_known(reps.select(*s.codes, "zkey", F.lit(True).alias("there")).unionByName(alone), Window.partitionBy(), s)
     found = inside.where("layer IS NOT NULL").unionByName(outside.withColumn("layer", F.coalesce("layer", F.lit(0))))
     found = found.withColumns({p: bits.prefix(c, F.col("layer"), s.w) for p, c in zip(ix.prefixes, s.codes)})
     # the neighbour's owner layer tells whether it stands alone below the new node's place
@@ -89,13 +89,15 @@ def touched_by_insert(ix: Index, points: DataFrame) -> DataFrame:
     return out.select(*s.codes, made.alias("created"), F.lit(1).cast("long").alias("modified"), (made * single).alias("moved"), (made * (1 - single)).alias("reparented"))
 
 
-def _nearest_known(rows: DataFrame, order, s) -> DataFrame:
+def _nearest_known(rows: DataFrame, group, s) -> DataFrame:
     """Rows that are not ``there``: the layers shared with the nearest entry that
-    is, before or after in key order, and that entry (n0..)."""
+    is, before or after in key order, and that entry (n0..). What comes after is
+    what came before in the reverse order: frames that only grow cost one pass."""
     known = [F.when(F.col("there"), F.col(c)) for c in s.codes]
-    past, ahead = order.rowsBetween(Window.unboundedPreceding, -1), order.rowsBetween(1, Window.unboundedFollowing)
+    past = group.orderBy("zkey").rowsBetween(Window.unboundedPreceding, -1)
+    ahead = group.orderBy(F.desc("zkey")).rowsBetween(Window.unboundedPreceding, -1)
     a, b = [f"a{i}" for i in range(s.k)], [f"b{i}" for i in range(s.k)]
-    near = rows.withColumns({x: F.last(c, True).over(past) for x, c in zip(a, known)} | {x: F.first(c, True).over(ahead) for x, c in zip(b, known)}).where("NOT there")
+    near = rows.withColumns({x: F.last(c, True).over(past) for x, c in zip(a, known)} | {x: F.last(c, True).over(ahead) for x, c in zip(b, known)}).where("NOT there")
     near = near.withColumns({"x": bits.differing(s.codes, a), "y": bits.differing(s.codes, b)})
     near = near.withColumns({"l": F.lit(s.w) - bits.bit_length(F.col("x")), "r": F.lit(s.w) - bits.bit_length(F.col("y"))})
     before = F.coalesce(F.col("l") >= F.coalesce("r", F.lit(-1)), F.lit(False))

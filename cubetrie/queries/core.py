@@ -13,7 +13,7 @@ from cubetrie.operators import query as q
 from cubetrie.operators import shards as sh
 from cubetrie.operators.build import Cut, Index, build, nodes_by_layers
 from cubetrie.queries.registry import GEO, K3, PS, PS_CUT, PS_SPEC, bits_sql, described_cte, geo, geo_rows, keys3, nodes_cte, nodes_sql, part_supp, query, table
-from cubetrie.sources import datagen
+from cubetrie.sources import datagen, store
 from cubetrie.spec import CubeSpec
 
 NODE_COLS = ["layer", "n_children", "n_p", "n_s"]
@@ -603,7 +603,7 @@ b AS (SELECT o.*, (SELECT sum(c) FROM s WHERE s.layer = o.layer AND s.p0 = (CASE
 (SELECT count(*) FROM n WHERE n.layer = o.layer AND n.p0 = (CASE WHEN o.layer = 0 THEN 0 ELSE o.d0 >> CAST(16 - o.layer AS BIGINT) END) AND n.p1 = (CASE WHEN o.layer = 0 THEN 0 ELSE o.d1 >> CAST(16 - o.layer AS BIGINT) END)) AS stood FROM o)
 SELECT d0, d1, CAST(stood = 0 AS BIGINT) AS created, CAST(1 AS BIGINT) AS modified, CAST(stood = 0 AND below = 1 AS BIGINT) AS moved, CAST(stood = 0 AND below > 1 AS BIGINT) AS reparented FROM b""")
 def nodes_touched(spark, sf):
-    ix = part_supp(spark, sf)
+    ix = store.written(part_supp(spark, sf))
     new = ix.entries.where("d0 % 100 = 7").select("d0", (F.col("d1") + 1000).alias("d1"))
     return update.touched_by_insert(ix, new)
 
@@ -658,7 +658,7 @@ def _embedding_nodes(k):
     @query(f"WITH {nodes_cte(e, k, 64)} SELECT count(*) AS n_nodes, CAST(sum(n_p) AS BIGINT) AS n_entries FROM n", f"embedding_nodes_k{k}")
     def run(spark, sf):
         v = table(spark, sf, "embeddings").select(*[F.col("embedding")[i].cast("double").alias(f"x{i}") for i in range(k)])
-        return build(v, CubeSpec.infer(v, v.columns)).nodes.agg(F.count("*").alias("n_nodes"), F.sum("n_p").alias("n_entries"))
+        return store.written(build(v, CubeSpec.infer(v, v.columns), layers=4)).nodes.agg(F.count("*").alias("n_nodes"), F.sum("n_p").alias("n_entries"))
 
 
 for _k in (2, 3, 5, 10, 15):
@@ -688,6 +688,6 @@ def knn_exact(spark, sf):
     first = Window.partitionBy("l_extendedprice", "o_totalprice").orderBy("l_orderkey", "l_linenumber")
     g = geo_rows(spark, sf).withColumn("_n", F.row_number().over(first)).where("_n = 1").select((F.col("l_orderkey") * 10 + F.col("l_linenumber")).alias("id"), "l_extendedprice", "o_totalprice")
     coords = ["l_extendedprice", "o_totalprice"]
-    ix = build(g, CubeSpec.infer(g, tuple(coords)), target_rows=5_000, payload=["id", *coords])
+    ix = store.written(build(g, CubeSpec.infer(g, tuple(coords)), target_rows=5_000, payload=["id", *coords]))
     probes = ix.entries.where("id % 1009 = 1").select(F.col("id").alias("probe"), "shard", *coords)
     return nn.knn(ix, probes, 5, coords, "id").withColumn("dist2", F.round("dist2", 4))

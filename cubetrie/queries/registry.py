@@ -3,12 +3,15 @@
 from __future__ import annotations
 
 import re
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cubetrie.operators.build import Cut, Index, build
+from cubetrie.sources import store
+from cubetrie.sources.scratch import scratch_dir
 from cubetrie.spec import CubeSpec
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -55,9 +58,19 @@ def geo_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return li.select("l_orderkey", "l_linenumber", "l_suppkey", "l_extendedprice").join(o.select("o_orderkey", "o_totalprice"), F.col("l_orderkey") == F.col("o_orderkey"))
 
 
-def geo(spark: SparkSession, sf_dir: str, payload=()) -> Index:
-    g = geo_rows(spark, sf_dir)
-    return build(g, CubeSpec.infer(g, ("l_extendedprice", "o_totalprice")), target_rows=50_000, payload=payload)
+_saved: dict[tuple, str] = {}
+
+
+def geo(spark: SparkSession, sf_dir: str) -> Index:
+    """The index of the prices, built and saved once for a session and table, then
+    read from its files as any saved index is."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _saved:
+        g = geo_rows(spark, sf_dir)
+        path = f"{scratch_dir(spark)}/geo_{uuid.uuid4().hex}"
+        store.save(build(g, CubeSpec.infer(g, ("l_extendedprice", "o_totalprice")), target_rows=50_000), path)
+        _saved[key] = path
+    return store.load(spark, _saved[key])
 
 
 PS = "SELECT DISTINCT l_partkey AS d0, l_suppkey AS d1 FROM lineitem"

@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 
 def scratch_dir(spark: SparkSession) -> str:
@@ -15,3 +16,10 @@ def scratch_dir(spark: SparkSession) -> str:
         found = tempfile.mkdtemp(prefix="cube_")
         spark.conf.set("spark.checkpoint.dir", found)
     return found.rstrip("/")
+
+
+def scratch_table(df: DataFrame) -> DataFrame:
+    """``df`` written to the shared folder and read again."""
+    path = f"{scratch_dir(df.sparkSession)}/table_{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)

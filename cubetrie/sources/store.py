@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cubetrie.operators.build import Index
+from cubetrie.sources.scratch import scratch_table
 from cubetrie.spec import CubeSpec
 
 GROUPS = 64
@@ -55,3 +56,9 @@ def replace_touched(ix: Index, path: str, shards: DataFrame) -> None:
     version = manifest(spark, path)["version"] + 1
     text = json.dumps({"spec": json.loads(ix.spec.to_json()), "version": version})
     spark.createDataFrame([(version, text)], "version long, manifest string").coalesce(1).write.mode("append").parquet(f"{path}/manifest")
+
+
+def written(ix: Index) -> Index:
+    """The index with its entries written to the scratch folder: what is derived
+    from it then starts from files."""
+    return Index(ix.spec, scratch_table(ix.entries))
