@@ -46,6 +46,11 @@ def contains(celled: DataFrame, probes: DataFrame, dims: list[str]) -> DataFrame
     return probes.join(hit, dims, "left").withColumn("found", F.coalesce("_hit", F.lit(False))).drop("_hit")
 
 
+def delete(celled: DataFrame, gone: DataFrame, dims: list[str]) -> DataFrame:
+    """Rows left after deleting points; cells keep their outline until rebuilt."""
+    return celled.join(gone.select(*dims).distinct(), dims, "left_anti")
+
+
 class InsertionTree:
     """The first tree, in memory: a node holds one point and splits by dimension
     depth mod k."""

@@ -661,7 +661,7 @@ def _embedding_nodes(k):
         return store.written(build(v, CubeSpec.infer(v, v.columns), layers=4)).nodes.agg(F.count("*").alias("n_nodes"), F.sum("n_p").alias("n_entries"))
 
 
-for _k in (2, 3, 5, 10, 15):
+for _k in (2, 3, 5, 10, 15, 64):
     _embedding_nodes(_k)
 
 
@@ -691,3 +691,51 @@ def knn_exact(spark, sf):
     ix = store.written(build(g, CubeSpec.infer(g, tuple(coords)), target_rows=5_000, payload=["id", *coords]))
     probes = ix.entries.where("id % 1009 = 1").select(F.col("id").alias("probe"), "shard", *coords)
     return nn.knn(ix, probes, 5, coords, "id").withColumn("dist2", F.round("dist2", 4))
+
+
+# ---- skewed loads, worst cases, tables as indexes ---------------------------
+
+
+@query(nodes_sql(f"SELECT DISTINCT epoch_us(ts) AS d0, {bits_sql('value')} AS d1 FROM events", 2, 64))
+def trie_nodes_time_value(spark, sf):
+    e = table(spark, sf, "events")
+    return build(e, CubeSpec.infer(e, ("ts", "value")), target_rows=50_000).nodes.select("layer", "p0", "p1", *NODE_COLS[1:])
+
+
+@query(nodes_sql("SELECT DISTINCT user_id AS d0, CAST(round(value * 100) AS BIGINT) AS d1 FROM events", 2, 32))
+def trie_nodes_user_value(spark, sf):
+    e = encode.scale_int(table(spark, sf, "events"), {"value": 100})
+    return build(e, CubeSpec.infer(e, ("user_id", "value"), (32, 32)), target_rows=50_000).nodes.select("layer", "p0", "p1", *NODE_COLS[1:])
+
+
+_ORDERS4 = "SELECT DISTINCT o_orderkey AS d0, o_custkey AS d1, CAST(round(o_totalprice * 100) AS BIGINT) AS d2, epoch_us(o_orderdate) // 86400000000 AS d3 FROM orders"
+
+
+@query(nodes_sql(_ORDERS4, 4, 32))
+def trie_nodes_orders4(spark, sf):
+    o = table(spark, sf, "orders").select("o_orderkey", "o_custkey", F.round(F.col("o_totalprice") * 100).cast("long").alias("cents"), F.expr("unix_micros(cast(o_orderdate AS timestamp)) DIV 86400000000").alias("day"))
+    return build(o, CubeSpec.infer(o, o.columns, (32,) * 4)).nodes.select("layer", *[f"p{i}" for i in range(4)], *NODE_COLS[1:])
+
+
+@query("SELECT l_orderkey, CAST(l_linenumber AS BIGINT) AS l_linenumber FROM lineitem WHERE l_discount = 0.05")
+def range_worst_discount(spark, sf):
+    li = table(spark, sf, "lineitem")
+    ix = build(li, CubeSpec.infer(li, ("l_discount", "l_orderkey", "l_linenumber"), duplicates="group"), target_rows=50_000, payload=["l_partkey"])
+    v = _codes(spark, [0.05])[0]
+    got = q.range_query(ix, {0: v}, {0: v})
+    return got.select(F.col("d1").alias("l_orderkey"), F.col("d2").alias("l_linenumber"), F.explode("payload").alias("x")).drop("x")
+
+
+@query("SELECT DISTINCT l_extendedprice AS x, l_quantity AS y FROM lineitem WHERE l_quantity BETWEEN 10 AND 11")
+def range_worst_price_qty(spark, sf):
+    li = table(spark, sf, "lineitem")
+    ix = build(li, CubeSpec.infer(li, ("l_extendedprice", "l_quantity")), target_rows=50_000)
+    a, b = _codes(spark, [10.0, 11.0])
+    return _geo_points(q.range_query(ix, {1: a}, {1: b}))
+
+
+@query("SELECT DISTINCT l_extendedprice AS x, o_totalprice AS y FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_suppkey % 2 = 1 EXCEPT SELECT l_extendedprice, o_totalprice FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_suppkey % 2 = 0")
+def kd_delete(spark, sf):
+    g = geo_rows(spark, sf).select("l_suppkey", F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y"))
+    cells = kd.median_cells(g.select("x", "y").distinct(), ["x", "y"], levels=3)
+    return kd.delete(cells, g.where("l_suppkey % 2 = 0").select("x", "y"), ["x", "y"]).select("x", "y")

@@ -89,6 +89,8 @@ def nodes_cte(entries: str, k: int, w: int) -> str:
     up = lambda d, z: f"(CASE WHEN {z} = 0 THEN 0 ELSE {d} >> CAST({w} - {z} AS BIGINT) END)"
     p = ", ".join(f"{up(f'd{i}', 'z')} AS p{i}" for i in range(k))
     addr = " + ".join(f"((d{i} >> CAST({w - 1} - z AS BIGINT)) & 1) * {1 << (k - 1 - i)}" for i in range(k))
+    if k > 62:  # more bits than a number holds
+        addr = "[" + ", ".join(f"((d{i} >> CAST({w - 1} - z AS BIGINT)) & 1)" for i in range(k)) + "]"
     names = ", ".join(f"p{i}" for i in range(k))
     return f"""e AS ({entries}), s AS (SELECT z AS layer, {p}, {addr} AS addr, count(*) AS c FROM e, generate_series(0, {w - 1}) g(z) GROUP BY ALL),
     n AS (SELECT layer, {names}, count(*) AS n_children, count(*) FILTER (c = 1) AS n_p, count(*) FILTER (c > 1) AS n_s FROM s GROUP BY layer, {names} HAVING count(*) > 1 OR layer = 0)"""
