@@ -18,6 +18,11 @@ window's bytes alone, so that equal windows hold an anchor at the same place.
    lose it.
 5. Blocks gather their marks and cut the bytes.
 
+An anchor string that stands in very many blocks would make its part large. Its
+windows are hashed one by one instead (128 bits); a block sends the first holder
+of each, dealt by the window's hash, so no part gets more than one row a block of
+any window however often it stands.
+
 Defined cases: a null text is empty; texts shorter than a window lose nothing;
 null ids come after all others, rows of one id (or none) follow each other in
 the order in which the written blocks hold them; an empty table gives an empty
@@ -40,6 +45,9 @@ from cubetrie.llm.suffixsort import deep_shallow_sort, neighbour_lcp
 LENGTH, GRAM = 100, 32
 LEFT = LENGTH - GRAM  # an anchor starts at most so many bytes after its window
 BLOCK_BYTES, PART_BYTES = 4 << 20, 16 << 20
+#: An anchor string that stands in more blocks than this is hot: its windows are
+#: settled one by one, each by its own hash.
+HOT_BLOCKS = 256
 _PIECE = 1 << 17
 _BASE = 0x9E3779B97F4A7C15
 _NO_ID = np.iinfo(np.int64).max
@@ -126,9 +134,10 @@ def _distinct(data: np.ndarray, parts: int):
     return places, which, distinct, counts, _part_of(distinct, parts)
 
 
-def shared_anchors(blocks: DataFrame, parts: int) -> DataFrame:
-    """(block, part, bits): for the distinct anchor hashes that a block has in a
-    part, in order, whether another block has the hash too (packed bits)."""
+def shared_anchors(blocks: DataFrame, parts: int, hot_blocks: int = HOT_BLOCKS) -> DataFrame:
+    """(block, part, bits, hot): for the distinct anchor hashes that a block has in
+    a part, in order, whether another block has the hash too and whether more than
+    ``hot_blocks`` have it (packed bits; hot is empty where none is)."""
 
     def sent(batches):
         for b in batches:
@@ -148,12 +157,13 @@ def shared_anchors(blocks: DataFrame, parts: int) -> DataFrame:
         six[:, :6] = np.frombuffer(b"".join(raw), np.uint8).reshape(-1, 6)
         h = six.view("<u8").reshape(-1)
         _, which, n = np.unique(h, return_inverse=True, return_counts=True)
-        twice = (n > 1)[which]
+        twice, many = (n > 1)[which], (n > hot_blocks)[which]
         ends = np.cumsum(counts)
         bits = [np.packbits(twice[e - c : e]).tobytes() for e, c in zip(ends, counts)]
-        return pa.table({"block": t["block"], "part": t["part"], "bits": pa.array(bits, pa.binary())})
+        hot = [np.packbits(many[e - c : e]).tobytes() if many[e - c : e].any() else b"" for e, c in zip(ends, counts)]
+        return pa.table({"block": t["block"], "part": t["part"], "bits": pa.array(bits, pa.binary()), "hot": pa.array(hot, pa.binary())})
 
-    return blocks.select("block", "body").mapInArrow(sent, "part int, block long, hashes binary").groupBy("part").applyInArrow(judged, "block long, part int, bits binary")
+    return blocks.select("block", "body").mapInArrow(sent, "part int, block long, hashes binary").groupBy("part").applyInArrow(judged, "block long, part int, bits binary, hot binary")
 
 
 def _around(data: np.ndarray, places: np.ndarray, left: np.ndarray, right: np.ndarray) -> np.ndarray:
@@ -178,14 +188,61 @@ def _equal_rows(rows: np.ndarray) -> np.ndarray:
     return first[which]
 
 
+_PLACE_VALUES = np.random.default_rng(7).integers(0, 1 << 63, (2, LENGTH), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+
+
+def window_hashes(data: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """(n, 2) hashes of the windows at ``starts``."""
+    out = np.zeros((len(starts), 2), np.uint64)
+    for at in range(0, len(starts), 1 << 14):
+        rows = data[starts[at : at + (1 << 14), None] + np.arange(LENGTH)].astype(np.uint64) + np.uint64(1)
+        for i in range(2):
+            h = (rows * _PLACE_VALUES[i]).sum(axis=1, dtype=np.uint64)
+            h = (h ^ (h >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+            out[at : at + (1 << 14), i] = h ^ (h >> np.uint64(32))
+    return out
+
+
+def _first_holders(hashes: np.ndarray, *age: np.ndarray) -> np.ndarray:
+    """Mask of the rows that hold their hash first, by the ages given (the last one
+    counts most)."""
+    order = np.lexsort((*age, hashes[:, 1], hashes[:, 0]))
+    new = np.ones(len(order), bool)
+    new[1:] = (hashes[order[1:]] != hashes[order[:-1]]).any(axis=1)
+    out = np.zeros(len(order), bool)
+    out[order[new]] = True
+    return out
+
+
 SURROUNDINGS = "part int, block long, around binary, left binary, right binary, place binary, doc binary, start binary, stop binary"
 
 
 def surroundings(blocks: DataFrame, shared: DataFrame, parts: int) -> DataFrame:
-    """Written table of the bytes around anchors seen twice (part >= 0), and of the
-    marks (start, stop in the block) settled within a block (part -1)."""
+    """Written table of the bytes around anchors seen twice (part below ``parts``),
+    of the windows of hot anchors (part from ``parts`` on), and of the marks (start,
+    stop in the block) settled within a block (part -1)."""
     none = b""
 
+    def hot_windows(number, data, places, left, right, id_of, ends, parts):
+        """Rows of a block for the windows of its hot anchors."""
+        if not len(places):
+            return []
+        low = np.maximum(LENGTH - right, 0)
+        n = left - low + 1
+        starts = np.unique(np.repeat(places - left, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n))
+        hashes = window_hashes(data, starts)
+        first = _first_holders(hashes, starts)
+        out = [(-1, number, none, none, none, none, none, _pack(starts[~first]), _pack(starts[~first] + LENGTH))]
+        starts, hashes = starts[first], hashes[first]
+        to = parts + _part_of(hashes[:, 0], parts)
+        order = np.argsort(to, kind="stable")
+        heads = np.flatnonzero(np.append(True, np.diff(to[order]) != 0))
+        doc = id_of[np.searchsorted(ends, starts, "right")]
+        for a, b in zip(heads, np.append(heads[1:], len(order))):
+            s = order[a:b]
+            out.append((int(to[s[0]]), number, _pack(hashes[s]), none, none, _pack(starts[s]), _pack(doc[s]), none, none))
+        return out
+
     def sent(key, block, bits):
         rows = []
         if block.num_rows:
@@ -194,19 +251,24 @@ def surroundings(blocks: DataFrame, shared: DataFrame, parts: int) -> DataFrame:
             sizes, ids = np.array(block["sizes"][0].as_py(), np.int64), block["ids"][0].as_py()
             ends = np.cumsum(sizes)
             places, which, distinct, counts, part = _distinct(data, parts)
-            twice = counts > 1
+            twice, many = counts > 1, np.zeros(len(counts), bool)
             heads = np.flatnonzero(np.append(True, np.diff(part) != 0)) if len(part) else np.zeros(0, np.int64)
             span = {int(part[a]): (a, b) for a, b in zip(heads, np.append(heads[1:], len(part)))}
-            for p, raw in zip(bits["part"].to_pylist(), bits["bits"].to_pylist()):
+            for p, raw, hot in zip(bits["part"].to_pylist(), bits["bits"].to_pylist(), bits["hot"].to_pylist()):
                 a, b = span[p]
                 twice[a:b] |= np.unpackbits(np.frombuffer(raw, np.uint8), count=b - a).astype(bool)
-            of_place = part[which]
+                if hot:
+                    many[a:b] = np.unpackbits(np.frombuffer(hot, np.uint8), count=b - a).astype(bool)
+            of_place, hot = part[which], many[which]
             keep = twice[which]
-            places, of_place = places[keep], of_place[keep]
+            places, of_place, hot = places[keep], of_place[keep], hot[keep]
             doc = np.searchsorted(ends, places, "right")
             left = np.minimum(places - (ends[doc] - sizes[doc]), LEFT) if len(places) else places
             right = np.minimum(ends[doc] - places, LENGTH) if len(places) else places
             able = left + right >= LENGTH
+            id_of = np.array([_NO_ID if i is None else i for i in ids], np.int64)
+            rows += hot_windows(number, data, places[able & hot], left[able & hot], right[able & hot], id_of, ends, parts)
+            able &= ~hot
             places, of_place, doc, left, right = places[able], of_place[able], doc[able], left[able], right[able]
             around = _around(data, places, left, right)
             first = _equal_rows(np.concatenate([around, left[:, None].astype(np.uint8), right[:, None].astype(np.uint8)], axis=1))
@@ -216,7 +278,6 @@ def surroundings(blocks: DataFrame, shared: DataFrame, parts: int) -> DataFrame:
             stays = stays[np.argsort(of_place[stays], kind="stable")]
             of = of_place[stays]
             heads = np.flatnonzero(np.append(True, np.diff(of) != 0)) if len(of) else np.zeros(0, np.int64)
-            id_of = np.array([_NO_ID if i is None else i for i in ids], np.int64)
             for a, b in zip(heads, np.append(heads[1:], len(of))):
                 s = stays[a:b]
                 rows.append((int(of[a]), number, _pack(around[s]), _pack(left[s].astype(np.uint8)), _pack(right[s].astype(np.uint8)), _pack(places[s].astype(np.int64)), _pack(id_of[doc[s]]), none, none))
@@ -256,9 +317,20 @@ def repeated_windows(around: np.ndarray, left: np.ndarray, right: np.ndarray) ->
     return far_left, far_right
 
 
-def settle(found: DataFrame) -> DataFrame:
+def settle(found: DataFrame, parts: int) -> DataFrame:
     """(block, start, stop) marks, packed, from the surroundings of each part."""
 
+    def marks(block, start, stop):
+        order = np.argsort(block, kind="stable")
+        of = block[order]
+        heads = np.flatnonzero(np.append(True, np.diff(of) != 0)) if len(of) else np.zeros(0, np.int64)
+        tails = np.append(heads[1:], len(of))
+        return pa.table({
+            "block": pa.array(of[heads], pa.int64()),
+            "start": pa.array([_pack(start[order[a:b]]) for a, b in zip(heads, tails)], pa.binary()),
+            "stop": pa.array([_pack(stop[order[a:b]]) for a, b in zip(heads, tails)], pa.binary()),
+        })
+
     def judged(key, t):
         blocks = t["block"].to_pylist()
         get = lambda name, kind: [_unpack(x, kind) for x in t[name].to_pylist()]
@@ -266,6 +338,10 @@ def settle(found: DataFrame) -> DataFrame:
         counts = [len(p) for p in place]
         block = np.repeat(np.array(blocks, np.int64), counts)
         place, doc = np.concatenate(place), np.concatenate(get("doc", np.int64))
+        if key[0].as_py() >= parts:
+            hashes = np.concatenate(get("around", np.uint64)).reshape(-1, 2)
+            gone = ~_first_holders(hashes, place, block, doc)
+            return marks(block[gone], place[gone], place[gone] + LENGTH)
         left, right = np.concatenate(get("left", np.uint8)).astype(np.int64), np.concatenate(get("right", np.uint8)).astype(np.int64)
         around = np.concatenate(get("around", np.uint8)).reshape(-1, LEFT + LENGTH)
         age = np.lexsort((place, block, doc))
@@ -277,28 +353,19 @@ def settle(found: DataFrame) -> DataFrame:
         far_left, far_right = repeated_windows(around[own], left[own], right[own])
         start[own], stop[own] = place[own] - far_left, place[own] + far_right
         gone[own] = far_left >= 0
-        order = np.flatnonzero(gone)
-        order = order[np.argsort(block[order], kind="stable")]
-        of = block[order]
-        heads = np.flatnonzero(np.append(True, np.diff(of) != 0)) if len(of) else np.zeros(0, np.int64)
-        tails = np.append(heads[1:], len(of))
-        return pa.table({
-            "block": pa.array(of[heads], pa.int64()),
-            "start": pa.array([_pack(start[order[a:b]]) for a, b in zip(heads, tails)], pa.binary()),
-            "stop": pa.array([_pack(stop[order[a:b]]) for a, b in zip(heads, tails)], pa.binary()),
-        })
+        return marks(block[gone], start[gone], stop[gone])
 
     return found.where("part >= 0").drop("start", "stop").groupBy("part").applyInArrow(judged, "block long, start binary, stop binary")
 
 
-def repeated_spans(docs: DataFrame, text_col="text", id_col="doc_id", block_bytes: int = BLOCK_BYTES, part_bytes: int = PART_BYTES) -> DataFrame:
+def repeated_spans(docs: DataFrame, text_col="text", id_col="doc_id", block_bytes: int = BLOCK_BYTES, part_bytes: int = PART_BYTES, hot_blocks: int = HOT_BLOCKS) -> DataFrame:
     """One row per document: doc_id, n_bytes, the removed byte spans (array of
     start, stop), and the kept bytes."""
     blocks = pack_blocks(docs, text_col, id_col, block_bytes)
     total = blocks.agg(F.sum("n_bytes")).first()[0] or 0
     parts = int(total // part_bytes) + 1
-    found = surroundings(blocks, shared_anchors(blocks, parts), parts)
-    marks = found.where("part < 0").select("block", "start", "stop").unionByName(settle(found))
+    found = surroundings(blocks, shared_anchors(blocks, parts, hot_blocks), parts)
+    marks = found.where("part < 0").select("block", "start", "stop").unionByName(settle(found, parts))
 
     def cut(key, block, marks):
         out = {"doc_id": [], "n_bytes": [], "spans": [], "kept": []}

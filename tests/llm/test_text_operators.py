@@ -32,11 +32,11 @@ def repeated(rows, n=100):
     return out
 
 
-@pytest.mark.parametrize("block, part", [(4000, 6000), (1 << 22, 1 << 24)])
-def test_suffix_dedup(spark, docs, block, part):
+@pytest.mark.parametrize("block, part, hot", [(4000, 6000, 256), (1 << 22, 1 << 24, 256), (4000, 6000, 1), (3000, 5000, 4)])
+def test_suffix_dedup(spark, docs, block, part, hot):
     known = docs.where("doc_id IS NOT NULL AND doc_id <> 208")
     want = repeated(sorted((r.doc_id, r.text) for r in known.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).collect()))
-    got = suffixdedup.repeated_spans(known, block_bytes=block, part_bytes=part).collect()
+    got = suffixdedup.repeated_spans(known, block_bytes=block, part_bytes=part, hot_blocks=hot).collect()
     assert sorted((r.doc_id, r.n_bytes, sum(s.stop - s.start for s in r.spans), bytes(r.kept)) for r in got) == want
     assert sum(w[2] for w in want) > 3000
 
