@@ -94,7 +94,7 @@ def anchors(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _pack(x: np.ndarray) -> bytes:
-    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(x).tobytes())
+    return zstandard.ZstdCompressor(level=5).compress(np.ascontiguousarray(x).tobytes())
 
 
 def _unpack(raw: bytes, kind) -> np.ndarray:
