@@ -1,6 +1,8 @@
-"""A saved index: Parquet files of entries sorted by key, one directory for each
-shard group, a manifest, and versions that let readers go on while a writer
-replaces the shards it touches. Paths go through Spark and Hadoop only."""
+"""A saved index: Parquet files of entries sorted by key, in directories of shard
+groups, and a manifest with a row for each version. A version names, for every
+group, the version that wrote it: an update writes the groups it touches beside
+the old ones, so readers of an older version go on undisturbed, and groups not
+touched are shared. Paths go through Spark only."""
 
 from __future__ import annotations
 
@@ -8,6 +10,7 @@ import json
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from cubetrie.operators.build import Index
 from cubetrie.sources.scratch import scratch_table
@@ -16,46 +19,64 @@ from cubetrie.spec import CubeSpec
 GROUPS = 64
 
 
+class ConcurrentUpdate(RuntimeError):
+    """Another writer has put a newer version in place."""
+
+
 def _group(df: DataFrame) -> DataFrame:
     return df.withColumn("shard_group", F.pmod(F.xxhash64("shard"), F.lit(GROUPS)).cast("int"))
 
 
-def _write_entries(df: DataFrame, path: str, mode: str) -> None:
-    (
-        _group(df).repartition("shard_group").sortWithinPartitions("shard_group", "shard", "zkey")
-        .write.option("partitionOverwriteMode", "dynamic").mode(mode).partitionBy("shard_group").parquet(f"{path}/entries")
-    )
+def _write(df: DataFrame, path: str, version: int) -> list[int]:
+    """Write the groups of ``df``; the groups that hold rows."""
+    rows = _group(df).repartition("shard_group").sortWithinPartitions("shard_group", "shard", "zkey")
+    rows.write.partitionBy("shard_group").parquet(f"{path}/v{version}")
+    found = df.sparkSession.read.parquet(f"{path}/v{version}") if not df.isEmpty() else None
+    return sorted(r[0] for r in found.select("shard_group").distinct().collect()) if found is not None else []  # GROUPS at most
 
 
-def save(ix: Index, path: str, version: int = 1) -> None:
-    spark = ix.entries.sparkSession
-    _write_entries(ix.entries, path, "overwrite")
-    manifest = json.dumps({"spec": json.loads(ix.spec.to_json()), "version": version})
-    spark.createDataFrame([(version, manifest)], "version long, manifest string").coalesce(1).write.mode("append" if version > 1 else "overwrite").parquet(f"{path}/manifest")
+def _commit(ix: Index, path: str, version: int, groups: dict[int, int]) -> None:
+    text = json.dumps({"spec": json.loads(ix.spec.to_json()), "schema": ix.entries.schema.jsonValue(), "version": version, "groups": groups})
+    ix.entries.sparkSession.createDataFrame([(version, text)], "version long, manifest string").coalesce(1).write.mode("append").parquet(f"{path}/manifest")
+
+
+def save(ix: Index, path: str) -> None:
+    """Write a new index as version 1."""
+    _commit(ix, path, 1, {g: 1 for g in _write(ix.entries, path, 1)})
 
 
-def manifest(spark: SparkSession, path: str) -> dict:
-    row = spark.read.parquet(f"{path}/manifest").orderBy(F.desc("version")).first()
+def manifest(spark: SparkSession, path: str, version: int | None = None) -> dict:
+    rows = spark.read.parquet(f"{path}/manifest")
+    row = (rows.where(F.col("version") == version) if version else rows.orderBy(F.desc("version"))).first()
     return json.loads(row["manifest"])
 
 
-def load(spark: SparkSession, path: str) -> Index:
-    spec = CubeSpec.from_json(json.dumps(manifest(spark, path)["spec"]))
-    return Index(spec, spark.read.parquet(f"{path}/entries").drop("shard_group"))
+def load(spark: SparkSession, path: str, version: int | None = None) -> Index:
+    """The index as of a version, the latest by default."""
+    m = manifest(spark, path, version)
+    schema = T.StructType.fromJson(m["schema"])
+    paths = [f"{path}/v{v}/shard_group={g}" for g, v in m["groups"].items()]
+    entries = spark.read.schema(schema).parquet(*paths) if paths else spark.createDataFrame([], schema)
+    return Index(CubeSpec.from_json(json.dumps(m["spec"])), entries)
 
 
-def replace_touched(ix: Index, path: str, shards: DataFrame) -> None:
-    """Rewrite only the directories that hold ``shards`` (column shard) with the
-    rows of ``ix``. The rows go through a staging folder, as they are read from the
-    directories to be replaced."""
+def replace_touched(ix: Index, path: str, shards: DataFrame, base: int | None = None) -> int:
+    """Write the groups that hold ``shards`` (column shard) anew with the rows of
+    ``ix``, and commit them as the next version. ``base`` is the version that ``ix``
+    came from (the latest if None); if another has been committed since, nothing
+    is, and ConcurrentUpdate is raised."""
     spark = ix.entries.sparkSession
-    groups = _group(shards.select("shard").distinct()).select("shard_group").distinct()
-    touched = _group(ix.entries).join(F.broadcast(groups), "shard_group", "left_semi")  # GROUPS rows at most
-    touched.drop("shard_group").write.mode("overwrite").parquet(f"{path}/staging")
-    _write_entries(spark.read.parquet(f"{path}/staging"), path, "overwrite")
-    version = manifest(spark, path)["version"] + 1
-    text = json.dumps({"spec": json.loads(ix.spec.to_json()), "version": version})
-    spark.createDataFrame([(version, text)], "version long, manifest string").coalesce(1).write.mode("append").parquet(f"{path}/manifest")
+    m = manifest(spark, path, base)
+    version = m["version"] + 1
+    groups = scratch_table(_group(shards.select("shard").distinct()).select("shard_group").distinct())
+    touched = _group(ix.entries).join(F.broadcast(groups), "shard_group", "left_semi").drop("shard_group")  # GROUPS rows at most
+    if manifest(spark, path)["version"] != m["version"]:
+        raise ConcurrentUpdate(f"version {m['version']} is no longer the latest")
+    wrote = _write(touched, path, version)
+    gone = {r[0] for r in groups.collect()}
+    kept = {int(g): v for g, v in m["groups"].items() if int(g) not in gone}
+    _commit(ix, path, version, kept | {g: version for g in wrote})
+    return version
 
 
 def written(ix: Index) -> Index:

@@ -270,3 +270,24 @@ def test_plans_push_filters_and_shuffle_once(spark, data, tmp_path):
     saved = Index(ix.spec, store.load(spark, path).entries)
     assert inner_nodes(saved)._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning") == 1
     assert "Python" not in inner_nodes(saved)._jdf.queryExecution().toString()
+
+
+def test_versions_of_a_saved_index(spark, tmp_path):
+    from cubetrie.sources import store
+
+    rng = random.Random(6)
+    points = random_points(rng, 200, 2, 8)
+    cut, path = Cut((3,)), str(tmp_path / "index")
+    store.save(index_of(spark, points[:150], 2, 8, cut=cut), path)
+    old = store.load(spark, path)
+    more = spark.createDataFrame(points[150:], "d0 long, d1 long")
+    assert store.replace_touched(update.insert(old, more, cut), path, cut.shard_of(more, old.spec)) == 2
+    now = store.load(spark, path)
+    rows = lambda ix: sorted((r.d0, r.d1) for r in ix.entries.collect())
+    assert rows(now) == sorted(points) and rows(old) == rows(store.load(spark, path, 1)) == sorted(points[:150])
+    gone = now.entries.select("d0", "d1")
+    with pytest.raises(store.ConcurrentUpdate):
+        store.replace_touched(update.delete(old, gone), path, cut.shard_of(gone, old.spec), base=1)
+    assert store.replace_touched(update.delete(now, gone), path, cut.shard_of(gone, old.spec)) == 3
+    assert store.load(spark, path).entries.count() == 0
+    assert index_of(spark, points, 2, 8, cut=cut).nodes.count() > 1
