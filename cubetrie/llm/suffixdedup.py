@@ -218,9 +218,9 @@ SURROUNDINGS = "part int, block long, around binary, left binary, right binary,
 
 
 def surroundings(blocks: DataFrame, shared: DataFrame, parts: int) -> DataFrame:
-    """Written table of the bytes around anchors seen twice (part below ``parts``),
-    of the windows of hot anchors (part from ``parts`` on), and of the marks (start,
-    stop in the block) settled within a block (part -1)."""
+    """The bytes around anchors seen twice (part below ``parts``), the windows of hot
+    anchors (part from ``parts`` on), and the marks (start, stop in the block) settled
+    within a block, which pass through some part on their way."""
     none = b""
 
     def hot_windows(number, data, places, left, right, id_of, ends, parts):
@@ -232,7 +232,7 @@ def surroundings(blocks: DataFrame, shared: DataFrame, parts: int) -> DataFrame:
         starts = np.unique(np.repeat(places - left, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n))
         hashes = window_hashes(data, starts)
         first = _first_holders(hashes, starts)
-        out = [(-1, number, none, none, none, none, none, _pack(starts[~first]), _pack(starts[~first] + LENGTH))]
+        out = [(number % parts, number, none, none, none, none, none, _pack(starts[~first]), _pack(starts[~first] + LENGTH))]
         starts, hashes = starts[first], hashes[first]
         to = parts + _part_of(hashes[:, 0], parts)
         order = np.argsort(to, kind="stable")
@@ -273,7 +273,7 @@ def surroundings(blocks: DataFrame, shared: DataFrame, parts: int) -> DataFrame:
             around = _around(data, places, left, right)
             first = _equal_rows(np.concatenate([around, left[:, None].astype(np.uint8), right[:, None].astype(np.uint8)], axis=1))
             again = first != np.arange(len(first))
-            rows.append((-1, number, none, none, none, none, none, _pack((places - left)[again].astype(np.int64)), _pack((places + right)[again].astype(np.int64))))
+            rows.append((number % parts, number, none, none, none, none, none, _pack((places - left)[again].astype(np.int64)), _pack((places + right)[again].astype(np.int64))))
             stays = np.flatnonzero(~again)
             stays = stays[np.argsort(of_place[stays], kind="stable")]
             of = of_place[stays]
@@ -285,8 +285,7 @@ def surroundings(blocks: DataFrame, shared: DataFrame, parts: int) -> DataFrame:
         kinds = [pa.int32(), pa.int64(), *[pa.binary()] * 7]
         return pa.table({n: pa.array([r[k] for r in rows], t) for k, (n, t) in enumerate(zip(names, kinds))})
 
-    found = blocks.groupBy("block").cogroup(shared.groupBy("block")).applyInArrow(sent, SURROUNDINGS)
-    return materialize(found, "around")
+    return blocks.groupBy("block").cogroup(shared.groupBy("block")).applyInArrow(sent, SURROUNDINGS)
 
 
 def repeated_windows(around: np.ndarray, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -332,6 +331,12 @@ def settle(found: DataFrame, parts: int) -> DataFrame:
         })
 
     def judged(key, t):
+        settled = pa.compute.greater(pa.compute.binary_length(t["start"]), 0)
+        passed = t.filter(settled).select(["block", "start", "stop"])
+        t = t.filter(pa.compute.invert(settled))
+        return pa.concat_tables([passed, own_marks(key, t)]) if t.num_rows else passed
+
+    def own_marks(key, t):
         blocks = t["block"].to_pylist()
         get = lambda name, kind: [_unpack(x, kind) for x in t[name].to_pylist()]
         place = get("place", np.int64)
@@ -355,7 +360,7 @@ def settle(found: DataFrame, parts: int) -> DataFrame:
         gone[own] = far_left >= 0
         return marks(block[gone], start[gone], stop[gone])
 
-    return found.where("part >= 0").drop("start", "stop").groupBy("part").applyInArrow(judged, "block long, start binary, stop binary")
+    return found.groupBy("part").applyInArrow(judged, "block long, start binary, stop binary")
 
 
 def repeated_spans(docs: DataFrame, text_col="text", id_col="doc_id", block_bytes: int = BLOCK_BYTES, part_bytes: int = PART_BYTES, hot_blocks: int = HOT_BLOCKS) -> DataFrame:
@@ -365,7 +370,7 @@ def repeated_spans(docs: DataFrame, text_col="text", id_col="doc_id", block_byte
     total = blocks.agg(F.sum("n_bytes")).first()[0] or 0
     parts = int(total // part_bytes) + 1
     found = surroundings(blocks, shared_anchors(blocks, parts, hot_blocks), parts)
-    marks = found.where("part < 0").select("block", "start", "stop").unionByName(settle(found, parts))
+    marks = settle(found, parts)
 
     def cut(key, block, marks):
         out = {"doc_id": [], "n_bytes": [], "spans": [], "kept": []}
