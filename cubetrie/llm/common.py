@@ -13,13 +13,18 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+_temporary: dict[str, str] = {}
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder named by ``spark.checkpoint.dir``; where it is unset (tests on
-    one machine) a temporary folder is made once and set on the session."""
+    one machine) a temporary folder, made once for the application."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
-        found = tempfile.mkdtemp(prefix="shared_")
-        spark.conf.set("spark.checkpoint.dir", found)
+        app = spark.sparkContext.applicationId
+        if app not in _temporary:
+            _temporary[app] = tempfile.mkdtemp(prefix="shared_")
+        found = _temporary[app]
     return found.rstrip("/")
 
 
