@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from cubetrie.llm import hnsw
 from cubetrie.llm.common import materialize
 
-SHARD_ROWS, QUERY_BLOCK, BEAM = 8192, 16384, 96
+SHARD_ROWS, QUERY_BLOCK, BEAM = 8192, 16384, 128
 
 
 def usable(vec_col: str) -> Column:
