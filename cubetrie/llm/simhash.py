@@ -37,19 +37,25 @@ _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuv
 CHUNK = 1 << 16
 
 
-def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> int:
-    """The 64-bit fingerprint of a text, as an unsigned number."""
+def shingle_digests(text: str | None, shingle: int, seed: int):
+    """(8-byte hashes of at most ``CHUNK`` shingles end to end, number of shingles
+    of the whole text), chunk by chunk; nothing for a text without words."""
     words = (text or "").encode("utf-8", "surrogatepass").translate(_LOWER).split()
     if not words:
-        return 0
+        return
     n = max(1, len(words) - shingle + 1)
     line, digest = b" ".join(words), xxhash.xxh64_digest
     ends = np.cumsum([len(w) + 1 for w in words]) - 1
     starts = np.append(0, ends[:-1] + 1)[:n].tolist()
     ends = ends[min(shingle, len(words)) - 1 :].tolist()
-    ones = np.zeros(64, np.int64)
     for at in range(0, n, CHUNK):
-        hashes = b"".join([digest(line[s:e], seed) for s, e in zip(starts[at : at + CHUNK], ends[at : at + CHUNK])])
+        yield b"".join([digest(line[s:e], seed) for s, e in zip(starts[at : at + CHUNK], ends[at : at + CHUNK])]), n
+
+
+def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> int:
+    """The 64-bit fingerprint of a text, as an unsigned number."""
+    ones, n = np.zeros(64, np.int64), 0
+    for hashes, n in shingle_digests(text, shingle, seed):
         ones += np.unpackbits(np.frombuffer(hashes, np.uint8)).reshape(-1, 64).sum(axis=0, dtype=np.int64)
     return int.from_bytes(np.packbits(2 * ones > n).tobytes(), "big")
 
@@ -123,6 +129,16 @@ def near_duplicates(docs: DataFrame, text_col="text", id_col="doc_id", shingle:
     return prints.join(whole, "fp").select("doc_id", "fp", "component_id")
 
 
+def marked(docs: DataFrame, text_col="text", id_col="doc_id") -> DataFrame:
+    """``docs`` with _id (null ids last) and _th (hash of the text)."""
+    return docs.withColumns({"_id": F.coalesce(F.col(id_col).cast("long"), F.lit((1 << 63) - 1)), "_th": F.xxhash64(text_col)})
+
+
+def rows_of(docs: DataFrame, winners: DataFrame, text_col="text", id_col="doc_id") -> DataFrame:
+    """The rows of ``docs`` named by ``winners`` (_id, _th), one for each."""
+    return marked(docs, text_col, id_col).join(winners, ["_id", "_th"], "left_semi").dropDuplicates(["_id", "_th"]).select(*docs.columns)
+
+
 def keep_one_of_each(docs: DataFrame, text_col="text", id_col="doc_id", shingle: int = SHINGLE) -> DataFrame:
     """``docs`` with all its columns, less all but one document of each component:
     the one with the smallest id stays (of equal ids, one text and one row)."""
@@ -132,5 +148,4 @@ def keep_one_of_each(docs: DataFrame, text_col="text", id_col="doc_id", shingle:
     first = prints.groupBy("fp").agg(F.min(F.struct(no_id.alias("_id"), "_th")).alias("least"))
     label = F.coalesce(F.col("label"), F.col("fp"))
     winners = first.join(_grouped(prints), "fp", "left").groupBy(label.alias("label")).agg(F.min("least").alias("w")).select("w._id", "w._th").distinct()
-    marked = docs.withColumns({"_id": F.coalesce(F.col(id_col).cast("long"), F.lit((1 << 63) - 1)), "_th": F.xxhash64(text_col)})
-    return marked.join(winners, ["_id", "_th"], "left_semi").dropDuplicates(["_id", "_th"]).select(*docs.columns)
+    return rows_of(docs, winners, text_col, id_col)

@@ -1,6 +1,7 @@
 """Text operators against brute force on a small table with every odd case."""
 
 import hashlib
+import random
 import re
 from collections import Counter, defaultdict
 
@@ -9,7 +10,8 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from cubetrie.llm import decontamination, golay, mixing, secrets, sharding, simhash, suffixdedup, suffixsort, tokens, toxicity
+import corpus_pipeline
+from cubetrie.llm import decontamination, golay, mixing, nearcopies, secrets, sharding, simhash, suffixdedup, suffixsort, tokens, toxicity
 from cubetrie.llm.trigrams import trigram_query
 
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
@@ -174,6 +176,56 @@ def test_one_document_of_each_component_stays(docs, rows, empty):
     assert simhash.keep_one_of_each(empty).count() == 0
 
 
+# ---- near copies ------------------------------------------------------------
+
+
+def plain_shingles(text):
+    w = (text or "").encode().translate(LOWER).split()
+    return {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
+
+
+def plain_near_copies(rows):
+    """The rows as (id, text) sets, one set for each component."""
+    sets = [plain_shingles(r.text) for r in rows]
+    label = list(range(len(rows)))
+    for i, x in enumerate(sets):
+        for j in range(i):
+            y = sets[j]
+            if 5 * len(x & y) >= 4 * len(x | y) and label[i] != label[j]:
+                label = [label[j] if v == label[i] else v for v in label]
+    groups = {}
+    for r, v in zip(rows, label):
+        groups.setdefault(v, set()).add((r.doc_id, r.text))
+    return list(groups.values())
+
+
+def edited(rng, text, n):
+    words = text.split()
+    for k in rng.sample(range(len(words)), n):
+        words[k] = f"edit{rng.randrange(1 << 30)}"
+    return " ".join(words)
+
+
+def test_pipeline_drops_near_copies_beyond_three_bits(spark, docs, rows, empty):
+    rng, texts = random.Random(8), []
+    for n in (60, 90, 200, 400):
+        base = " ".join(f"w{rng.randrange(3000)}" for _ in range(n))
+        texts += [base, base.upper().replace(" ", "\n")] + [edited(rng, base, max(1, n // s)) for s in (150, 100, 60, 48, 40, 30, 20) for _ in range(3)]
+    chain = [" ".join(f"c{k}" for k in range(at, at + 100)) for at in range(0, 60, 8)]  # neighbours are similar, the ends are not
+    made = spark.createDataFrame([(1000 + i, t) for i, t in enumerate(texts + chain)], "doc_id long, text string")
+    prints = [plain_fingerprint(t) for t in texts]
+    sets = [plain_shingles(t) for t in texts]
+    pairs = [(i, j) for i in range(len(texts)) for j in range(i) if 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j])]
+    assert sum((prints[i] ^ prints[j]).bit_count() > 3 for i, j in pairs) > 20
+    for found in (made, docs.select("doc_id", "text").union(made)):
+        groups = plain_near_copies(found.collect())
+        kept = corpus_pipeline.simhash_stage(spark, found, "").collect()
+        least = [min(g, key=lambda r: (r[0] is None, r[0] or 0)) for g in groups]
+        assert sorted(((r.doc_id, r.text) for r in kept), key=repr) == sorted(least, key=repr)
+    kept = nearcopies.keep_one_of_each(docs)
+    assert kept.columns == docs.columns and nearcopies.keep_one_of_each(empty).count() == 0
+
+
 # ---- sharding ---------------------------------------------------------------
 
 
