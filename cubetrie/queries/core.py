@@ -685,14 +685,47 @@ def shard_plan(spark, sf):
 p AS (SELECT id AS probe, x AS px, y AS py FROM g WHERE id % 1009 = 1), r AS (SELECT probe, id, (x - px) * (x - px) + (y - py) * (y - py) AS dist2 FROM g, p)
 SELECT probe, rank, id, round(dist2, 4) AS dist2 FROM (SELECT *, row_number() OVER (PARTITION BY probe ORDER BY dist2, id) AS rank FROM r) WHERE rank <= 5""")
 def knn_exact(spark, sf):
-    first = Window.partitionBy("l_extendedprice", "o_totalprice").orderBy("l_orderkey", "l_linenumber")
-    g = geo_rows(spark, sf).withColumn("_n", F.row_number().over(first)).where("_n = 1").select((F.col("l_orderkey") * 10 + F.col("l_linenumber")).alias("id"), "l_extendedprice", "o_totalprice")
-    coords = ["l_extendedprice", "o_totalprice"]
-    ix = store.written(build(g, CubeSpec.infer(g, tuple(coords)), target_rows=5_000, payload=["id", *coords]))
+    """A sample of probes, as its SQL has them; ``knn_every_hundredth`` has the whole query set."""
+    ix, coords = _knn_points(_first_points(spark, sf).select((F.col("l_orderkey") * 10 + F.col("l_linenumber")).alias("id"), *GEO_COORDS))
     probes = ix.entries.where("id % 1009 = 1").select(F.col("id").alias("probe"), "shard", *coords)
     return nn.knn(ix, probes, 5, coords, "id").withColumn("dist2", F.round("dist2", 4))
 
 
+GEO_COORDS = ["l_extendedprice", "o_totalprice"]
+ID_BLOCK = 4096
+
+
+def _first_points(spark, sf):
+    """The first row of every distinct point."""
+    first = Window.partitionBy(*GEO_COORDS).orderBy("l_orderkey", "l_linenumber")
+    return geo_rows(spark, sf).withColumn("_n", F.row_number().over(first)).where("_n = 1")
+
+
+def _knn_points(g):
+    return store.written(build(g, CubeSpec.infer(g, tuple(GEO_COORDS)), target_rows=5_000, payload=["id", *GEO_COORDS])), GEO_COORDS
+
+
+def numbered(g):
+    """``g`` with id: 1, 2, ... by (l_orderkey, l_linenumber), then by the
+    coordinates, as line numbers repeat. Rows are counted by
+    blocks of order keys, so that only one row for each block is in one task."""
+    g = g.withColumn("_block", F.expr(f"l_orderkey DIV {ID_BLOCK}"))
+    before = F.sum("_m").over(Window.orderBy("_block").rowsBetween(Window.unboundedPreceding, -1))
+    starts = g.groupBy("_block").agg(F.count("*").alias("_m")).select("_block", F.coalesce(before, F.lit(0)).alias("_start"))
+    at = F.row_number().over(Window.partitionBy("_block").orderBy("l_orderkey", "l_linenumber", *GEO_COORDS))
+    return g.join(starts, "_block").withColumn("id", F.col("_start") + at).drop("_block", "_start")
+
+
+@query(f"""WITH f AS (SELECT l_orderkey, l_linenumber, x, y FROM ({GEO}) QUALIFY row_number() OVER (PARTITION BY x, y ORDER BY l_orderkey, l_linenumber) = 1),
+g AS (SELECT row_number() OVER (ORDER BY l_orderkey, l_linenumber, x, y) AS id, x, y FROM f),
+p AS (SELECT id AS probe, x AS px, y AS py FROM g WHERE id % 100 = 0), r AS (SELECT probe, id, (x - px) * (x - px) + (y - py) * (y - py) AS dist2 FROM g, p)
+SELECT probe, rank, id, round(dist2, 4) AS dist2 FROM (SELECT *, row_number() OVER (PARTITION BY probe ORDER BY dist2, id) AS rank FROM r) WHERE rank <= 5""")
+def knn_every_hundredth(spark, sf):
+    ix, coords = _knn_points(numbered(_first_points(spark, sf)).select("id", *GEO_COORDS))
+    probes = ix.entries.where("id % 100 = 0").select(F.col("id").alias("probe"), "shard", *coords)
+    return nn.knn(ix, probes, 5, coords, "id").withColumn("dist2", F.round("dist2", 4))
+
+
 # ---- skewed loads, worst cases, tables as indexes ---------------------------
 
 

@@ -15,6 +15,7 @@ from cubetrie.operators import query as q
 from cubetrie.operators.build import Cut, Index, build, nodes_by_layers
 from cubetrie.operators.local import LocalTrie, Visit, local_of, pack, unpack
 from cubetrie.operators.shards import descend, pack_shards, unpack_shards
+from cubetrie.queries import QUERIES
 from cubetrie.sources import datagen
 from cubetrie.spec import CubeSpec
 
@@ -291,3 +292,19 @@ def test_versions_of_a_saved_index(spark, tmp_path):
     assert store.replace_touched(update.delete(now, gone), path, cut.shard_of(gone, old.spec)) == 3
     assert store.load(spark, path).entries.count() == 0
     assert index_of(spark, points, 2, 8, cut=cut).nodes.count() > 1
+
+
+def test_every_hundredth_point_has_its_neighbours(spark, data):
+    li, o = (spark.read.parquet(f"{data}/{t}.parquet") for t in ("lineitem", "orders"))
+    totals = {r.o_orderkey: r.o_totalprice for r in o.select("o_orderkey", "o_totalprice").collect()}
+    seen = {}
+    for r in sorted(li.select("l_orderkey", "l_linenumber", "l_extendedprice").collect()):
+        if r.l_orderkey in totals:
+            seen.setdefault((r.l_extendedprice, totals[r.l_orderkey]), len(seen) + 1)
+    want = set()
+    for (px, py), probe in seen.items():
+        if probe % 100 == 0:
+            near = sorted(((x - px) * (x - px) + (y - py) * (y - py), i) for (x, y), i in seen.items())[:5]
+            want |= {(probe, k + 1, i) for k, (_, i) in enumerate(near)}
+    got = QUERIES["knn_every_hundredth"](spark, data).collect()
+    assert {(r.probe, r["rank"], r.id) for r in got} == want and len(got) == 5 * (len(seen) // 100)
