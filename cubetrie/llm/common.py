@@ -11,21 +11,59 @@ import pyarrow as pa
 import pyarrow.compute  # noqa: F401
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 _temporary: dict[str, str] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named by ``spark.checkpoint.dir``; where it is unset (tests on
-    one machine) a temporary folder, made once for the application."""
+    """A folder of this application in the one that ``spark.checkpoint.dir`` names.
+    Where that is unset, a temporary folder on a single machine, an error on a
+    cluster, whose machines would not see it."""
+    app = spark.sparkContext.applicationId
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
-        app = spark.sparkContext.applicationId
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all machines share")
         if app not in _temporary:
             _temporary[app] = tempfile.mkdtemp(prefix="shared_")
         found = _temporary[app]
-    return found.rstrip("/")
+    return f"{found.rstrip('/')}/{app}"
+
+
+def remove_written(spark: SparkSession) -> None:
+    """Delete all tables that :func:`materialize` wrote in this application; call
+    it when no result of an operator will be read any more."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(shared_dir(spark))
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def fresh_names(df: DataFrame, *wanted: str) -> list[str]:
+    """Names like ``wanted`` that ``df`` does not have, whatever the case of their
+    letters."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in wanted:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
+def has_map(kind: T.DataType) -> bool:
+    """Does a value of this type hold a map? Maps are neither hashed nor compared."""
+    if isinstance(kind, T.MapType):
+        return True
+    if isinstance(kind, T.ArrayType):
+        return has_map(kind.elementType)
+    return isinstance(kind, T.StructType) and any(has_map(f.dataType) for f in kind.fields)
+
+
+def row_digest(df: DataFrame) -> Column:
+    """A 256-bit digest of all columns of a row; maps count as their JSON text."""
+    plain = [F.to_json(F.struct(F.col(f"`{f.name}`"))).alias(f.name) if has_map(f.dataType) else F.col(f"`{f.name}`") for f in df.schema.fields]
+    return F.sha2(F.to_json(F.struct(*plain), {"ignoreNullFields": "false"}), 256)
 
 
 def materialize(df: DataFrame, label: str = "t") -> DataFrame:

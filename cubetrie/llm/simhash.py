@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cubetrie.llm import golay
-from cubetrie.llm.common import materialize
+from cubetrie.llm.common import fresh_names, materialize
 from cubetrie.llm.components import connected_components
 
 SHINGLE, SEED, DISTANCE = 3, 42, 3
@@ -35,6 +35,10 @@ SEGMENTS = ((42, 22), (21, 21), (0, 21))
 PAIRS = ((0, 1), (0, 2), (1, 2))
 _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 CHUNK = 1 << 16
+#: Fingerprints that one task gives keys to.
+KEYED_ROWS = 8192
+#: See :func:`joined_by_hot_key`.
+HOT_KEYS, HOT_LEAST = 4096, 256
 
 
 def shingle_digests(text: str | None, shingle: int, seed: int):
@@ -106,6 +110,7 @@ def _keyed(nodes: DataFrame, near: bool) -> DataFrame:
 def links(nodes: DataFrame) -> DataFrame:
     """(a, b), a < b: all pairs of different fingerprints within ``DISTANCE`` bits.
     ``nodes`` holds distinct fingerprints."""
+    nodes = nodes.repartition(-(-nodes.count() // KEYED_ROWS) or 1)  # each makes over a hundred keys
     own, near = _keyed(nodes, False).withColumnRenamed("fp", "a"), _keyed(nodes, True).withColumnRenamed("fp", "b")
     close = (F.col("a") < F.col("b")) & (F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= DISTANCE)
     return own.join(near, (own.k == near.k) & close).select("a", "b").distinct()
@@ -121,29 +126,47 @@ def _grouped(prints: DataFrame) -> DataFrame:
 def near_duplicates(docs: DataFrame, text_col="text", id_col="doc_id", shingle: int = SHINGLE) -> DataFrame:
     """(doc_id, fp, component_id) for every document."""
     prints = materialize(fingerprints(docs, text_col, id_col, shingle), "fp")
-    least = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "least")
+    least = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count("*").alias("n")), "least")
     joined = _grouped(prints).join(least, "fp")
     named = joined.groupBy("label").agg(F.min("least").alias("c"))
     changed = joined.join(named, "label").select("fp", F.col("c").alias("linked"))
-    whole = least.join(changed, "fp", "left").select("fp", F.coalesce("linked", "least").alias("component_id"))
-    return prints.join(whole, "fp").select("doc_id", "fp", "component_id")
+    whole = materialize(least.join(changed, "fp", "left").select("fp", "n", F.coalesce("linked", "least").alias("component_id")), "whole")
+    return joined_by_hot_key(prints, whole, "fp", "n").select("doc_id", "fp", "component_id")
 
 
-def marked(docs: DataFrame, text_col="text", id_col="doc_id") -> DataFrame:
-    """``docs`` with _id (null ids last) and _th (hash of the text)."""
-    return docs.withColumns({"_id": F.coalesce(F.col(id_col).cast("long"), F.lit((1 << 63) - 1)), "_th": F.xxhash64(text_col)})
+def joined_by_hot_key(rows: DataFrame, table: DataFrame, key: str, n: str) -> DataFrame:
+    """``rows`` joined with ``table``, which has each key of ``rows`` once, and in
+    the column ``n`` how many rows have it. A key with more than a ``HOT_KEYS``-th
+    of all rows is joined by broadcast, for there are fewer than ``HOT_KEYS``; so a
+    task gets no larger a group than that share."""
+    total = table.agg(F.sum(n)).first()[0] or 0
+    limit = max(HOT_LEAST, total // HOT_KEYS)
+    hot = table.where(F.col(n) > limit).drop(n)
+    mark = F.broadcast(hot.select(key).withColumn("_hot", F.lit(True)))  # HOT_KEYS rows at most
+    split = rows.join(mark, key, "left")
+    cold = split.where("_hot IS NULL").drop("_hot").join(table.where(F.col(n) <= limit).drop(n), key)
+    return cold.unionByName(rows.join(F.broadcast(hot), key))  # HOT_KEYS rows at most
+
+
+def marked(docs: DataFrame, text_col="text", id_col="doc_id") -> tuple[DataFrame, str, str]:
+    """``docs`` plus two columns, and their names, which ``docs`` does not have:
+    the id as a long (null ids last) and a hash of the text."""
+    i, t = fresh_names(docs, "_id", "_th")
+    return docs.withColumns({i: F.coalesce(F.col(id_col).cast("long"), F.lit((1 << 63) - 1)), t: F.xxhash64(text_col)}), i, t
 
 
 def rows_of(docs: DataFrame, winners: DataFrame, text_col="text", id_col="doc_id") -> DataFrame:
     """The rows of ``docs`` named by ``winners`` (_id, _th), one for each."""
-    return marked(docs, text_col, id_col).join(winners, ["_id", "_th"], "left_semi").dropDuplicates(["_id", "_th"]).select(*docs.columns)
+    rows, i, t = marked(docs, text_col, id_col)
+    names = [F.col(f"`{c}`") for c in docs.columns]
+    return rows.join(winners.select(F.col("_id").alias(i), F.col("_th").alias(t)), [i, t], "left_semi").dropDuplicates([i, t]).select(*names)
 
 
 def keep_one_of_each(docs: DataFrame, text_col="text", id_col="doc_id", shingle: int = SHINGLE) -> DataFrame:
     """``docs`` with all its columns, less all but one document of each component:
     the one with the smallest id stays (of equal ids, one text and one row)."""
-    hashed = docs.select(F.col(id_col), F.col(text_col), F.xxhash64(text_col).alias("_th"))
-    prints = materialize(fingerprints(hashed, text_col, id_col, shingle, keep="_th"), "fp")
+    hashed = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.xxhash64(text_col).alias("_th"))
+    prints = materialize(fingerprints(hashed, "text", "doc_id", shingle, keep="_th"), "fp")
     no_id = F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1))
     first = prints.groupBy("fp").agg(F.min(F.struct(no_id.alias("_id"), "_th")).alias("least"))
     label = F.coalesce(F.col("label"), F.col("fp"))
