@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from cubetrie.llm.common import materialize, text_or_empty
+from cubetrie.llm.common import fresh_names, materialize, text_or_empty
 
 HASH_BITS, LEVEL_BITS = 63, 12
 WORD = r"[^\x20\x09-\x0D]+"
@@ -126,13 +126,14 @@ def mix_sizes(docs: DataFrame, seed: int = 42, **kw) -> DataFrame:
 def mix_rows(docs: DataFrame, seed: int = 42, **kw) -> DataFrame:
     """The mixed corpus with the columns of ``docs``: a row stands in it as often
     as its source's budget takes it (0, 1 or 2 times)."""
-    marks = thresholds(materialize(slim_rows(docs, seed), "slim"), **kw).select(F.col("skey"), F.col("copies").alias("_mix_copies"), F.col("theta").alias("_mix_theta"))
+    key, copies, theta, n, nth = fresh_names(docs, "mix_key", "mix_copies", "mix_theta", "mix_n", "mix_nth")
+    found = thresholds(materialize(slim_rows(docs, seed), "slim"), **kw)
+    marks = found.select(F.col("skey").alias(key), F.col("copies").alias(copies), F.col("theta").alias(theta))
     few = marks.limit(BROADCAST_SOURCES + 1).count() <= BROADCAST_SOURCES
-    own = marks.withColumnRenamed("skey", "_mix_key")
-    n = F.col("_mix_copies") + (row_hash("doc_id", "text", seed) < F.col("_mix_theta")).cast("int")
+    times_taken = F.col(copies) + (row_hash("doc_id", "text", seed) < F.col(theta)).cast("int")
     return (
-        docs.join(F.broadcast(own) if few else own, source_key("source") == F.col("_mix_key"))
-        .withColumn("_mix_n", n).where("_mix_n > 0")
-        .withColumn("_mix_nth", F.explode(F.sequence(F.lit(1), F.col("_mix_n"))))
-        .select(*docs.columns)
+        docs.join(F.broadcast(marks) if few else marks, source_key("source") == F.col(key))
+        .withColumn(n, times_taken).where(F.col(n) > 0)
+        .withColumn(nth, F.explode(F.sequence(F.lit(1), F.col(n))))
+        .select(*[F.col(f"`{c}`") for c in docs.columns])
     )
