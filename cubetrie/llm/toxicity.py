@@ -7,8 +7,9 @@ taken for each feature; a logistic regression is then fitted on features scaled
 by r. Both are linear, so a score is one sum of r*w over the n-grams of a text.
 
 The fit uses a bounded sample: the ``MAX_TOXIC`` toxic and ``MAX_CLEAN`` clean
-labelled texts with the smallest hash, and the ``FEATURES`` features that tell the
-classes apart best. Texts to score are used whole.
+labelled texts with the smallest hash. All features take part whose frequencies in
+the two classes lie ``SEPARATION`` standard errors apart, however many they are:
+the others carry noise. Texts to score are used whole.
 
 Defined cases: a null text counts as empty and scores as the intercept alone; an
 id labelled twice is toxic if any label says so; null labels and unlabelled rows
@@ -27,12 +28,12 @@ from pyspark.sql import functions as F
 
 from cubetrie.llm.common import materialize
 
-MAX_TOXIC, MAX_CLEAN, FEATURES, LEAST_TEXTS = 3000, 5000, 3000, 4
+MAX_TOXIC, MAX_CLEAN, SEPARATION, LEAST_TEXTS = 3000, 5000, 5.0, 4
 FIT_TASKS = 12
 ORDERS = (3, 4, 5, 6, 7)
 BITS = 20
 BLOCK = 1 << 18
-ALPHA, PENALTY, ROUNDS = 1.0, 0.001, 600
+ALPHA, PENALTY, ROUNDS = 1.0, 0.001, 300
 _MULT = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -78,9 +79,10 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, learn: Column, text_col=
     """(text, toxic) of the sample; ``learn`` says which labelled ids may be used."""
     marks = labels.where("doc_id IS NOT NULL AND toxic IS NOT NULL").groupBy("doc_id").agg(F.max("toxic").alias("toxic")).where(learn)
     least = lambda rows, n: rows.orderBy(F.xxhash64("doc_id"), "doc_id").limit(n)
-    picked = least(marks.where("toxic > 0"), MAX_TOXIC).unionByName(least(marks.where("toxic <= 0"), MAX_CLEAN)).select(F.col("doc_id").alias("_id"), "toxic")
+    picked = least(marks.where("toxic > 0"), MAX_TOXIC).unionByName(least(marks.where("toxic <= 0"), MAX_CLEAN))
+    texts = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     # MAX_TOXIC + MAX_CLEAN ids at most
-    return docs.join(F.broadcast(picked), F.col(id_col) == F.col("_id")).select(F.col(text_col).alias("text"), "toxic")
+    return texts.join(F.broadcast(picked), "doc_id").select("text", "toxic")
 
 
 def fit(sample: DataFrame) -> Model:
@@ -111,7 +113,9 @@ def fit(sample: DataFrame) -> Model:
     # how far the frequencies lie apart, in standard errors
     apart = F.abs(p - q) / F.sqrt(both * F.greatest(1 - both, F.lit(1e-9)) * (1 / n[0] + 1 / n[1]))
     best = sums.where((F.col("f") >= 0) & (F.col("clean") + F.col("toxic") >= LEAST_TEXTS)).select("f", F.log(p / q).alias("ratio"), apart.alias("apart"))
-    chosen = best.orderBy(F.desc("apart"), "f").limit(FEATURES).toPandas().sort_values("f")
+    chosen = best.where(F.col("apart") >= SEPARATION).select("f", "ratio").toPandas().sort_values("f")  # 2**BITS rows at most
+    if not len(chosen):
+        return Model(np.zeros(0, np.int32), np.zeros(0), float(np.log(n[1] / n[0])))
     buckets, ratio = chosen.f.to_numpy().astype(np.int32), chosen.ratio.to_numpy()
 
     def chosen_features(batches):
@@ -153,7 +157,7 @@ def _regress(rows: list[np.ndarray], y: np.ndarray, ratio: np.ndarray) -> tuple[
 
 def score_column(spark, model: Model, text_col="text") -> Column:
     """Score in 0..1 of a text column, as a vectorised expression; the model has
-    ``FEATURES`` weights at most."""
+    2**BITS weights at most."""
     shared = spark.sparkContext.broadcast(model)
 
     @F.pandas_udf("double")
