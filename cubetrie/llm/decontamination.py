@@ -2,20 +2,23 @@
 
 Every slice of the training documents (a few megabytes, a shard of its own) gets
 an array of its word suffixes in order, words compared by a 16-bit code and
-suffixes to a depth of twelve words, which is more than a window needs. Every test
-suffix, cut to its window of ten words, is found by binary search in the array of
-every shard; the full 64-bit hashes of all words verify each hit. Windows hit one
-after the other on the same diagonal make up the longest verbatim matches.
+suffixes to a window's depth. Every test suffix, cut to its window of ten words, is
+found by binary search in the array of every shard; the full 64-bit hashes of all
+words verify each hit. Hits of one item that follow each other in the document and
+in the item alike make up the longest verbatim matches, with their places in both.
 
-A document is never shuffled and its words never leave the task. The test windows
-are broadcast in blocks of at most ``BLOCK_BYTES`` bytes of benchmark text; a
-larger benchmark takes several passes over the documents in one narrow plan.
+A document is never shuffled and its words never leave the task. The test side is
+a word hash and two places for each word, sorted once on the driver and broadcast in
+blocks of at most ``BLOCK_BYTES`` of benchmark text, which takes some four times
+that. A larger benchmark takes a pass over the documents for each block; results are
+written after each pass and its block is released.
 
 Words: maximal runs of letters and digits after lower-casing A-Z, every byte of
 128 and above counting as a letter. An item of fewer words than a window is one
 window. Defined cases: null and empty texts have no words, items without words
-match nothing; repeated item ids count once; repeated documents are judged each;
-an empty benchmark hits nothing; other columns are ignored or passed through."""
+match nothing; a null item id is the empty string, and repeated item ids count
+once; repeated documents are judged each; an empty benchmark hits nothing; other
+columns are ignored or passed through."""
 
 from __future__ import annotations
 
@@ -24,20 +27,20 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cubetrie.llm.common import flat_bytes, slices, text_or_empty
+from cubetrie.llm.common import flat_bytes, materialize, slices, text_or_empty
 
 WINDOW = 10
 SLICE_BYTES = 4 << 20
 BLOCK_BYTES = 16 << 20
-_DEPTH = 12
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 _IS_WORD = np.zeros(256, bool)
 _IS_WORD[48:58] = _IS_WORD[97:123] = _IS_WORD[128:] = True
-#: Random odd multipliers by place in the word, places taken modulo their number.
+#: Random odd multipliers by place in the word; longer words take another hash.
 _PLACES = 4096
 _MULTIPLIER = np.random.default_rng(20240607).integers(0, 1 << 63, _PLACES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -80,17 +83,24 @@ def words_of(data: np.ndarray, offsets: np.ndarray) -> Words:
     place = np.arange(len(letters)) - np.repeat(first, lengths)
     sums = np.add.reduceat(letters * _MULTIPLIER[place % _PLACES], first)
     hashes = _mixed(sums + lengths.astype(np.uint64))
+    for k in np.flatnonzero(lengths > _PLACES):
+        hashes[k] = xxhash.xxh64_intdigest(low[starts[k] : stops[k]].tobytes())
     hashes[hashes < np.uint64(1 << 48)] |= np.uint64(1 << 48)  # code 0 is kept for ends of documents
     return Words(hashes, np.searchsorted(offsets, starts, "right") - 1, n)
 
 
+def _packed(codes: np.ndarray) -> np.ndarray:
+    """Rows of 16-bit codes, four of them to a number."""
+    return np.bitwise_or.reduce(codes.reshape(len(codes), -1, 4) << np.array([48, 32, 16, 0], np.uint64), axis=2)
+
+
 class SuffixArray:
-    """Suffixes of the words of one shard, in order to a depth of twelve words."""
+    """Suffixes of the words of one shard, in order to a depth of ``4 * parts``."""
 
-    def __init__(self, words: Words):
+    def __init__(self, words: Words, parts: int):
         n = len(words.hashes)
         self.at = np.arange(n) + words.doc  # one place more after each document
-        self.full = np.zeros(n + words.n_docs + _DEPTH + 4, np.uint64)
+        self.full = np.zeros(n + words.n_docs + 4 * parts + 4, np.uint64)
         self.full[self.at] = words.hashes
         self.word = np.zeros(len(self.full), np.int64)
         self.word[self.at] = np.arange(n)
@@ -105,15 +115,15 @@ class SuffixArray:
             tied[:-1] |= same
         if tied.any():
             some = order[tied]
-            order[tied] = some[np.lexsort((some, four[some + 8], four[some + 4], four[some]))]
-        self.order, self.keys = order, (first, four[order + 4], four[order + 8])
+            order[tied] = some[np.lexsort((some, *[four[some + 4 * p] for p in reversed(range(parts))]))]
+        self.order, self.keys = order, [first, *[four[order + 4 * p] for p in range(1, parts)]]
 
     def ranges(self, low: np.ndarray, high: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Bounds in the array of all suffixes between the rows of ``low`` and
-        ``high``, arrays of (windows, 3)."""
+        ``high``, arrays of (windows, parts)."""
         begin = np.searchsorted(self.keys[0], low[:, 0], "left")
         end = np.searchsorted(self.keys[0], high[:, 0], "right")
-        for part in (1, 2):
+        for part in range(1, len(self.keys)):
             # beyond the window's words low and high span all codes: nothing to narrow
             narrow = (begin < end) & (low[:, part] > 0)
             for k in np.flatnonzero(narrow):
@@ -124,87 +134,142 @@ class SuffixArray:
 
 @dataclass
 class Windows:
-    """Distinct windows of a block of benchmark items."""
-
-    hashes: np.ndarray  # (n, WINDOW), 0 beyond the window
-    length: np.ndarray
-    low: np.ndarray  # (n, 3) bounds of the packed codes
-    high: np.ndarray
-    owner_of: np.ndarray  # CSR: items of each window
-    owners: np.ndarray
+    """The windows of a block of benchmark items. ``words`` are the items' word
+    hashes end to end, ``window`` zeros after each item; a window is the place where
+    it starts. Places of equal windows are a group of ``places``."""
+
+    words: np.ndarray
+    window: int
+    places: np.ndarray  # starts of all windows, equal ones side by side
+    group: np.ndarray  # CSR: where each distinct window's places begin, and the end
+    item: np.ndarray  # the item of each place of ``words``
+    start: np.ndarray  # the first place of each item
     item_ids: list[str]
 
+    def __len__(self) -> int:
+        return len(self.group) - 1
+
+    @property
+    def parts(self) -> int:
+        return -(-self.window // 4)
+
+    def rows(self, which: np.ndarray) -> np.ndarray:
+        """Word hashes of distinct windows, 0 beyond the end of an item."""
+        return self.words[self.places[self.group[which]][:, None] + np.arange(self.window)]
+
+    def bounds(self, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        rows = self.rows(which)
+        codes = np.zeros((len(rows), 4 * self.parts), np.uint64)
+        codes[:, : self.window] = rows >> np.uint64(48)
+        beyond = np.ones(codes.shape, bool)
+        beyond[:, : self.window] = rows == 0
+        return _packed(codes), _packed(np.where(beyond, np.uint64(0xFFFF), codes))
+
 
 def windows_of(item_ids: list[str], texts: list[str], window: int = WINDOW) -> Windows:
     data, offsets = flat_bytes(pa.array(texts, pa.string()))
-    words = words_of(data, offsets)
-    counts = words.per_doc() if len(texts) else np.zeros(0, np.int64)
-    first = np.cumsum(counts) - counts
-    rows, items = [], []
-    padded = np.append(words.hashes, np.zeros(window, np.uint64))
-    for k, (at, n) in enumerate(zip(first.tolist(), counts.tolist())):
-        if not n:
-            continue
-        own = np.lib.stride_tricks.sliding_window_view(padded[at : at + max(n, window)], window)[: max(1, n - window + 1)].copy()
-        own[:, n:] = 0
-        rows.append(own)
-        items.append(np.full(len(own), k))
-    every = np.concatenate(rows) if rows else np.zeros((0, window), np.uint64)
-    items = np.concatenate(items) if items else np.zeros(0, np.int64)
-    distinct, which = np.unique(every, axis=0, return_inverse=True)
-    pairs = np.unique(np.stack([which.reshape(-1), items], 1), axis=0) if len(items) else np.zeros((0, 2), np.int64)
-    length = (distinct > 0).sum(axis=1)
-    wide = np.zeros((len(distinct), _DEPTH), np.uint64)
-    wide[:, :window] = distinct >> np.uint64(48)
-    fill = np.where(np.arange(_DEPTH) < length[:, None], wide, np.uint64(0xFFFF))
-    shift = np.array([48, 32, 16, 0], np.uint64)
-    pack = lambda x: np.bitwise_or.reduce(x.reshape(len(x), 3, 4) << shift, axis=2)
-    return Windows(distinct, length, pack(wide), pack(fill), np.searchsorted(pairs[:, 0], np.arange(len(distinct) + 1)), pairs[:, 1], item_ids)
-
-
-def find_matches(words: Words, tests: Windows) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
-    """For the documents of one shard: words hit (a mask), the items found in
-    each document, and the words of its longest verbatim match."""
+    found = words_of(data, offsets)
+    counts = found.per_doc() if len(texts) else np.zeros(0, np.int64)
+    n_items = len(counts)
+    start = np.cumsum(counts + window) - (counts + window)
+    words = np.zeros(int((counts + window).sum()) + window, np.uint64)
+    words[np.arange(len(found.hashes)) + found.doc * window] = found.hashes
+    item = np.repeat(np.arange(n_items, dtype=np.int32), counts + window)
+    n_windows = np.where(counts > 0, np.maximum(1, counts - window + 1), 0)
+    places = np.repeat(start, n_windows) + np.arange(n_windows.sum()) - np.repeat(np.cumsum(n_windows) - n_windows, n_windows)
+    # equal windows side by side: order by one word after the other, last first
+    order = np.lexsort([words[places + k] for k in reversed(range(window))]) if len(places) else np.zeros(0, np.int64)
+    places = places[order]
+    new = np.ones(len(places), bool)
+    for at in range(1, len(places), 1 << 18):
+        here = places[at - 1 : at + (1 << 18)]
+        rows = words[here[:, None] + np.arange(window)]
+        new[at : at + len(here) - 1] = (rows[1:] != rows[:-1]).any(axis=1)
+    return Windows(words, window, places, np.append(np.flatnonzero(new), len(places)), item, start, item_ids)
+
+
+@dataclass
+class Matches:
+    mask: np.ndarray  # words hit
+    items: list[np.ndarray]  # items found in each document
+    #: (document, item, start in the document, start in the item, length in words):
+    #: the longest match of each document and item, the first of equals
+    longest: list[tuple[int, int, int, int, int]]
+
+
+def find_matches(words: Words, tests: Windows, places_too: bool = True) -> Matches:
+    """For the documents of one shard: words hit, items found and, unless only the
+    words are asked for, the longest match of each document and item."""
     n = len(words.hashes)
+    none = np.zeros(0, np.int64)
+    found = Matches(np.zeros(n, bool), [none] * words.n_docs, [])
+    if not n or not len(tests):
+        return found
+    suffixes = SuffixArray(words, tests.parts)
+    at_parts, of_parts = [], []
+    for lo in range(0, len(tests), 1 << 18):
+        which = np.arange(lo, min(len(tests), lo + (1 << 18)))
+        begin, end = suffixes.ranges(*tests.bounds(which))
+        some = np.flatnonzero(begin < end)
+        runs = end[some] - begin[some]
+        of = np.repeat(which[some], runs)
+        place = suffixes.order[np.repeat(begin[some] - (np.cumsum(runs) - runs), runs) + np.arange(runs.sum())]
+        true = np.ones(len(place), bool)
+        for k in range(tests.window):
+            word = tests.words[tests.places[tests.group[of]] + k]
+            true &= (suffixes.full[place + k] == word) | (word == 0)
+        at_parts.append(suffixes.word[place[true]])
+        of_parts.append(of[true])
+    at, of = np.concatenate(at_parts), np.concatenate(of_parts)
+    if not len(at):
+        return found
+    length = (tests.rows(of) > 0).sum(axis=1) if len(at) < 1 << 16 else np.concatenate([(tests.rows(of[k : k + (1 << 16)]) > 0).sum(axis=1) for k in range(0, len(of), 1 << 16)])
     hit = np.zeros(n + 1, np.int64)
-    longest = np.zeros(words.n_docs, np.int64)
-    found: list[np.ndarray] = [np.zeros(0, np.int64)] * words.n_docs
-    if not n or not len(tests.length):
-        return np.zeros(n, bool), found, longest
-    suffixes = SuffixArray(words)
-    begin, end = suffixes.ranges(tests.low, tests.high)
-    some = np.flatnonzero(begin < end)
-    runs = end[some] - begin[some]
-    window = np.repeat(some, runs)
-    place = suffixes.order[np.repeat(begin[some] - (np.cumsum(runs) - runs), runs) + np.arange(runs.sum())]
-    true = np.ones(len(place), bool)
-    for k in range(tests.hashes.shape[1]):
-        true &= (suffixes.full[place + k] == tests.hashes[window, k]) | (tests.length[window] <= k)
-    place, window = place[true], window[true]
-    if not len(place):
-        return np.zeros(n, bool), found, longest
-    at = suffixes.word[place]
     np.add.at(hit, at, 1)
-    np.add.at(hit, at + tests.length[window], -1)
-    mask = np.cumsum(hit)[:n] > 0
+    np.add.at(hit, at + length, -1)
+    found.mask = np.cumsum(hit)[:n] > 0
+    if not places_too:
+        return found
     doc = words.doc[at]
-    pairs = np.unique(np.stack([doc, window], 1), axis=0)
-    sizes = tests.owner_of[pairs[:, 1] + 1] - tests.owner_of[pairs[:, 1]]
-    owner = tests.owners[np.repeat(tests.owner_of[pairs[:, 1]] - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())]
-    pairs = np.unique(np.stack([np.repeat(pairs[:, 0], sizes), owner], 1), axis=0)
-    heads = np.flatnonzero(np.append(True, np.diff(pairs[:, 0]) > 0))
-    for a, b in zip(heads, np.append(heads[1:], len(pairs))):
-        found[pairs[a, 0]] = pairs[a:b, 1]
-    # hits at neighbouring words, whose windows overlap in all but one word, run on as one match
-    starts = np.unique(at)
-    reach = np.zeros(n + 1, np.int64)
-    np.maximum.at(reach, at, tests.length[window])
-    new = np.ones(len(starts), bool)
-    new[1:] = (np.diff(starts) > 1) | (words.doc[starts[1:]] != words.doc[starts[:-1]])
-    heads = np.flatnonzero(new)
-    tails = np.append(heads[1:], len(starts)) - 1
-    np.maximum.at(longest, words.doc[starts[heads]], starts[tails] + reach[starts[tails]] - starts[heads])
-    return mask, found, longest
+    order = np.lexsort((at, doc))
+    heads = np.flatnonzero(np.append(True, np.diff(doc[order]) > 0))
+    for a, b in zip(heads, np.append(heads[1:], len(order))):
+        own = order[a:b]
+        best = _longest(tests, at[own], of[own], length[own])
+        d = int(doc[own[0]])
+        found.items[d] = np.array(sorted(best), np.int64)
+        found.longest += [(d, i, p, q, m) for i, (m, p, q) in sorted(best.items())]
+    return found
+
+
+def _longest(tests: Windows, at: np.ndarray, of: np.ndarray, length: np.ndarray) -> dict[int, tuple[int, int, int]]:
+    """{item: (length, place in the document's shard, place in the item)} of one
+    document. Places are walked from the last: a window at p and q goes on one word
+    longer where one matched at p + 1 and q + 1, so repeated windows cost their
+    places and not their runs."""
+    best: dict[int, tuple[int, int, int]] = {}
+    after_at, after, reach = -2, np.zeros(0, np.int64), np.zeros(0, np.int64)
+    order = np.argsort(at, kind="stable")
+    heads = np.flatnonzero(np.append(True, np.diff(at[order]) > 0))
+    for a, b in reversed(list(zip(heads, np.append(heads[1:], len(order))))):
+        p = int(at[order[a]])
+        groups = [tests.places[tests.group[of[k]] : tests.group[of[k] + 1]] for k in order[a:b]]
+        q = np.concatenate(groups)
+        own = np.repeat(length[order[a:b]], [len(g) for g in groups])
+        by = np.argsort(q, kind="stable")
+        q, own = q[by], own[by]
+        if after_at == p + 1 and len(after):
+            where = np.minimum(np.searchsorted(after, q + 1), len(after) - 1)
+            own = np.where(after[where] == q + 1, np.maximum(own, reach[where] + 1), own)
+        after_at, after, reach = p, q, own
+        items = tests.item[q]
+        top = np.lexsort((q, -own, items))
+        first = np.append(True, np.diff(items[top]) > 0) if len(top) else np.zeros(0, bool)
+        for k in top[first]:
+            i = int(items[k])
+            if i not in best or own[k] >= best[i][0]:
+                best[i] = int(own[k]), p, int(q[k] - tests.start[i])
+    return best
 
 
 def _spans(mask: np.ndarray) -> list[dict]:
@@ -213,61 +278,68 @@ def _spans(mask: np.ndarray) -> list[dict]:
 
 
 def benchmark_blocks(bench: DataFrame, text_col="text", id_col="item_id", window: int = WINDOW):
-    """The distinct windows of the benchmark, block by block; one block, and its
-    ``BLOCK_BYTES`` of text, is on the driver at a time."""
+    """(number of blocks, windows) of the benchmark, block by block; one block, and
+    its ``BLOCK_BYTES`` of text, is on the driver at a time."""
     rows = bench.select(F.coalesce(F.col(id_col).cast("string"), F.lit("")).alias("i"), text_or_empty(text_col).alias("t"))
     total = rows.agg(F.sum(F.octet_length("t"))).first()[0] or 0
     n = int(total // BLOCK_BYTES) + 1
     for k in range(n):
         own = rows if n == 1 else rows.where(F.pmod(F.xxhash64("i", "t"), F.lit(n)) == k)
         got = own.collect()
-        yield windows_of([r.i for r in got], [r.t for r in got], window)
+        yield n, windows_of([r.i for r in got], [r.t for r in got], window)
 
 
-RESULT = "n_words long, spans array<struct<start:int,stop:int>>, items array<string>, longest int"
+MATCH = "array<struct<item:string,start:int,item_start:int,length:int>>"
+RESULT = f"n_words long, spans array<struct<start:int,stop:int>>, matches {MATCH}"
+_SPAN = pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())]))
+_MATCH = pa.list_(pa.struct([("item", pa.string()), ("start", pa.int32()), ("item_start", pa.int32()), ("length", pa.int32())]))
 
 
 def contamination(docs: DataFrame, bench: DataFrame, text_col="text", id_col="doc_id", window: int = WINDOW) -> DataFrame:
-    """One row per document: doc_id, n_words, spans of hit words, items found
-    (their ids as strings), and the length of the longest verbatim match."""
+    """One row per document: doc_id, n_words, spans of hit words, and for each item
+    found its longest verbatim match (the item's id as a string, the match's first
+    word in the document and in the item, its length in words), items in order."""
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     kind = rows.dtypes[0][1]
-    for tests in benchmark_blocks(bench, window=window):
+    blocks = benchmark_blocks(bench, window=window)
+    for nth, (n, tests) in enumerate(blocks):
         shared = docs.sparkSession.sparkContext.broadcast(tests)
         rows = rows.mapInArrow(_pass(shared), f"doc_id {kind}, text string, {RESULT}")
-    return rows.drop("text")
+        if nth + 1 < n:  # the next block's pass starts from files, and this block goes
+            rows = materialize(rows, "matches")
+            shared.unpersist()
+    return rows.drop("text").withColumn("items", F.transform("matches", lambda m: m["item"]))
 
 
 def _pass(shared):
-    kinds = {"spans": pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())])), "items": pa.list_(pa.string())}
-
     def searched(batches):
         tests = shared.value
         for whole in batches:
             for b in slices(whole, "text", SLICE_BYTES):
                 words = words_of(*flat_bytes(b.column(1)))
-                mask, found, longest = find_matches(words, tests)
+                found = find_matches(words, tests)
                 counts = words.per_doc()
                 first = np.cumsum(counts) - counts
-                earlier = b.column(3).to_pylist() if b.num_columns > 2 else [[]] * b.num_rows
-                names = [[tests.item_ids[i] for i in f] for f in found]
-                if b.num_columns > 2:  # a further block of the benchmark adds to what others found
-                    names = [sorted({*n, *e}) for n, e in zip(names, b.column(4).to_pylist())]
-                    longest = np.maximum(longest, b.column(5).to_numpy(zero_copy_only=False))
+                earlier = [b.column(i).to_pylist() for i in (3, 4)] if b.num_columns > 2 else [[[]] * b.num_rows] * 2
+                best = [{m["item"]: m for m in e} for e in earlier[1]]  # by item: blocks share no item but by its id
+                for d, i, p, q, length in found.longest:
+                    name = tests.item_ids[i]
+                    if name not in best[d] or best[d][name]["length"] < length:
+                        best[d][name] = {"item": name, "start": p - int(first[d]), "item_start": q, "length": length}
                 spans = []
-                some = set(words.doc[mask].tolist())
+                some = set(words.doc[found.mask].tolist())
                 for d in range(b.num_rows):
                     if d not in some:
-                        spans.append(earlier[d])
+                        spans.append(earlier[0][d])
                         continue
-                    own = mask[first[d] : first[d] + counts[d]].copy()
-                    for s in earlier[d]:
+                    own = found.mask[first[d] : first[d] + counts[d]].copy()
+                    for s in earlier[0][d]:
                         own[s["start"] : s["stop"]] = True
                     spans.append(_spans(own))
-                names = [sorted(set(n)) for n in names]
+                matches = [[m[name] for name in sorted(m)] for m in best]
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0), b.column(1), pa.array(counts, pa.int64()), pa.array(spans, kinds["spans"]), pa.array(names, kinds["items"]), pa.array(longest, pa.int32())],
-                    names=["doc_id", "text", "n_words", "spans", "items", "longest"],
+                    [b.column(0), b.column(1), pa.array(counts, pa.int64()), pa.array(spans, _SPAN), pa.array(matches, _MATCH)],
+                    names=["doc_id", "text", "n_words", "spans", "matches"],
                 )
 
     return searched
@@ -275,7 +347,7 @@ def _pass(shared):
 
 def drop_contaminated(docs: DataFrame, bench: DataFrame, text_col="text", window: int = WINDOW) -> DataFrame:
     """The rows of ``docs``, with all their columns, of which no word is hit."""
-    for tests in benchmark_blocks(bench, window=window):
+    for nth, (n, tests) in enumerate(benchmark_blocks(bench, window=window)):
         shared = docs.sparkSession.sparkContext.broadcast(tests)
 
         def clean(batches, shared=shared):
@@ -283,10 +355,12 @@ def drop_contaminated(docs: DataFrame, bench: DataFrame, text_col="text", window
             for whole in batches:
                 for b in slices(whole, text_col, SLICE_BYTES):
                     words = words_of(*flat_bytes(b.column(b.schema.get_field_index(text_col))))
-                    mask, _, _ = find_matches(words, tests)
                     keep = np.ones(b.num_rows, bool)
-                    keep[words.doc[mask]] = False
+                    keep[words.doc[find_matches(words, tests, False).mask]] = False
                     yield b.filter(pa.array(keep))
 
         docs = docs.mapInArrow(clean, docs.schema)
+        if nth + 1 < n:
+            docs = materialize(docs, "clean")
+            shared.unpersist()
     return docs

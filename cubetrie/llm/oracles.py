@@ -26,14 +26,17 @@ _WORDS = r"regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRS
 
 SQL["op5_decontamination"] = f"""
 WITH d AS (SELECT row_number() OVER () AS r, doc_id, {_WORDS} AS w FROM documents),
-b AS (SELECT CAST(item_id AS VARCHAR) AS item, {_WORDS} AS w FROM benchmark),
-win AS (SELECT DISTINCT item, list_slice(w, i, i + 9) AS g FROM b, unnest(range(1, greatest(len(w) - 9, 1) + 1)) t(i) WHERE len(w) > 0),
+b AS (SELECT row_number() OVER () AS k, CAST(item_id AS VARCHAR) AS item, {_WORDS} AS w FROM benchmark),
+placed AS (SELECT k, item, i AS j, list_slice(w, i, i + 9) AS g FROM b, unnest(range(1, greatest(len(w) - 9, 1) + 1)) t(i) WHERE len(w) > 0),
+win AS (SELECT DISTINCT item, g FROM placed),
 dw AS (SELECT r, i, n, list_slice(w, i, i + n - 1) AS g FROM d, (SELECT DISTINCT len(g) AS n FROM win) m, unnest(range(1, len(w) - n + 2)) t(i) WHERE len(w) >= n),
 hit AS (SELECT r, i, n, item FROM dw JOIN win USING (g)),
+run AS (SELECT r, k, i - j AS diagonal, n, i - row_number() OVER (PARTITION BY r, k, i - j ORDER BY i) AS island FROM dw JOIN placed USING (g)),
+long AS (SELECT r, max(m) AS longest FROM (SELECT r, count(*) + max(n) - 1 AS m FROM run GROUP BY r, k, diagonal, island) GROUP BY r),
 cover AS (SELECT r, count(DISTINCT p) AS n_hit FROM hit, unnest(range(i, i + n)) t(p) GROUP BY r),
 found AS (SELECT r, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS items FROM (SELECT DISTINCT r, item FROM hit) GROUP BY r)
-SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(items, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
-FROM d LEFT JOIN cover USING (r) LEFT JOIN found USING (r)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(items, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated, CAST(coalesce(longest, 0) AS BIGINT) AS longest
+FROM d LEFT JOIN cover USING (r) LEFT JOIN found USING (r) LEFT JOIN long USING (r)
 """
 
 
