@@ -18,10 +18,12 @@ window's bytes alone, so that equal windows hold an anchor at the same place.
    lose it.
 5. Blocks gather their marks and cut the bytes.
 
-An anchor string that stands in very many blocks would make its part large. Its
-windows are hashed one by one instead (128 bits); a block sends the first holder
-of each, dealt by the window's hash, so no part gets more than one row a block of
-any window however often it stands.
+An anchor string with very many different surroundings would make its part large:
+one that stands in more than ``HOT_BLOCKS`` blocks, or with more than ``HOT_ROWS``
+surroundings in all. The windows around it are dealt one by one instead, each by
+its own hash, of which a block sends the first holder with its bytes; the part
+sorts them in the same way, and only equal bytes count as equal. So no part gets
+more than one row a block of any window however often it stands.
 
 Defined cases: a null text is empty; texts shorter than a window lose nothing;
 null ids come after all others, rows of one id (or none) follow each other in
@@ -45,9 +47,11 @@ from cubetrie.llm.suffixsort import deep_shallow_sort, neighbour_lcp
 LENGTH, GRAM = 100, 32
 LEFT = LENGTH - GRAM  # an anchor starts at most so many bytes after its window
 BLOCK_BYTES, PART_BYTES = 4 << 20, 16 << 20
-#: An anchor string that stands in more blocks than this is hot: its windows are
-#: settled one by one, each by its own hash.
-HOT_BLOCKS = 256
+#: An anchor string that stands in more blocks than this, or has more different
+#: surroundings in all (as rounded up to a power of two in each block), is hot.
+HOT_BLOCKS, HOT_ROWS = 256, 1 << 15
+#: Anchors that stand so often in a block have their surroundings counted there.
+OFTEN = 16
 _PIECE = 1 << 17
 _BASE = 0x9E3779B97F4A7C15
 _NO_ID = np.iinfo(np.int64).max
@@ -134,36 +138,64 @@ def _distinct(data: np.ndarray, parts: int):
     return places, which, distinct, counts, _part_of(distinct, parts)
 
 
-def shared_anchors(blocks: DataFrame, parts: int, hot_blocks: int = HOT_BLOCKS) -> DataFrame:
+def _bounds(places: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """For each place its document, and the bytes that belong to it on both sides."""
+    ends = np.cumsum(sizes)
+    doc = np.searchsorted(ends, places, "right")
+    if not len(places):
+        return doc, places, places
+    return doc, np.minimum(places - (ends[doc] - sizes[doc]), LEFT), np.minimum(ends[doc] - places, LENGTH)
+
+
+def _variety(data: np.ndarray, sizes: np.ndarray, places: np.ndarray, which: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """Power of two, rounded up, of the different surroundings that each distinct
+    anchor has in a block."""
+    many = counts.astype(np.int64).copy()
+    some = np.flatnonzero((counts >= OFTEN)[which])
+    if len(some):
+        _, left, right = _bounds(places[some], sizes)
+        first = _equal_rows(_surrounding_rows(_around(data, places[some], left, right), left, right, which[some]))
+        own = np.bincount(which[some][first == np.arange(len(some))], minlength=len(counts))
+        many = np.where(counts >= OFTEN, own, many)
+    return np.ceil(np.log2(np.maximum(many, 1))).astype(np.uint8)
+
+
+def shared_anchors(blocks: DataFrame, parts: int, hot_blocks: int = HOT_BLOCKS, hot_rows: int = HOT_ROWS) -> DataFrame:
     """(block, part, bits, hot): for the distinct anchor hashes that a block has in
-    a part, in order, whether another block has the hash too and whether more than
-    ``hot_blocks`` have it (packed bits; hot is empty where none is)."""
+    a part, in order, whether another block has the hash too and whether it is hot
+    (packed bits; hot is empty where none is). A hash takes seven bytes: six of its
+    own and one for its variety."""
 
     def sent(batches):
         for b in batches:
-            for block, body in zip(b.column(0).to_pylist(), b.column(1)):
-                _, _, distinct, _, part = _distinct(_unpack(body.as_py(), np.uint8), parts)
+            for block, body, sizes in zip(b.column(0).to_pylist(), b.column(1), b.column(2).to_pylist()):
+                data = _unpack(body.as_py(), np.uint8)
+                places, which, distinct, counts, part = _distinct(data, parts)
                 if not len(distinct):
                     continue
                 heads = np.flatnonzero(np.append(True, np.diff(part) != 0))  # parts follow the hashes' order
-                six = np.ascontiguousarray(distinct.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6])
-                raw = [six[x:y].tobytes() for x, y in zip(heads, np.append(heads[1:], len(part)))]
+                seven = np.empty((len(distinct), 7), np.uint8)
+                seven[:, :6] = np.ascontiguousarray(distinct.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6])
+                seven[:, 6] = _variety(data, np.array(sizes, np.int64), places, which, counts)
+                raw = [seven[x:y].tobytes() for x, y in zip(heads, np.append(heads[1:], len(part)))]
                 yield pa.RecordBatch.from_arrays([pa.array(part[heads], pa.int32()), pa.array([block] * len(heads), pa.int64()), pa.array(raw, pa.binary())], names=["part", "block", "hashes"])
 
     def judged(key, t):
         raw = t["hashes"].to_pylist()
-        counts = [len(r) // 6 for r in raw]
-        six = np.zeros((sum(counts), 8), np.uint8)
-        six[:, :6] = np.frombuffer(b"".join(raw), np.uint8).reshape(-1, 6)
+        counts = [len(r) // 7 for r in raw]
+        seven = np.frombuffer(b"".join(raw), np.uint8).reshape(-1, 7)
+        six = np.zeros((len(seven), 8), np.uint8)
+        six[:, :6] = seven[:, :6]
         h = six.view("<u8").reshape(-1)
         _, which, n = np.unique(h, return_inverse=True, return_counts=True)
-        twice, many = (n > 1)[which], (n > hot_blocks)[which]
+        rows = np.bincount(which, np.exp2(seven[:, 6].astype(np.float64)))
+        twice, many = (n > 1)[which], ((n > hot_blocks) | (rows > hot_rows))[which]
         ends = np.cumsum(counts)
         bits = [np.packbits(twice[e - c : e]).tobytes() for e, c in zip(ends, counts)]
         hot = [np.packbits(many[e - c : e]).tobytes() if many[e - c : e].any() else b"" for e, c in zip(ends, counts)]
         return pa.table({"block": t["block"], "part": t["part"], "bits": pa.array(bits, pa.binary()), "hot": pa.array(hot, pa.binary())})
 
-    return blocks.select("block", "body").mapInArrow(sent, "part int, block long, hashes binary").groupBy("part").applyInArrow(judged, "block long, part int, bits binary, hot binary")
+    return blocks.select("block", "body", "sizes").mapInArrow(sent, "part int, block long, hashes binary").groupBy("part").applyInArrow(judged, "block long, part int, bits binary, hot binary")
 
 
 def _around(data: np.ndarray, places: np.ndarray, left: np.ndarray, right: np.ndarray) -> np.ndarray:
@@ -188,29 +220,56 @@ def _equal_rows(rows: np.ndarray) -> np.ndarray:
     return first[which]
 
 
-_PLACE_VALUES = np.random.default_rng(7).integers(0, 1 << 63, (2, LENGTH), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+def _surrounding_rows(around: np.ndarray, left: np.ndarray, right: np.ndarray, *more: np.ndarray) -> np.ndarray:
+    """Rows that are equal where surroundings are: their bytes, where the document
+    ends on both sides, and further numbers."""
+    sides = [left.astype(np.uint8)[:, None], right.astype(np.uint8)[:, None]]
+    return np.concatenate([around, *sides, *[np.ascontiguousarray(m.astype(np.int64)).view(np.uint8).reshape(len(around), 8) for m in more]], axis=1)
+
+
+_PLACE_VALUES = np.random.default_rng(7).integers(0, 1 << 63, LENGTH, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
 def window_hashes(data: np.ndarray, starts: np.ndarray) -> np.ndarray:
-    """(n, 2) hashes of the windows at ``starts``."""
-    out = np.zeros((len(starts), 2), np.uint64)
+    """Hashes of the windows at ``starts``, to deal them by."""
+    out = np.zeros(len(starts), np.uint64)
     for at in range(0, len(starts), 1 << 14):
         rows = data[starts[at : at + (1 << 14), None] + np.arange(LENGTH)].astype(np.uint64) + np.uint64(1)
-        for i in range(2):
-            h = (rows * _PLACE_VALUES[i]).sum(axis=1, dtype=np.uint64)
-            h = (h ^ (h >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
-            out[at : at + (1 << 14), i] = h ^ (h >> np.uint64(32))
+        h = (rows * _PLACE_VALUES).sum(axis=1, dtype=np.uint64)
+        h = (h ^ (h >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+        out[at : at + (1 << 14)] = h ^ (h >> np.uint64(32))
+    return out
+
+
+def _equal_windows(data: np.ndarray, starts: np.ndarray, hashes: np.ndarray) -> np.ndarray:
+    """For each window the index of the first one equal to it, by the bytes of all
+    windows that share a hash. ``starts`` rise."""
+    out = np.arange(len(starts))
+    order = np.argsort(hashes, kind="stable")
+    tied = np.zeros(len(order), bool)
+    same = hashes[order[1:]] == hashes[order[:-1]]
+    tied[1:] |= same
+    tied[:-1] |= same
+    places = order[tied]
+    # a bounded number of windows at a time, whole groups of one hash each
+    heads = np.flatnonzero(np.append(True, hashes[places[1:]] != hashes[places[:-1]])) if len(places) else np.zeros(0, np.int64)
+    at = 0
+    while at < len(heads):
+        stop = max(at + 1, int(np.searchsorted(heads, heads[at] + (1 << 16))))
+        own = np.sort(places[heads[at] : heads[stop] if stop < len(heads) else len(places)])
+        out[own] = own[_equal_rows(data[starts[own][:, None] + np.arange(LENGTH)])]
+        at = stop
     return out
 
 
-def _first_holders(hashes: np.ndarray, *age: np.ndarray) -> np.ndarray:
-    """Mask of the rows that hold their hash first, by the ages given (the last one
-    counts most)."""
-    order = np.lexsort((*age, hashes[:, 1], hashes[:, 0]))
-    new = np.ones(len(order), bool)
-    new[1:] = (hashes[order[1:]] != hashes[order[:-1]]).any(axis=1)
-    out = np.zeros(len(order), bool)
-    out[order[new]] = True
+def _first_of_equals(rows: np.ndarray, *age: np.ndarray) -> np.ndarray:
+    """Mask of the rows that hold their bytes first, by the ages given (the last one
+    counts most): equal rows stand side by side once sorted."""
+    by_age = np.lexsort(age)
+    order = deep_shallow_sort(rows[by_age])  # equal rows stay in order of age
+    new = neighbour_lcp(rows[by_age], order) < rows.shape[1]
+    out = np.zeros(len(rows), bool)
+    out[by_age[order[new]]] = True
     return out
 
 
@@ -231,16 +290,16 @@ def surroundings(blocks: DataFrame, shared: DataFrame, parts: int) -> DataFrame:
         n = left - low + 1
         starts = np.unique(np.repeat(places - left, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n))
         hashes = window_hashes(data, starts)
-        first = _first_holders(hashes, starts)
+        first = _equal_windows(data, starts, hashes) == np.arange(len(starts))
         out = [(number % parts, number, none, none, none, none, none, _pack(starts[~first]), _pack(starts[~first] + LENGTH))]
         starts, hashes = starts[first], hashes[first]
-        to = parts + _part_of(hashes[:, 0], parts)
+        to = parts + _part_of(hashes, parts)
         order = np.argsort(to, kind="stable")
         heads = np.flatnonzero(np.append(True, np.diff(to[order]) != 0))
         doc = id_of[np.searchsorted(ends, starts, "right")]
         for a, b in zip(heads, np.append(heads[1:], len(order))):
             s = order[a:b]
-            out.append((int(to[s[0]]), number, _pack(hashes[s]), none, none, _pack(starts[s]), _pack(doc[s]), none, none))
+            out.append((int(to[s[0]]), number, _pack(data[starts[s][:, None] + np.arange(LENGTH)]), none, none, _pack(starts[s]), _pack(doc[s]), none, none))
         return out
 
     def sent(key, block, bits):
@@ -262,16 +321,14 @@ def surroundings(blocks: DataFrame, shared: DataFrame, parts: int) -> DataFrame:
             of_place, hot = part[which], many[which]
             keep = twice[which]
             places, of_place, hot = places[keep], of_place[keep], hot[keep]
-            doc = np.searchsorted(ends, places, "right")
-            left = np.minimum(places - (ends[doc] - sizes[doc]), LEFT) if len(places) else places
-            right = np.minimum(ends[doc] - places, LENGTH) if len(places) else places
+            doc, left, right = _bounds(places, sizes)
             able = left + right >= LENGTH
             id_of = np.array([_NO_ID if i is None else i for i in ids], np.int64)
             rows += hot_windows(number, data, places[able & hot], left[able & hot], right[able & hot], id_of, ends, parts)
             able &= ~hot
             places, of_place, doc, left, right = places[able], of_place[able], doc[able], left[able], right[able]
             around = _around(data, places, left, right)
-            first = _equal_rows(np.concatenate([around, left[:, None].astype(np.uint8), right[:, None].astype(np.uint8)], axis=1))
+            first = _equal_rows(_surrounding_rows(around, left, right))
             again = first != np.arange(len(first))
             rows.append((number % parts, number, none, none, none, none, none, _pack((places - left)[again].astype(np.int64)), _pack((places + right)[again].astype(np.int64))))
             stays = np.flatnonzero(~again)
@@ -344,14 +401,13 @@ def settle(found: DataFrame, parts: int) -> DataFrame:
         block = np.repeat(np.array(blocks, np.int64), counts)
         place, doc = np.concatenate(place), np.concatenate(get("doc", np.int64))
         if key[0].as_py() >= parts:
-            hashes = np.concatenate(get("around", np.uint64)).reshape(-1, 2)
-            gone = ~_first_holders(hashes, place, block, doc)
+            gone = ~_first_of_equals(np.concatenate(get("around", np.uint8)).reshape(-1, LENGTH), place, block, doc)
             return marks(block[gone], place[gone], place[gone] + LENGTH)
         left, right = np.concatenate(get("left", np.uint8)).astype(np.int64), np.concatenate(get("right", np.uint8)).astype(np.int64)
         around = np.concatenate(get("around", np.uint8)).reshape(-1, LEFT + LENGTH)
         age = np.lexsort((place, block, doc))
         block, place, left, right, around = block[age], place[age], left[age], right[age], around[age]
-        first = _equal_rows(np.concatenate([around, left[:, None].astype(np.uint8), right[:, None].astype(np.uint8)], axis=1))
+        first = _equal_rows(_surrounding_rows(around, left, right))
         own = np.flatnonzero(first == np.arange(len(first)))
         start, stop = place - left, place + right
         gone = first != np.arange(len(first))
@@ -363,13 +419,13 @@ def settle(found: DataFrame, parts: int) -> DataFrame:
     return found.groupBy("part").applyInArrow(judged, "block long, start binary, stop binary")
 
 
-def repeated_spans(docs: DataFrame, text_col="text", id_col="doc_id", block_bytes: int = BLOCK_BYTES, part_bytes: int = PART_BYTES, hot_blocks: int = HOT_BLOCKS) -> DataFrame:
+def repeated_spans(docs: DataFrame, text_col="text", id_col="doc_id", block_bytes: int = BLOCK_BYTES, part_bytes: int = PART_BYTES, hot_blocks: int = HOT_BLOCKS, hot_rows: int = HOT_ROWS) -> DataFrame:
     """One row per document: doc_id, n_bytes, the removed byte spans (array of
     start, stop), and the kept bytes."""
     blocks = pack_blocks(docs, text_col, id_col, block_bytes)
     total = blocks.agg(F.sum("n_bytes")).first()[0] or 0
     parts = int(total // part_bytes) + 1
-    found = surroundings(blocks, shared_anchors(blocks, parts, hot_blocks), parts)
+    found = surroundings(blocks, shared_anchors(blocks, parts, hot_blocks, hot_rows), parts)
     marks = settle(found, parts)
 
     def cut(key, block, marks):
