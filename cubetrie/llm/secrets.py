@@ -75,29 +75,34 @@ def candidates(postings: DataFrame, rules) -> DataFrame:
     return met.groupBy("doc_id", "th").agg(F.collect_set("kind").alias("kinds"))
 
 
+def running_sum(steps: Column) -> Column:
+    """Running sums of an array of ints. Each round adds the sum that ends twice as
+    far back, so n numbers take n log n steps, and no list is copied for each."""
+    one = F.lit(1)
+    shifted = lambda a, d: F.concat(F.array_repeat(F.lit(0), F.least(d, F.size(a))), F.slice(a, one, F.greatest(F.size(a) - d, F.lit(0))))
+    rounds = F.sequence(F.lit(0), F.length(F.bin(F.size(steps))))  # the last ones find nothing further back
+    return F.aggregate(rounds, steps, lambda a, r: F.zip_with(a, shifted(a, F.call_function("shiftleft", one, r)), lambda x, y: x + y))
+
+
 def spans_of(text: Column, rule: Rule, when: Column) -> Column:
     """Array of (start, stop, kind) in code points: the pieces between matches
     and the matches themselves, laid end to end, give the positions."""
-    group = rule.group
-    found = F.regexp_extract_all(text, F.lit(rule.pattern), F.lit(0))
-    keep = F.regexp_extract_all(text, F.lit(rule.pattern), F.lit(group)) if group else found
-    lengths = F.zip_with(
-        F.zip_with(F.split(text, rule.pattern, -1), found, lambda p, m: F.struct(F.length(p).alias("gap"), F.length(m).alias("hit"))),
-        keep, lambda x, g: F.struct(x["gap"].alias("gap"), x["hit"].alias("hit"), F.length(g).alias("own")),
-    )
-    end = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,stop:int,kind:string,ok:boolean>>").alias("out"))
-    walked = F.aggregate(
-        F.filter(lengths, lambda x: x["hit"].isNotNull()), end,
-        lambda a, x: F.struct(
-            (a["at"] + x["gap"] + x["hit"]).alias("at"),
-            F.concat(a["out"], F.array(F.struct((a["at"] + x["gap"]).alias("start"), (a["at"] + x["gap"] + x["hit"]).alias("stop"), F.lit(rule.kind).alias("kind"), (x["own"] >= rule.least).alias("ok")))).alias("out"),
-        ),
-    )["out"]
-    kept = F.transform(F.filter(walked, lambda s: s["ok"]), lambda s: F.struct(s["start"].alias("start"), s["stop"].alias("stop"), s["kind"].alias("kind")))
+    every = lambda group: F.regexp_extract_all(text, F.lit(rule.pattern), F.lit(group))
+    # a list of one, so that each expression is run once however often it is used
+    once = F.array(F.struct(every(0).alias("found"), (every(rule.group) if rule.group else F.lit(None).cast("array<string>")).alias("own"), F.split(text, rule.pattern, -1).alias("pieces")))
+    kept = F.transform(once, lambda m: _spans(m["found"], m["own"] if rule.group else m["found"], m["pieces"], rule))[0]
     none = F.array().cast("array<struct<start:int,stop:int,kind:string>>")
     return F.when(when & text.rlike(rule.pattern), kept).otherwise(none)
 
 
+def _spans(found: Column, own: Column, pieces: Column, rule: Rule) -> Column:
+    gaps = F.slice(pieces, F.lit(1), F.size(found))
+    ends = running_sum(F.zip_with(gaps, found, lambda p, m: F.length(p) + F.length(m)))
+    sized = F.zip_with(found, own, lambda m, g: F.struct(F.length(m).alias("hit"), F.length(g).alias("own")))
+    spans = F.zip_with(ends, sized, lambda e, x: F.struct((e - x["hit"]).alias("start"), e.alias("stop"), F.lit(rule.kind).alias("kind"), (x["own"] >= rule.least).alias("ok")))
+    return F.transform(F.filter(spans, lambda s: s["ok"]), lambda s: F.struct(s["start"].alias("start"), s["stop"].alias("stop"), s["kind"].alias("kind")))
+
+
 def secret_spans(docs: DataFrame, rules=BASE + MORE, id_col="doc_id", text_col="text") -> DataFrame:
     """One row per document: doc_id and ``spans``, an array of (start, nth, stop,
     kind) in order of start, then of the rules' listing."""
