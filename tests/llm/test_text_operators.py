@@ -1,6 +1,7 @@
 """Text operators against brute force on a small table with every odd case."""
 
 import hashlib
+import math
 import random
 import re
 from collections import Counter, defaultdict
@@ -14,6 +15,10 @@ import corpus_pipeline
 from cubetrie.llm import decontamination, golay, mixing, nearcopies, secrets, sharding, simhash, suffixdedup, suffixsort, tokens, toxicity
 from cubetrie.llm.trigrams import trigram_query
 
+def passage(rng, n):
+    return " ".join(f"{rng.choice(['alder', 'birch', 'cedar', 'fir', 'gorse', 'hazel'])}{rng.randrange(400)}" for _ in range(n))
+
+
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 
 
@@ -34,15 +39,41 @@ def repeated(rows, n=100):
     return out
 
 
-@pytest.mark.parametrize("block, part, hot", [(4000, 6000, 256), (1 << 22, 1 << 24, 256), (4000, 6000, 1), (3000, 5000, 4)])
-def test_suffix_dedup(spark, docs, block, part, hot):
+@pytest.mark.parametrize("block, part, hot, rows", [(4000, 6000, 256, 1 << 15), (1 << 22, 1 << 24, 256, 1 << 15), (4000, 6000, 1, 1 << 15), (3000, 5000, 4, 1 << 15), (4000, 6000, 256, 3)])
+def test_suffix_dedup(spark, docs, block, part, hot, rows):
     known = docs.where("doc_id IS NOT NULL AND doc_id <> 208")
     want = repeated(sorted((r.doc_id, r.text) for r in known.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).collect()))
-    got = suffixdedup.repeated_spans(known, block_bytes=block, part_bytes=part, hot_blocks=hot).collect()
+    got = suffixdedup.repeated_spans(known, block_bytes=block, part_bytes=part, hot_blocks=hot, hot_rows=rows).collect()
     assert sorted((r.doc_id, r.n_bytes, sum(s.stop - s.start for s in r.spans), bytes(r.kept)) for r in got) == want
     assert sum(w[2] for w in want) > 3000
 
 
+def test_equal_windows_are_compared_by_bytes():
+    rng = np.random.default_rng(4)
+    data = rng.integers(97, 99, 4000, dtype=np.uint8)
+    data[3000:3300] = data[100:400]
+    starts = np.arange(len(data) - 99)
+    want = {}
+    want = [want.setdefault(data[s : s + 100].tobytes(), s) for s in starts]
+    for hashes in (suffixdedup.window_hashes(data, starts), np.zeros(len(starts), np.uint64)):  # also where all hashes are equal
+        assert suffixdedup._equal_windows(data, starts, hashes).tolist() == want
+    rows = np.stack([data[s : s + 100] for s in (100, 3000, 500, 3000, 100)])
+    assert suffixdedup._first_of_equals(rows, np.array([5, 1, 0, 2, 3])).tolist() == [False, True, True, False, False]
+
+
+def test_often_repeated_string_with_many_surroundings_is_hot(spark):
+    rng = random.Random(9)
+    line = passage(rng, 12)
+    texts = [(i, " ".join(f"{passage(rng, 3)} {line}" for _ in range(40))) for i in range(12)]
+    df = spark.createDataFrame(texts, "doc_id long, text string").repartition(4)
+    want = repeated(texts)
+    blocks = suffixdedup.pack_blocks(df, block_bytes=9000)
+    marks = suffixdedup.shared_anchors(blocks, 3, 256, 64).collect()
+    assert any(r.hot for r in marks) and not any(r.hot for r in suffixdedup.shared_anchors(blocks, 3).collect())
+    got = suffixdedup.repeated_spans(df, block_bytes=9000, part_bytes=20000, hot_rows=64).collect()
+    assert sorted((r.doc_id, r.n_bytes, sum(s.stop - s.start for s in r.spans), bytes(r.kept)) for r in got) == want
+
+
 def test_suffix_dedup_of_odd_ids(docs, empty):
     got = suffixdedup.repeated_spans(docs).collect()
     assert len(got) == docs.count()
@@ -110,6 +141,52 @@ def test_decontamination(spark, docs, rows, empty, monkeypatch):
     assert kept.columns == docs.columns and kept.count() == sum(w[2] == 0 for w in want)
     assert decontamination.contamination(empty, bench).count() == 0
     assert all(not r.spans for r in decontamination.contamination(docs, bench.limit(0)).collect())
+    monkeypatch.setattr(decontamination, "BLOCK_BYTES", 16 << 20)
+    for window in (3, 12, 17):
+        want = sorted(contaminated([(r.doc_id, r.text) for r in rows], items, window), key=repr)
+        got = decontamination.contamination(docs, bench, window=window).collect()
+        assert sorted(((r.doc_id, r.n_words, sum(s.stop - s.start for s in r.spans), tuple(r["items"])) for r in got), key=repr) == want
+
+
+def longest_matches(text, items, window=10):
+    """{item: (start, item_start, length)} by trying every pair of places."""
+    words = lambda t: re.findall(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", (t or "").encode().translate(LOWER))
+    w, best = words(text), {}
+    for i, t in items:
+        v = words(t)
+        for p in range(len(w)):
+            for q in range(len(v)):
+                n = 0
+                while p + n < len(w) and q + n < len(v) and w[p + n] == v[q + n]:
+                    n += 1
+                if v and (n >= window or n == len(v) < window) and (str(i) not in best or n > best[str(i)][2]):
+                    best[str(i)] = (p, q, n)
+    return best
+
+
+def test_longest_matches_are_located(spark, monkeypatch):
+    rng = random.Random(12)
+    w = [f"w{rng.randrange(10**6)}" for _ in range(400)]
+    again = ["loop", "and"] * 9
+    items = [("a", " ".join(w[:10])), ("b", " ".join(w[9:19])), ("c", " ".join(w[50:90])), ("d", "Three short words"), ("e", " ".join(again)), ("f", " ".join(w[60:75]))]
+    texts = [" ".join(w[:19]), " ".join(["x", *w[55:80], "y", *w[50:66]]), "so three SHORT words", " ".join(["z", *again, *again[:13], "q", *again]), " ".join(w[100:]), None, ""]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(2)
+    bench = spark.createDataFrame(items, "item_id string, text string")
+    for block in (16 << 20, 60):
+        monkeypatch.setattr(decontamination, "BLOCK_BYTES", block)
+        for r in decontamination.contamination(docs, bench).collect():
+            assert {m["item"]: (m["start"], m["item_start"], m["length"]) for m in r.matches} == longest_matches(texts[r.doc_id], items)
+    first = decontamination.contamination(docs, bench).where("doc_id = 0").first()
+    assert [m["length"] for m in first.matches] == [10, 10]  # two items side by side are no match of both
+
+
+def test_long_words_are_told_apart(spark):
+    a, b = "a" * 4096 + "x" + "b" * 9000, "a" * 4096 + "y" + "b" * 9000
+    swapped = a[:10] + "q" + a[11:4106] + "r" + a[4107:], a[:10] + "r" + a[11:4106] + "q" + a[4107:]
+    df = spark.createDataFrame([(0, a), (1, b), (2, swapped[0]), (3, swapped[1])], "doc_id long, text string")
+    for k, item in enumerate((a, b, *swapped)):
+        got = decontamination.contamination(df, spark.createDataFrame([(1, item)], "item_id long, text string"))
+        assert [r.doc_id for r in got.where("size(spans) > 0").collect()] == [k]
 
 
 # ---- SimHash ----------------------------------------------------------------
@@ -245,8 +322,29 @@ def test_sharding(docs, rows, empty):
     again = {(r.doc_id, r.text_crc32, r.shard, r.slot) for r in sharding.shard_documents(docs.repartition(3), 8).collect()}
     assert again == {(r.doc_id, r.text_crc32, r.shard, r.slot) for r in got}
     assert sharding.shard_documents(empty).count() == 0
-    placed = sharding.shard_rows(docs.drop("shard"), 4)
+    placed = sharding.shard_rows(docs, 4)  # docs has a column shard
     assert placed.count() == len(rows) and sorted(placed.groupBy("shard").count().toPandas()["count"]) == [33, 33, 33, 33]
+    assert "input_shard" in placed.columns and Counter(r.input_shard for r in placed.collect()) == Counter(r.shard for r in rows)
+
+
+def test_fractional_ranks_order_the_shards(spark):
+    """Every row stands where its rank within its source, over the rows of the
+    source, puts it among all."""
+    rows = [(i, f"text {i}", "abc"[min(i % 4, 2)]) for i in range(400)] + [(None, "same", "a")] * 50
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)
+    got = sharding.assign_shards(sharding.slim_rows(df), 7).withColumn("h", F.xxhash64(F.lit(42), "doc_id", "text_crc32", "size")).collect()
+    by = defaultdict(list)
+    for r in got:
+        by[r.source].append(r)
+    order = []
+    for source, own in by.items():
+        own.sort(key=lambda r: (r.h % (1 << 64) >> 64, r.h))
+        order += [((k + 0.5) / len(own), "s" + source, (r.doc_id, r.text_crc32)) for k, r in enumerate(own)]
+    order.sort()
+    n = len(order)
+    placed = sorted(got, key=lambda r: (r.shard, r.slot))
+    assert [(r.doc_id, r.text_crc32) for r in placed] == [k for _, _, k in order]
+    assert [r.shard for r in placed] == [p * 7 // n for p in range(n)]
 
 
 # ---- mixing -----------------------------------------------------------------
@@ -326,6 +424,15 @@ def test_secret_spans(spark, empty):
     assert secrets.secret_spans(empty).count() == 0
 
 
+def test_running_sums_and_many_matches(spark):
+    rows = [(list(range(n)),) for n in (0, 1, 2, 3, 7, 8, 9, 100)]
+    for r in spark.createDataFrame(rows, "x array<int>").select("x", secrets.running_sum(F.col("x")).alias("s")).collect():
+        assert r.s == [sum(r.x[: k + 1]) for k in range(len(r.x))]
+    text = " ".join(f"{'0123456789abcdef' * 2}{k:x}" for k in range(20_000))
+    (got,) = secrets.secret_spans(spark.createDataFrame([(1, text)], "doc_id long, text string")).collect()
+    assert [(s.start, s.stop) for s in got.spans] == [m.span() for m in re.finditer("[0-9a-f]{24,}", text)]
+
+
 # ---- tokens -----------------------------------------------------------------
 
 
@@ -335,7 +442,7 @@ def test_token_counts(spark, docs, rows, empty):
 
     path = _tokenizer_assets.path("word_bpe_49k.json")
     plain = Tokenizer.from_file(path)
-    odd = ["<|endoftext|> x", "don't DON'T we'LL '' ''s it''s", "İstanbul ΣΑΣ é   \xa0 \x1c \x85", "½²ªº µ ß ÿ Ÿ", "a" * 5000, "1234567", "\x00\x7f"]
+    odd = ["東京タワー 한국어 Привет мир हिन्दी ไทย עברית “quoted” — dash… ’s it’s", "𝒜𝔅 😀👍🏽 é ́a ẛ̣ Å ǅ ﬁ ẞ", "x<|startoftext|>Ünï<|endoftext|><|endoftext|> “", "<|endoftext|> x", "don't DON'T we'LL '' ''s it''s", "İstanbul ΣΑΣ é   \xa0 \x1c \x85", "½²ªº µ ß ÿ Ÿ", "a" * 5000, "1234567", "\x00\x7f"]
     more = spark.createDataFrame([(900 + i, t) for i, t in enumerate(odd)], "doc_id long, text string")
     every = docs.select("doc_id", "text").unionByName(more)
     want = Counter((r.doc_id, len((r.text or "").encode()), len(plain.encode(r.text or "", add_special_tokens=False).ids)) for r in every.collect())
@@ -343,6 +450,25 @@ def test_token_counts(spark, docs, rows, empty):
     assert tokens.token_counts(empty, path).count() == 0
 
 
+@pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
+def test_both_tiers_serve_texts_of_any_script(name):
+    from cubetrie import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path(name)
+    plain, rng = Tokenizer.from_file(path), random.Random(2)
+    planes = [(32, 0x250), (0x250, 0x3000), (0x3000, 0xD7FF), (0x10000, 0x1F9FF)]
+    texts = ["Ελληνικά “κείμενο” — русский текст, 日本語 テキスト हिन्दी"] * 3 + ["".join(chr(rng.randrange(*rng.choice(planes))) for _ in range(80)) for _ in range(60)]
+    own = tokens.Counters(path, {})
+    assert [own.count(t) for t in texts] == [len(plain.encode(t, add_special_tokens=False).ids) for t in texts]
+    if own.cutter.find is not None:
+        table = {w: own.cutter.length(w) for w in own.cutter.pieces(texts[0])[0]}
+        served = tokens.Counters(path, table)
+        assert served.count(texts[0]) == len(plain.encode(texts[0], add_special_tokens=False).ids) and served.served == [len(own.cutter.pieces(texts[0])[0]), 0, 0]
+        cached = tokens.Counters(path, {})
+        assert cached.count(texts[0]) == cached.count(texts[1]) and cached.served[1] >= len(table)
+
+
 # ---- toxicity ---------------------------------------------------------------
 
 
@@ -362,6 +488,47 @@ def test_toxicity(spark, data, empty):
     assert empty.select(toxicity.score_column(spark, model)).count() == 0
 
 
+def slow_grams(text):
+    """Buckets of all n-grams, one by one."""
+    mult, top, out = 0x9E3779B97F4A7C15, 1 << 64, set()
+    codes = [ord(c) for c in " " + text.lower() + " "]
+    for at in range(len(codes)):
+        h = 0
+        for n in range(1, max(toxicity.ORDERS) + 1):
+            if at + n > len(codes):
+                break
+            h = (h * mult + codes[at + n - 1] + n) % top
+            if n in toxicity.ORDERS:
+                out.add((h * mult % top) >> (64 - toxicity.BITS))
+    return out
+
+
+def test_toxicity_scores_are_sums_of_scaled_weights(spark):
+    rng = random.Random(6)
+    rows = [(i, f"{passage(rng, 12)} {'vile scum' if i % 3 == 0 else 'kind word'} {passage(rng, 5)}", int(i % 3 == 0)) for i in range(120)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    model = toxicity.fit(df.select("text", "toxic"))
+    n = [sum(y == k for _, _, y in rows) for k in (0, 1)]
+    counts = defaultdict(lambda: [0, 0])
+    for _, t, y in rows:
+        for g in slow_grams(t):
+            counts[g][y] += 1
+    chosen = {}
+    for g, (clean, toxic) in counts.items():
+        p, q, both = (toxic + 1) / (n[1] + 2), (clean + 1) / (n[0] + 2), (clean + toxic + 1) / (sum(n) + 2)
+        if clean + toxic >= toxicity.LEAST_TEXTS and abs(p - q) / math.sqrt(both * max(1 - both, 1e-9) * (1 / n[0] + 1 / n[1])) >= toxicity.SEPARATION:
+            chosen[g] = math.log(p / q)
+    assert set(model.buckets.tolist()) == set(chosen)
+    weight = dict(zip(model.buckets.tolist(), model.weights.tolist()))
+    assert all(w * chosen[g] >= -1e-3 for g, w in weight.items() if abs(chosen[g]) > 1)  # a weight is a coefficient times the ratio
+    texts = [t for _, t, _ in rows[:9]] + ["", "Vile SCUM", "é東" * 40]
+    got = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "i long, text string").select("i", toxicity.score_column(spark, model).alias("s"))
+    for r in got.collect():
+        z = model.bias + sum(np.float32(weight.get(g, 0.0)) for g in slow_grams(texts[r.i]))
+        assert abs(r.s - 1 / (1 + math.exp(-z))) < 1e-5
+    assert all((r.s >= 0.7) == (rows[r.i][2] == 1) for r in got.where("i < 9").collect())
+
+
 def test_blocks_do_not_change_grams(monkeypatch):
     text = " ".join(f"w{i}é" for i in range(500))
     whole = toxicity.present(text)

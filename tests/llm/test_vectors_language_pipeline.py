@@ -3,11 +3,14 @@ pipeline."""
 
 import math
 import random
+import re
+import unicodedata
 import zlib
 from collections import Counter
 
 import numpy as np
 import pytest
+import zstandard
 from pyspark.sql import functions as F
 
 import corpus_pipeline
@@ -62,21 +65,79 @@ def test_nearest_neighbours(spark):
     assert ann.nearest_neighbours(df.limit(0), F.col("vec_id") % 50 == 0).count() == 0
 
 
-def test_language(spark, data):
+def test_parallel_vectors_tie(spark):
+    rng = random.Random(4)
+    base = [rng.gauss(0, 1) for _ in range(6)]
+    rows = [(i, [x * (1 + i % 7) for x in base]) for i in range(400)] + [(1000 + i, [rng.gauss(0, 1) for _ in range(6)]) for i in range(50)] + [(7, [9.0] * 6)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3)
+    got = ann.nearest_neighbours(df, F.col("vec_id") == 50).orderBy("rank").collect()
+    assert [r.vec_id for r in got] == [0, 1, 2, 3, 4] and all(abs(r.score - 1) < 1e-12 for r in got)
+    # an id with two vectors stands for the smaller one
+    assert ann.vectors_of(df).where("vec_id = 7").collect()[0].v == min([x * 1 for x in base], [9.0] * 6)
+
+
+def test_recall_over_shards_and_query_blocks(spark, data, monkeypatch):
+    rows = spark.read.parquet(f"{data.replace('0.001', '0.1')}/embeddings.parquet")
+    vectors = ann.vectors_of(rows)
+    queries = vectors.where("vec_id % 10 = 0")
+    monkeypatch.setattr(ann, "QUERY_BYTES", 40_000)
+    index = ann.build_index(vectors, shard_rows=500)
+    assert index.count() >= 3
+    got = {(r.query_id, r.vec_id) for r in ann.search_index(index, queries).collect()}
+    want = {(r.query_id, r.vec_id) for r in ann.exact_neighbours(vectors, queries).collect()}
+    assert len(got) == len(want) and len(got & want) / len(want) >= 0.9
+
+
+def plain_sizes(text, dicts):
+    """Compressed bytes by language, each piece with a compressor of its own."""
+    kept = "".join(c if unicodedata.category(c)[0] in "LM" else " " for c in text.lower())
+    raw = re.sub(" +", " ", kept).encode()
+    out = {}
+    for lang, content in dicts.items():
+        own = re.sub(" +", " ", "".join(c if unicodedata.category(c)[0] in "LM" else " " for c in content.lower())).encode()[-language.DICT_BYTES :]
+        d = zstandard.ZstdCompressionDict(own, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+        compressor = zstandard.ZstdCompressor(level=language.LEVEL, dict_data=d, write_content_size=False, write_checksum=False)
+        out[lang] = sum(len(compressor.compress(raw[i : i + language.PIECE_BYTES])) for i in range(0, len(raw), language.PIECE_BYTES))
+    return out
+
+
+def test_language(spark, data, monkeypatch):
     docs = spark.read.parquet(f"{data.replace('0.001', '0.01')}/documents.parquet")
     held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
     dicts = language.dictionaries(docs.where(~held))
-    assert list(dicts) == ["de", "en", "es", "fr"]
-    got = language.identify(docs.where(held), dicts, keep={"lang_true": F.col("lang")}).collect()
+    contents = {r.lang: r.content for r in dicts.collect()}
+    assert sorted(contents) == ["de", "en", "es", "fr"]
+    got = language.identify(docs.where(held), dicts, keep={"lang_true": F.col("lang"), "text": F.col("text")}).collect()
     assert np.mean([r.best == r.lang_true for r in got]) > 0.93
+    for r in got[:25]:  # the choice, its score and the rejection, from sizes taken anew
+        sizes = plain_sizes(r.text, contents)
+        least = min(sizes.values())
+        best = min(k for k, v in sizes.items() if v == least)
+        second = sorted(sizes.values())[1]
+        assert r.best == best and r.lang == ("und" if second - least < language.MARGIN * least else best)
+        assert abs(r.score - 1 / sum(math.exp(-min(700, (v - least) / language.SCALE)) for v in sizes.values())) < 1e-9
     odd = spark.createDataFrame([(1, None), (2, ""), (3, "123 !?"), (4, "x"), (None, "ein der und " * 50)], "doc_id long, text string")
     by = {r.doc_id: r for r in language.identify(odd, dicts).collect()}
-    assert all(by[i].best == "und" and by[i].score == 0 for i in (1, 2, 3)) and by[4].best in dicts and by[None].best == "de"
-    assert language.identify(odd, {}).where("best <> 'und'").count() == 0
-    assert language.dictionaries(docs.limit(0)) == {}
-    with pytest.raises(ValueError):
-        many = spark.range(300).select(F.col("id").alias("doc_id"), F.lit("text").alias("text"), F.col("id").cast("string").alias("lang"))
-        language.dictionaries(many)
+    assert all(by[i].best == "und" and by[i].score == 0 for i in (1, 2, 3)) and by[4].best in contents and by[None].best == "de"
+    assert language.identify(odd, dicts.limit(0)).where("best <> 'und'").count() == 0
+    assert language.dictionaries(docs.limit(0)).count() == 0
+    # blocks of one or two languages judge as one block does
+    monkeypatch.setattr(language, "BLOCK_LANGUAGES", 1)
+    apart = language.dictionaries(docs.where(~held))
+    assert apart.select("block").distinct().count() > 1
+    again = {r.doc_id: (r.lang, r.best, round(r.score, 9)) for r in language.identify(docs.where(held), apart).collect()}
+    assert again == {r.doc_id: (r.lang, r.best, round(r.score, 9)) for r in got}
+
+
+def test_marks_belong_to_their_letters():
+    assert language.letters("हिन्दी, ไทยนี้ 12 É_x") == "हिन्दी ไทยนี้ é x"
+
+
+def test_more_languages_than_a_block_holds(spark):
+    many = spark.range(300).select(F.col("id").alias("doc_id"), F.format_string("w%1$dq w%1$dx w%1$dy ", F.col("id")).alias("text"), F.col("id").cast("string").alias("lang"))
+    many = many.withColumn("text", F.translate(F.repeat("text", 30), "0123456789", "abcdefghij"))
+    found = language.identify(many, language.dictionaries(many)).collect()
+    assert np.mean([r.best == str(r.doc_id) for r in found]) > 0.95
 
 
 COLUMNS = {
@@ -120,3 +181,25 @@ def test_pipeline_stages_on_odd_rows(spark, docs, data):
         out = stage(spark, plain, data)
         assert out.count() <= 2 * plain.count()
         assert stage(spark, plain.limit(0), data).count() == 0
+
+
+CLASHES = ["_id", "_th", "shard", "slot", "_mix_n", "mix_key", "mix_n", "row_key", "skey", "size", "h", "n", "label", "input_shard"]
+
+
+def test_pipeline_keeps_columns_of_any_name(spark, docs, data):
+    """Values of columns whose names the stages use, and of a map, stay as they are."""
+    wide = docs.select("doc_id", "text", "lang", "source", "n_chars", *[F.xxhash64(F.lit(c), "doc_id", "text").alias(c) for c in CLASHES], F.create_map(F.lit("k"), F.col("doc_id")).alias("m"))
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, wide, data)
+        if name != "sharding":
+            assert out.columns == wide.columns
+        names = {c: c for c in CLASHES}
+        if name == "sharding":
+            names |= {"shard": "input_shard_", "slot": "input_slot"}
+            assert len(set(out.columns)) == len(out.columns) and {"shard", "slot"} <= set(out.columns)
+        wrong = None
+        for c, found in names.items():
+            bad = ~F.col(found).eqNullSafe(F.xxhash64(F.lit(c), "doc_id", "text"))
+            wrong = bad if wrong is None else wrong | bad
+        assert out.count() > 0 and out.where(wrong | ~F.col("m")["k"].eqNullSafe(F.col("doc_id"))).count() == 0
+        out.write.format("noop").mode("overwrite").save()
