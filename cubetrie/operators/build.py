@@ -14,6 +14,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass, field
 from functools import cached_property
+from typing import Protocol
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -22,9 +23,10 @@ from cubetrie.functions import bits
 from cubetrie.sources.scratch import scratch_table
 from cubetrie.spec import CubeSpec
 
-#: Shards are cut so that an even set has about so many points in each.
-TARGET_ROWS = 1_000_000
-#: The cut is broadcast up to so many prefixes of one layer.
+#: A shard has at most twice so many points, and a small set is dealt over the cores
+#: in shards of no fewer than ``LEAST_ROWS``.
+TARGET_ROWS, LEAST_ROWS = 1_000_000, 16_384
+#: A step of the cut is broadcast up to so many prefixes, and joined beyond.
 MAX_CUT = 100_000
 
 
@@ -45,70 +47,102 @@ def distinct_entries(e: DataFrame, spec: CubeSpec) -> DataFrame:
 
 @dataclass(frozen=True)
 class Cut:
-    """An antichain of prefixes: at each layer of ``layers`` the prefixes that are
-    shards there, the last layer taking all that is left."""
-
-    layers: tuple[int, ...]
-    heavy: dict[int, list[tuple]] = field(default_factory=dict, hash=False)
-
-    def shard_of(self, e: DataFrame, spec: CubeSpec) -> DataFrame:
-        """``e`` plus shard_layer and shard, the prefix as text."""
-        name = lambda z: F.concat_ws(":", F.lit(str(z)), *[bits.prefix(c, z, spec.w).cast("string") for c in spec.codes])
-        layer = F.lit(self.layers[0])
-        out = e
-        for z, deeper in zip(self.layers, self.layers[1:]):
-            marks = e.sparkSession.createDataFrame([(f"{z}:" + ":".join(map(str, p)),) for p in self.heavy[z]], "split string")
-            out = out.withColumn("at", name(z)).join(F.broadcast(marks), F.col("at") == F.col("split"), "left")  # MAX_CUT rows at most
-            layer = F.when(F.col("split").isNotNull() & (F.col("shard_layer") == z), F.lit(deeper)).otherwise(F.col("shard_layer")) if z != self.layers[0] else F.when(F.col("split").isNotNull(), F.lit(deeper)).otherwise(F.lit(z))
-            out = out.withColumn("shard_layer", layer).drop("at", "split")
-        if len(self.layers) == 1:
-            out = out.withColumn("shard_layer", layer)
-        shard = name(self.layers[-1])
-        for z in reversed(self.layers[:-1]):
-            shard = F.when(F.col("shard_layer") == z, name(z)).otherwise(shard)
-        return out.withColumn("shard", shard)
-
-
-def plan_cut(e: DataFrame, spec: CubeSpec, target_rows: int = TARGET_ROWS, layers: int | None = None, rounds: int = 6) -> Cut:
-    """Where to cut: below the prefix that all points share, as deep as an even
-    set needs, and one layer deeper, again and again, for prefixes that hold more
-    than twice the target. Counts are exact: the points are read twice, once for
-    the shared prefix and once to count the prefixes of the deepest layer that may
-    be needed; the rounds work on those counts."""
+    """An antichain of prefixes. Points are cut at layer ``first``; each step is a
+    table of prefixes that hold too many points (``split``, the prefix as text) and
+    the layer at which theirs are cut instead (``deeper``), with its number of rows."""
+
+    first: int
+    steps: tuple[tuple[DataFrame, int], ...] = field(default=(), hash=False, compare=False)
+
+    def shard_of(self, e: DataFrame, spec: CubeSpec, split_only: bool = False) -> DataFrame:
+        """``e`` plus shard_layer and shard, the prefix as text. With ``split_only``
+        points that some step leaves alone are left out."""
+        layer = F.col("shard_layer")
+        name = F.concat_ws(":", layer.cast("string"), *[bits.prefix(c, layer, spec.w).cast("string") for c in spec.codes])
+        out = e.withColumn("shard_layer", F.lit(self.first)).withColumn("shard", name)
+        for step, rows in self.steps:
+            step = F.broadcast(step) if rows <= MAX_CUT else step
+            out = out.join(step, F.col("shard") == F.col("split"), "inner" if split_only else "left")
+            out = out.withColumn("shard_layer", F.coalesce("deeper", "shard_layer")).withColumn("shard", F.when(F.col("deeper").isNull(), F.col("shard")).otherwise(name)).drop("split", "deeper")
+        return out
+
+
+def _even_depth(n: Column, target: int, k: int) -> Column:
+    """Layers that deal ``n`` evenly spread points into ``target`` each."""
+    return F.greatest(F.lit(0), F.ceil(F.log2(n / F.lit(float(target))) / k)).cast("int")
+
+
+def plan_cut(e: DataFrame, spec: CubeSpec, target_rows: int | None = None, layers: int | None = None) -> Cut:
+    """Where to cut so that no shard holds more than twice ``target_rows`` points.
+
+    Each pass over the points counts them by prefix and finds the layers that all
+    points of a prefix share. A prefix with too many is cut again below those, as
+    deep as an even set of its size would need; the next pass counts only points of
+    such prefixes. So a hot region, however deep its prefix, costs one pass for each
+    time that its points turn out uneven, and there is no bound on depth: the points
+    are distinct, so at the last layer each is alone. The steps are written tables."""
     if layers is not None:
-        return Cut((layers,))
+        return Cut(layers)
     both = [F.bit_and(c).alias(f"a{i}") for i, c in enumerate(spec.codes)] + [F.bit_or(c).alias(f"o{i}") for i, c in enumerate(spec.codes)]
     shared = bits.lcp([F.col(f"a{i}") for i in range(spec.k)], [F.col(f"o{i}") for i in range(spec.k)], spec.w)
-    got = e.agg(F.count("*").alias("n"), *both).select("n", shared.alias("c")).first()
+    got = e.agg(F.count("*").alias("n"), *both).withColumn("shared", shared).first()
+    if not got["n"]:
+        return Cut(0)
+    if target_rows is None:
+        cores = e.sparkSession.sparkContext.defaultParallelism
+        target_rows = min(TARGET_ROWS, max(LEAST_ROWS, got["n"] // (2 * cores)))
     if got["n"] <= 2 * target_rows:
-        return Cut((min(got["c"], spec.w) if got["n"] else 0,))
-    first = min(spec.w, got["c"] + max(0, math.ceil(math.log2(got["n"] / target_rows) / spec.k)))
-    deepest = min(spec.w, first + rounds)
-    p = [f"p{i}" for i in range(spec.k)]
-    counts = scratch_table(e.select(*[bits.prefix(c, deepest, spec.w).alias(x) for c, x in zip(spec.codes, p)]).groupBy(*p).agg(F.count("*").alias("n")))
-    cut, heavy = [first], {}
-    while cut[-1] < deepest:
-        at = cut[-1]
-        up = [F.shiftrightunsigned(x, deepest - at).alias(x) for x in p]
-        big = counts.select("n", *up).groupBy(*p).agg(F.sum("n").alias("n")).where(F.col("n") > 2 * target_rows).drop("n").limit(MAX_CUT).collect()
-        # a prefix is split only where the one above it was
-        if len(cut) > 1:
-            above = {tuple(r) for r in heavy[cut[-2]]}
-            big = [r for r in big if tuple(v >> 1 if v >= 0 else (v % (1 << 64)) >> 1 for v in r) in above]
-        if not big:
-            break
-        heavy[at] = [tuple(r) for r in big]
-        cut.append(at + 1)
-    return Cut(tuple(cut), heavy)
+        return Cut(min(got["shared"], spec.w))
+    cut = Cut(min(spec.w, got["shared"] + math.ceil(math.log2(got["n"] / target_rows) / spec.k)))
+    while True:
+        counted = cut.shard_of(e, spec, split_only=True).groupBy("shard", "shard_layer").agg(F.count("*").alias("n"), *both)
+        heavy = counted.where(F.col("n") > 2 * target_rows).select("shard", "shard_layer", "n", shared.alias("shared"))
+        deeper = F.least(F.lit(spec.w), F.col("shared") + F.greatest(F.lit(1), _even_depth(F.col("n"), target_rows, spec.k)))
+        step = scratch_table(heavy.select(F.col("shard").alias("split"), deeper.cast("int").alias("deeper")))
+        rows = step.count()
+        if not rows:
+            return cut
+        cut = Cut(cut.first, (*cut.steps, (step, rows)))
+
+
+class Saved(Protocol):
+    """The files of a saved index: ``outlines`` has a row for each shard, with the
+    box around its points."""
+
+    outlines: DataFrame
+
+    def read(self, outlines: DataFrame) -> DataFrame:
+        """Entries of the files that hold the given shards."""
 
 
 @dataclass
 class Index:
     """A built trie: ``entries`` (shard, shard_layer, zkey, codes, payload) and,
-    derived from them when asked for, shards and nodes."""
+    derived from them when asked for, shards and nodes. A saved index also knows its
+    files (``saved``) and reads only those that a query needs."""
 
     spec: CubeSpec
     entries: DataFrame
+    cut: Cut | None = None
+    saved: Saved | None = None
+
+    def near(self, lo: dict[int, int], hi: dict[int, int]) -> DataFrame:
+        """Entries, of a saved index those in files that the box meets."""
+        if self.saved is None:
+            return self.entries
+        meets = F.lit(True)
+        for i in range(self.spec.k):
+            meets = meets & (F.col(f"hi{i}") >= lo[i]) if i in lo else meets
+            meets = meets & (F.col(f"lo{i}") <= hi[i]) if i in hi else meets
+        return self.saved.read(self.saved.outlines.where(meets))
+
+    def around(self, points: DataFrame) -> DataFrame:
+        """Entries, of a saved index those in files that hold the shards of ``points``
+        (codes)."""
+        if self.saved is None or self.cut is None:
+            return self.entries
+        shards = self.cut.shard_of(points.select(*self.spec.codes), self.spec).select("shard").distinct()
+        return self.saved.read(self.saved.outlines.join(shards, "shard", "left_semi"))
 
     @property
     def prefixes(self) -> list[str]:
@@ -137,13 +171,15 @@ class Index:
         return inner_nodes(self).unionByName(top_nodes(self)).withColumn("n_s", F.col("n_children") - F.col("n_p"))
 
 
-def build(df: DataFrame, spec: CubeSpec, cut: Cut | None = None, target_rows: int = TARGET_ROWS, layers: int | None = None, encoded: bool = False, payload=()) -> Index:
+def build(df: DataFrame, spec: CubeSpec, cut: Cut | None = None, target_rows: int | None = None, layers: int | None = None, encoded: bool = False, payload=()) -> Index:
     """Index of the points of ``df``: encoded unless they are already."""
     from cubetrie.functions.encode import encode
 
     e = distinct_entries(df if encoded else encode(df, spec, payload), spec)
+    if cut is None and layers is None:
+        e = scratch_table(e)  # planning reads the points several times
     cut = cut or plan_cut(e, spec, target_rows, layers)
-    return Index(spec, cut.shard_of(e, spec).withColumn("zkey", bits.zkey(spec.codes, spec.w)))
+    return Index(spec, cut.shard_of(e, spec).withColumn("zkey", bits.zkey(spec.codes, spec.w)), cut)
 
 
 def with_lcp(rows: DataFrame, codes: list[str], w: int, order) -> DataFrame:

@@ -12,15 +12,25 @@ _temporary: dict[str, str] = {}
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The folder that ``spark.checkpoint.dir`` names; where it is unset, a
-    temporary one, made once for the application."""
+    """A folder of this application in the one that ``spark.checkpoint.dir`` names.
+    Where that is unset, a temporary folder on a single machine, an error on a
+    cluster, whose machines would not see it."""
+    app = spark.sparkContext.applicationId
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
-        app = spark.sparkContext.applicationId
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all machines share")
         if app not in _temporary:
             _temporary[app] = tempfile.mkdtemp(prefix="cube_")
         found = _temporary[app]
-    return found.rstrip("/")
+    return f"{found.rstrip('/')}/{app}"
+
+
+def remove_scratch(spark: SparkSession) -> None:
+    """Delete all tables that :func:`scratch_table` wrote in this application; call it
+    when nothing derived from them will be read any more."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(scratch_dir(spark))
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def scratch_table(df: DataFrame) -> DataFrame:
