@@ -156,3 +156,15 @@ def next_slot(h, m_low, m_high) -> Column:
     """The next slot after ``h`` that :func:`slot_ok` allows."""
     h, lo, hi = _col(h), _col(m_low), _col(m_high)
     return ((h.bitwiseOR(F.bitwise_not(hi)) + 1).bitwiseAND(hi)).bitwiseOR(lo)
+
+
+def deposit(n, mask, k: int) -> Column:
+    """The low bits of ``n`` laid out at the set bits of ``mask`` (``k`` bits), lowest
+    first."""
+    one = F.lit(1).cast("long")
+    step = lambda a, b: F.struct(
+        a["out"].bitwiseOR(_call("shiftleft", _call("shiftrightunsigned", _col(mask), b).bitwiseAND(one).bitwiseAND(a["rest"]), b)).alias("out"),
+        F.when(_call("shiftrightunsigned", _col(mask), b).bitwiseAND(one) == 1, _call("shiftrightunsigned", a["rest"], F.lit(1))).otherwise(a["rest"]).alias("rest"),
+    )
+    start = F.struct(F.lit(0).cast("long").alias("out"), _col(n).cast("long").alias("rest"))
+    return F.aggregate(F.sequence(F.lit(0), F.lit(k - 1)), start, step)["out"]

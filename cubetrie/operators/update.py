@@ -13,17 +13,18 @@ from cubetrie.operators.build import Cut, Index, distinct_entries
 
 def insert(ix: Index, points: DataFrame, cut: Cut) -> Index:
     """Index with the encoded ``points`` added; points already there stay as they
-    were."""
+    were. They are looked for in the files that hold their shards only; to update the
+    files of a saved index see :func:`cubetrie.sources.store.insert`."""
     s = ix.spec
     own = ix.entries.columns
     new = cut.shard_of(distinct_entries(points, s), s).withColumn("zkey", bits.zkey(s.codes, s.w))
-    fresh = new.join(ix.entries.select(*s.codes), s.codes, "left_anti")
-    return Index(s, ix.entries.unionByName(fresh.select(*[c for c in own if c in fresh.columns]), allowMissingColumns=True))
+    fresh = new.join(ix.around(points).select(*s.codes), s.codes, "left_anti")
+    return Index(s, ix.entries.unionByName(fresh.select(*[c for c in own if c in fresh.columns]), allowMissingColumns=True), cut)
 
 
 def delete(ix: Index, points: DataFrame) -> Index:
     """Index without the encoded ``points``."""
-    return Index(ix.spec, ix.entries.join(points.select(*ix.spec.codes).distinct(), ix.spec.codes, "left_anti"))
+    return Index(ix.spec, ix.entries.join(points.select(*ix.spec.codes).distinct(), ix.spec.codes, "left_anti"), ix.cut)
 
 
 def touched_shards(ix: Index, points: DataFrame, cut: Cut) -> DataFrame:

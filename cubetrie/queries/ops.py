@@ -47,22 +47,19 @@ def index_write(spark, sf):
 
 @query(f"SELECT d0, d1 FROM ({PS}) UNION SELECT d0 + 5000, d1 FROM ({PS}) WHERE d0 < 20")
 def index_replace_touched(spark, sf):
-    from cubetrie.queries.registry import PS_CUT
-
     path = f"{scratch_dir(spark)}/index_{uuid.uuid4().hex}"
-    store.save(part_supp(spark, sf), path)
+    store.save(part_supp(spark, sf), path, group_rows=5_000)
     there = store.load(spark, path)
-    more = there.entries.where("d0 < 20").select((F.col("d0") + 5000).alias("d0"), "d1")
-    store.replace_touched(update.insert(there, more, PS_CUT), path, PS_CUT.shard_of(more, there.spec))
+    store.insert(there, there.entries.where("d0 < 20").select((F.col("d0") + 5000).alias("d0"), "d1"))
     return store.load(spark, path).entries.select("d0", "d1")
 
 
 @query(f"SELECT d0, d1 FROM ({PS}) WHERE d0 BETWEEN 100 AND 300")
 def datasource_cubetrie(spark, sf):
     path = f"{scratch_dir(spark)}/index_{uuid.uuid4().hex}"
-    store.save(part_supp(spark, sf), path)
+    store.save(part_supp(spark, sf), path, group_rows=5_000)
     datasource.register(spark)
-    return datasource.read(spark, path).where("d0 BETWEEN 100 AND 300").select("d0", "d1")
+    return datasource.read(spark, path, {0: 100}, {0: 300}).select("d0", "d1")
 
 
 @query("SELECT l_orderkey, l_extendedprice * (1 - l_discount) AS net, l_quantity AS qty FROM lineitem")

@@ -1,9 +1,9 @@
-"""The format ``cubetrie``: a Python data source over the shard outlines of a
-saved index, which prunes shards by pushed box filters before rows are read.
+"""The format ``cubetrie``: a Python data source over the outlines of a saved index's
+groups, which prunes groups by pushed box filters before rows are read.
 
-The source itself reads the small outline table (one row per shard, handed over
-as an option), so that it works on any store; :func:`read` joins it with the
-entries, whose directories and row groups Spark prunes."""
+The source itself reads the small outline table (one row per group of files, handed
+over as an option), so that it works on any store; :func:`read` then reads the files
+that are left, whose row groups Spark prunes."""
 
 from __future__ import annotations
 
@@ -13,12 +13,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, GreaterThanOrEqual, InputPartition, LessThanOrEqual
 
+from cubetrie.operators.query import in_box
 from cubetrie.sources import store
 
-#: Outlines travel as an option of the source up to so many shards.
-MAX_OUTLINES = 100_000
-
-
 class ShardOutlines(DataSource):
     @classmethod
     def name(cls):
@@ -26,7 +23,7 @@ class ShardOutlines(DataSource):
 
     def schema(self):
         k = int(self.options["k"])
-        return "shard string, " + ", ".join(f"lo{i} long, hi{i} long" for i in range(k))
+        return "file string, " + ", ".join(f"lo{i} long, hi{i} long" for i in range(k))
 
     def reader(self, schema):
         return OutlineReader(json.loads(self.options["outlines"]), int(self.options["k"]))
@@ -59,19 +56,20 @@ def register(spark: SparkSession) -> None:
 
 
 def outlines(spark: SparkSession, path: str) -> DataFrame:
+    """(file, lo0, hi0, ..) of the groups of the saved index."""
     ix = store.load(spark, path)
     k = ix.spec.k
-    rows = ix.shards.select("shard", *[c for i in range(k) for c in (f"lo{i}", f"hi{i}")]).limit(MAX_OUTLINES + 1).collect()
-    if len(rows) > MAX_OUTLINES:
-        raise ValueError(f"more than {MAX_OUTLINES} shards")
+    each = ix.saved.outlines.groupBy("file").agg(*[f(f"{e}{i}").alias(f"{e}{i}") for i in range(k) for e, f in (("lo", F.min), ("hi", F.max))])
+    rows = each.select("file", *[c for i in range(k) for c in (f"lo{i}", f"hi{i}")]).collect()  # a row for each group of millions
     return spark.read.format("cubetrie").option("k", k).option("outlines", json.dumps([list(r) for r in rows])).load()
 
 
 def read(spark: SparkSession, path: str, lo: dict[int, int] | None = None, hi: dict[int, int] | None = None) -> DataFrame:
-    """Entries of the saved index in the shards that meet the box ``lo`` .. ``hi``."""
-    kept = outlines(spark, path)
+    """Entries of the saved index in the box ``lo`` .. ``hi``, from the groups that
+    meet it."""
+    kept, ix = outlines(spark, path), store.load(spark, path)
     for i, v in (lo or {}).items():
         kept = kept.where(F.col(f"hi{i}") >= v)
     for i, v in (hi or {}).items():
         kept = kept.where(F.col(f"lo{i}") <= v)
-    return store.load(spark, path).entries.join(F.broadcast(kept.select("shard")), "shard", "left_semi")
+    return ix.saved.read(kept).where(in_box(ix.spec.codes, lo or {}, hi or {}))

@@ -6,8 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cubetrie.functions.encode import encode
-from cubetrie.operators.build import Cut, Index, build
-from cubetrie.operators.update import insert
+from cubetrie.operators.build import Cut, build
 from cubetrie.sources import store
 from cubetrie.spec import CubeSpec
 
@@ -26,8 +25,7 @@ def stream_index(source: DataFrame, spec: CubeSpec, path: str, cut: Cut, checkpo
                 raise
             store.save(build(points, spec, cut, encoded=True), path)
             return
-        found = insert(there, points, cut)
-        store.replace_touched(found, path, cut.shard_of(points, spec))
+        store.insert(there, points)  # reads and writes the groups of its shards only
 
     return source.writeStream.foreachBatch(add).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
