@@ -18,32 +18,20 @@ MAX_DENSE_K = 16
 def _enclosing(lcp: np.ndarray, outside: int) -> tuple[np.ndarray, np.ndarray]:
     """For each place between neighbours, in key order, the layer of the parent of
     the node that parts there: the larger of the nearest smaller values on both
-    sides, ``outside`` beyond the ends. Also whether the place is its node's first."""
+    sides, ``outside`` beyond the ends. Also whether the place is its node's first.
+    One pass of array operations for each value that occurs, of which there are no
+    more than layers."""
     n = len(lcp)
-    left, right, first = np.full(n, outside), np.full(n, outside), np.ones(n, bool)
-    stack: list[int] = []
-    values = lcp.tolist()
-    for i, v in enumerate(values):
-        while stack and values[stack[-1]] > v:
-            right[stack.pop()] = v
-        if stack and values[stack[-1]] == v:
-            first[i] = False
-            left[i] = left[stack[-1]]
-            stack.pop()
-        elif stack:
-            left[i] = values[stack[-1]]
-        stack.append(i)
-    # places of one node wait for the same smaller value to the right: the last one knows it
-    last = {}
-    for i in range(n - 1, -1, -1):
-        v = values[i]
-        for k in [k for k in last if k > v]:
-            del last[k]
-        if v in last:
-            right[i] = last[v]
-        else:
-            last[v] = right[i]
-    return np.maximum(left, right), first
+    parent, first = np.full(n, outside), np.ones(n, bool)
+    at = np.arange(n)
+    for v in np.unique(lcp):
+        own = np.flatnonzero(lcp == v)
+        before = np.maximum.accumulate(np.where(lcp < v, at, -1))[own]
+        after = np.minimum.accumulate(np.where(lcp < v, at, n)[::-1])[::-1][own]
+        left, right = np.where(before >= 0, lcp[before], outside), np.where(after < n, lcp[np.minimum(after, n - 1)], outside)
+        parent[own] = np.maximum(left, right)
+        first[own[1:]] = before[1:] > own[:-1]  # a smaller value stands between two places of one value
+    return parent, first
 
 
 def parents(ix: Index) -> DataFrame:

@@ -1,17 +1,12 @@
-"""Per-shard passes in Arrow: packed bit strings, and instrumented descents."""
+"""Per-shard passes in Arrow: packed bit strings."""
 
 from __future__ import annotations
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from cubetrie.operators.build import Index
-from cubetrie.operators.local import Visit, local_of, pack, unpack
-
-#: Boxes of an instrumented descent travel with the task.
-MAX_BOXES = 10_000
-
+from cubetrie.operators.local import local_of, pack, unpack
 
 def _entries(t: pa.Table, k: int) -> list[tuple[int, ...]]:
     return list(zip(*[t[f"d{i}"].to_pylist() for i in range(k)]))
@@ -37,26 +32,3 @@ def unpack_shards(shards: DataFrame, k: int, w: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in range(k)], names=[f"d{i}" for i in range(k)])
 
     return shards.select("blob").mapInArrow(read, ", ".join(f"d{i} long" for i in range(k)))
-
-
-def descend(ix: Index, boxes: list[tuple[int, list[int], list[int]]]) -> DataFrame:
-    """(qid, nodes_visited, slots_tested, entries_decoded, matches), summed over the
-    shards that a box meets. ``boxes`` holds (qid, low, high)."""
-    if len(boxes) > MAX_BOXES:
-        raise ValueError(f"more than {MAX_BOXES} boxes")
-    k, w = ix.spec.k, ix.spec.w
-
-    def walked(key, t):
-        rows = _entries(t, k)
-        trie, out = local_of(rows, k, w), []
-        ends = [(min(r[i] for r in rows), max(r[i] for r in rows)) for i in range(k)]
-        for qid, lo, hi in boxes:
-            if all(a <= e[1] and b >= e[0] for a, b, e in zip(lo, hi, ends)):
-                seen = Visit()
-                n = len(trie.range(lo, hi, seen))
-                out.append((qid, seen.nodes, seen.slots, seen.entries, n))
-        names = ["qid", "nodes_visited", "slots_tested", "entries_decoded", "matches"]
-        return pa.table({n: pa.array([r[j] for r in out], pa.int64()) for j, n in enumerate(names)})
-
-    found = ix.entries.select("shard", *ix.spec.codes).groupBy("shard").applyInArrow(walked, "qid long, nodes_visited long, slots_tested long, entries_decoded long, matches long")
-    return found.groupBy("qid").agg(*[F.sum(c).alias(c) for c in ("nodes_visited", "slots_tested", "entries_decoded", "matches")])
