@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from cubetrie.functions import bits
 from cubetrie.operators.build import Index
-from cubetrie.operators.query import in_box
+from cubetrie.operators.query import _in_span, in_box
 
 
 def build(ix: Index, store: str = "plain") -> DataFrame:
@@ -17,7 +17,6 @@ def build(ix: Index, store: str = "plain") -> DataFrame:
     ``store='prefix'`` each also counts the prefix bits it keeps once (``prefix_bits``,
     the bits shared by the pair)."""
     s = ix.spec
-    rows = ix.neighbours.where("lcp_left >= 0")
     # within the layer, the first dimension that differs
     place = F.lit(None).cast("int")
     order = Window.partitionBy("shard").orderBy("zkey")
@@ -36,15 +35,37 @@ def build(ix: Index, store: str = "plain") -> DataFrame:
 
 
 def contains(ix: Index, probes: DataFrame) -> DataFrame:
-    """Exact match on the interleaved key."""
+    """Exact match on the interleaved key, in the files of the probes' shards."""
     keyed = probes.withColumn("zkey", bits.zkey(ix.spec.codes, ix.spec.w))
-    return keyed.join(ix.entries.select("zkey", F.lit(True).alias("_hit")), "zkey", "left").withColumn("found", F.coalesce("_hit", F.lit(False))).drop("_hit", "zkey")
+    return keyed.join(ix.around(probes).select("zkey", F.lit(True).alias("_hit")), "zkey", "left").withColumn("found", F.coalesce("_hit", F.lit(False))).drop("_hit", "zkey")
+
+
+def span(ix: Index, lo: dict[int, int], hi: dict[int, int]) -> DataFrame:
+    """Entries whose key lies between the keys of the box's corners: what a tree of one
+    bit at a time walks through, having no other bounds."""
+    return _in_span(ix.entries, ix, lo, hi)
 
 
 def range_query(ix: Index, lo: dict[int, int], hi: dict[int, int]) -> DataFrame:
-    """Nearly a full scan: keys between those of the corners, each tested."""
-    return ix.entries.where(in_box(ix.spec.codes, lo, hi))
+    """Nearly a full scan: every entry of the span is tested."""
+    return span(ix, lo, hi).where(in_box(ix.spec.codes, lo, hi))
 
 
 def delete(ix: Index, points: DataFrame) -> Index:
-    return Index(ix.spec, ix.entries.join(points.select(*ix.spec.codes), ix.spec.codes, "left_anti"))
+    """Points are found by their key."""
+    gone = points.select(bits.zkey(ix.spec.codes, ix.spec.w).alias("zkey")).distinct()
+    return Index(ix.spec, ix.entries.join(gone, "zkey", "left_anti"), ix.cut)
+
+
+def paths(ix: Index, step: int = 1) -> DataFrame:
+    """(structure, n_nodes, visits): inner nodes, and the nodes that looking for every
+    stored point visits, of the binary trie that reads ``step`` bits of the key at a
+    time (1: one bit; k: a whole layer, which is the cube trie). A node is visited once
+    for each point below it. A row of each point and step is made and counted."""
+    s = ix.spec
+    levels = s.k * s.w // step
+    text = bits.zkey_string(s.codes, s.w)
+    each = ix.entries.select(text.alias("z")).withColumn("at", F.explode(F.sequence(F.lit(0), F.lit(levels - 1))))
+    slots = each.select("at", F.expr(f"substring(z, 1, at * {step})").alias("p"), F.expr(f"substring(z, at * {step} + 1, {step})").alias("slot")).groupBy("at", "p", "slot").agg(F.count("*").alias("n"))
+    nodes = slots.groupBy("at", "p").agg(F.count("*").alias("used"), F.sum("n").alias("n")).where((F.col("used") > 1) | (F.col("at") == 0))
+    return nodes.agg(F.count("*").alias("n_nodes"), F.sum("n").alias("visits"))

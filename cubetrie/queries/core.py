@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
@@ -260,13 +262,13 @@ def slots_dense(spark, sf):
     return layout.dense_slots(ix, layout.choose_rep(ix.nodes, 2, 16)).groupBy("layer", "kind").agg(F.count("*").alias("n"))
 
 
-@query(f"""WITH {nodes_cte(PS, 2, 16)}, a AS (SELECT layer, p0, p1, addr FROM n, generate_series(0, 3) g(addr) WHERE layer IN (12, 13)),
+@query(f"""WITH {nodes_cte(PS, 2, 16)}, a AS (SELECT layer, p0, p1, addr FROM n, generate_series(0, 3) g(addr) ),
 m AS (SELECT layer, p0, p1, n_children FROM n) SELECT a.layer, a.addr, coalesce(CASE WHEN c = 1 THEN 'postfix' WHEN c > 1 THEN 'node' END, 'empty') AS kind,
 CAST(sum(floor(log2(n_children + 0.5)) + 1) AS BIGINT) AS probes FROM a JOIN m USING (layer, p0, p1) LEFT JOIN s USING (layer, p0, p1, addr) GROUP BY ALL""")
 def slot_lookup_probes(spark, sf):
     ix = part_supp(spark, sf)
     used = layout.slots(ix)
-    asked = ix.nodes.where("layer IN (12, 13)").select("layer", "p0", "p1", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(3).cast("long"))).alias("addr"))
+    asked = ix.nodes.select("layer", "p0", "p1", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(3).cast("long"))).alias("addr"))
     return layout.lookup(used, asked, ["p0", "p1"]).groupBy("layer", "addr", "kind").agg(F.sum("probes").alias("probes"))
 
 
@@ -339,9 +341,32 @@ def critbit_layers(spark, sf):
     return critbit.build(part_supp(spark, sf)).groupBy("bit").agg(F.count("*").alias("n"))
 
 
-@query(f"SELECT count(*) - 1 AS n_inner FROM ({PS})")
+@query(f"SELECT CAST(sum(n) AS BIGINT) AS n_inner, CAST(sum(bit * n) AS BIGINT) AS sum_bit, max(bit) AS max_bit FROM ({_CB})")
 def critbit_nodes(spark, sf):
-    return critbit.build(part_supp(spark, sf)).agg(F.count("*").alias("n_inner"))
+    return critbit.build(part_supp(spark, sf)).agg(F.count("*").alias("n_inner"), F.sum("bit").alias("sum_bit"), F.max("bit").alias("max_bit"))
+
+
+def _paths_sql(structure: str, step: int) -> str:
+    return f"""SELECT '{structure}' AS structure, count(*) AS n_nodes, CAST(sum(n) AS BIGINT) AS visits FROM (SELECT i, p, sum(c) AS n FROM (
+SELECT i, substr(z, 1, CAST(i * {step} AS BIGINT)) AS p, substr(z, CAST(i * {step} + 1 AS BIGINT), {step}) AS slot, count(*) AS c FROM keys, generate_series(0, {32 // step - 1}) g(i) GROUP BY ALL) GROUP BY i, p HAVING count(*) > 1 OR i = 0)"""
+
+
+@query(f"WITH keys AS (SELECT lpad(bin(CAST({_ZSUM} AS BIGINT)), 32, '0') AS z FROM ({PS})) {_paths_sql('cube', 2)} UNION ALL {_paths_sql('binary', 1)}")
+def point_paths(spark, sf):
+    """Nodes that looking for every stored point visits: of the cube trie and of the
+    binary trie over the same keys."""
+    ix = part_supp(spark, sf)
+    return critbit.paths(ix, 2).select(F.lit("cube").alias("structure"), "*").unionByName(critbit.paths(ix, 1).select(F.lit("binary").alias("structure"), "*"))
+
+
+def _corner(a: int, b: int) -> int:
+    return q.key_of([a, b], 16)
+
+
+@query(f"SELECT count(*) AS n_span, count(*) FILTER (d0 BETWEEN 100 AND 700 AND d1 BETWEEN 3 AND 40) AS n_found FROM (SELECT d0, d1, {_ZSUM} AS z FROM ({PS})) WHERE z BETWEEN {_corner(100, 3)} AND {_corner(700, 40)}")
+def critbit_span(spark, sf):
+    ix = part_supp(spark, sf)
+    return critbit.span(ix, _BOX_LO, _BOX_HI).agg(F.count("*").alias("n_span"), F.count_if(q.in_box(ix.spec.codes, _BOX_LO, _BOX_HI)).alias("n_found"))
 
 
 @query(f"SELECT CAST(sum(bit * n) AS BIGINT) AS prefix_bits FROM ({_CB})")
@@ -349,18 +374,44 @@ def critbit_prefix_bits(spark, sf):
     return critbit.build(part_supp(spark, sf), "prefix").agg(F.sum("prefix_bits").alias("prefix_bits"))
 
 
-@query(f"SELECT CAST(count(*) AS BIGINT) AS n FROM (SELECT DISTINCT x, y FROM ({GEO}))")
+def _median_sql(levels: int) -> str:
+    out = f"c0 AS (SELECT DISTINCT x, y, '' AS cell FROM ({GEO}))"
+    for z in range(levels):
+        own = f"PARTITION BY cell ORDER BY {('x, y', 'y, x')[z % 2]}"
+        out += f", c{z + 1} AS (SELECT x, y, cell || CASE WHEN 2 * r <= n + 1 THEN '0' ELSE '1' END AS cell FROM (SELECT *, row_number() OVER ({own}) AS r, count(*) OVER (PARTITION BY cell) AS n FROM c{z}))"
+    return out
+
+
+def _geo_distinct(spark, sf):
+    return geo_rows(spark, sf).select(F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y")).distinct()
+
+
+@query(f"WITH {_median_sql(4)} SELECT cell, count(*) AS n, min(x) AS lo_x, min(y) AS lo_y, max(x) AS hi_x, max(y) AS hi_y FROM c4 GROUP BY cell")
 def kd_cells_median(spark, sf):
-    g = geo_rows(spark, sf).select(F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y")).distinct()
-    c = kd.cells(kd.median_cells(g, ["x", "y"], levels=4), ["x", "y"])
-    even = c.agg((F.max("n") - F.min("n")).alias("gap"), F.sum("n").alias("n"))
-    return even.select(F.when(F.col("gap") <= 1, F.col("n")).otherwise(F.lit(-1)).alias("n"))
+    return kd.cells(kd.median_cells(_geo_distinct(spark, sf), ["x", "y"], levels=4), ["x", "y"])
+
+
+@query(f"WITH {_median_sql(4)} SELECT cell, count(*) AS n, min(x) AS lo_x, min(y) AS lo_y, max(x) AS hi_x, max(y) AS hi_y FROM c4 GROUP BY cell")
+def kd_cells_by_ranges(spark, sf):
+    """The same cells, every level ranked by range partitions of all rows."""
+    return kd.cells(kd.median_cells(_geo_distinct(spark, sf), ["x", "y"], levels=4, window_rows=0), ["x", "y"])
+
 
+LOAD_ORDER = ["l_suppkey", "l_orderkey", "l_linenumber"]
 
-@query(f"SELECT CAST(count(DISTINCT (x, y)) AS BIGINT) AS n FROM ({GEO})")
+
+def _insertion_points(spark, sf):
+    """Distinct prices in load order, in shards of bounded size."""
+    g = geo_rows(spark, sf).withColumnsRenamed({"l_extendedprice": "x", "o_totalprice": "y"})
+    first = g.groupBy("x", "y").agg(F.min(F.struct(*LOAD_ORDER)).alias("o")).select("x", "y", "o.*")
+    ix = store.written(build(first, CubeSpec.infer(first, ("x", "y")), target_rows=5_000, payload=["x", "y", *LOAD_ORDER]))
+    return ix, ix.entries.select("x", "y", *LOAD_ORDER, "shard")
+
+
+@query()
 def kd_insertion_depths(spark, sf):
-    g = geo_rows(spark, sf).select("l_extendedprice", "o_totalprice", "l_suppkey", (F.floor(F.col("l_extendedprice") / 20000)).alias("s"))
-    return kd.insertion_depths(g, ["l_extendedprice", "o_totalprice"], "l_suppkey", "s").agg(F.sum("n").alias("n"))
+    _, e = _insertion_points(spark, sf)
+    return kd.insertion_depths(e, ["x", "y"], LOAD_ORDER, "shard")
 
 
 _BOX = (20_000.0, 30_000.0, 100_000.0, 200_000.0)
@@ -382,8 +433,7 @@ def _geo_points(rows):
 
 @query(_GEO_BOX)
 def kd_range(spark, sf):
-    g = geo_rows(spark, sf).select(F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y")).distinct()
-    return kd.range_query(kd.median_cells(g, ["x", "y"], levels=4), ["x", "y"], {"x": _BOX[:2], "y": _BOX[2:]}).select("x", "y")
+    return kd.range_query(kd.median_cells(_geo_distinct(spark, sf), ["x", "y"], levels=4), ["x", "y"], {"x": _BOX[:2], "y": _BOX[2:]}).select("x", "y")
 
 
 @query(_GEO_BOX)
@@ -393,7 +443,14 @@ def critbit_range(spark, sf):
 
 @query(_GEO_BOX)
 def quadtree_range(spark, sf):
-    return _geo_points(quadtree.range_query(geo(spark, sf), *_geo_bounds(spark)))
+    ix = geo(spark, sf)
+    return _geo_points(quadtree.range_query(ix, quadtree.nodes(ix, (16,)), *_geo_bounds(spark), layer=16))
+
+
+@query(_GEO_BOX)
+def kd1_range(spark, sf):
+    _, e = _insertion_points(spark, sf)
+    return kd.insertion_range(e, ["x", "y"], LOAD_ORDER, "shard", [_BOX[0], _BOX[2]], [_BOX[1], _BOX[3]]).select("x", "y")
 
 
 @query(_GEO_BOX)
@@ -410,11 +467,12 @@ def object_array(spark, sf):
 
 # ---- queries ----------------------------------------------------------------
 
-_PROBES = f"SELECT DISTINCT x, y, true AS found FROM ({GEO}) WHERE l_orderkey % 10 = 0 UNION ALL SELECT DISTINCT x + 0.001, y, false FROM ({GEO}) WHERE l_orderkey % 10 = 0"
+_PROBES = f"SELECT DISTINCT x, y, true AS found FROM ({GEO}) UNION ALL SELECT DISTINCT x + 0.001, y, false FROM ({GEO})"
 
 
 def _geo_probes(spark, sf):
-    g = geo_rows(spark, sf).where("l_orderkey % 10 = 0").select("l_extendedprice", "o_totalprice").distinct()
+    """Every stored point, and as many that are none."""
+    g = geo_rows(spark, sf).select("l_extendedprice", "o_totalprice").distinct()
     both = g.unionByName(g.select((F.col("l_extendedprice") + 0.001).alias("l_extendedprice"), "o_totalprice"))
     return encode.encode(both, CubeSpec.infer(both, ("l_extendedprice", "o_totalprice")), ["l_extendedprice", "o_totalprice"])
 
@@ -438,7 +496,14 @@ def critbit_point(spark, sf):
 def kd_point(spark, sf):
     g = geo_rows(spark, sf).select("l_extendedprice", "o_totalprice").distinct()
     cells = kd.median_cells(g, ["l_extendedprice", "o_totalprice"], levels=3)
-    return kd.contains(cells, _geo_probes(spark, sf).select("l_extendedprice", "o_totalprice"), ["l_extendedprice", "o_totalprice"]).select(F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y"), "found")
+    return kd.contains(cells, _geo_probes(spark, sf).select("l_extendedprice", "o_totalprice"), ["l_extendedprice", "o_totalprice"], 3).select(F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y"), "found")
+
+
+@query(_PROBES)
+def kd1_point(spark, sf):
+    ix, e = _insertion_points(spark, sf)
+    probes = _geo_probes(spark, sf).withColumnsRenamed({"l_extendedprice": "x", "o_totalprice": "y"})
+    return kd.insertion_contains(e, ix.cut.shard_of(probes, ix.spec), ["x", "y"], LOAD_ORDER, "shard").select("x", "y", "found")
 
 
 @query(f"SELECT CAST(v AS BIGINT) AS d0, CAST(count(d1) > 0 AS BOOLEAN) AS found FROM (VALUES (0), (1), (60000)) t(v) LEFT JOIN ({PS}) ON d0 = v AND d1 = v GROUP BY v")
@@ -555,10 +620,16 @@ def covered_nodes(spark, sf):
     return q.nodes_in_box(ix, ix.nodes, _BOX_LO, _BOX_HI).where("covered").select("layer", "p0", "p1")
 
 
-@query(f"SELECT qid, count(*) AS matches FROM ({_BOXES}) JOIN ({PS}) ON d0 BETWEEN lo0 AND hi0 AND d1 BETWEEN lo1 AND hi1 GROUP BY qid")
+@query(f"""WITH {nodes_cte(PS, 2, 16)}, b AS ({_BOXES}), met AS (SELECT b.*, n.layer, p0, p1, p0 << CAST(16 - layer AS BIGINT) AS a0, p1 << CAST(16 - layer AS BIGINT) AS a1, 1 << CAST(16 - layer AS BIGINT) AS side FROM n, b
+WHERE (p0 << CAST(16 - layer AS BIGINT)) <= hi0 AND ((p0 + 1) << CAST(16 - layer AS BIGINT)) - 1 >= lo0 AND (p1 << CAST(16 - layer AS BIGINT)) <= hi1 AND ((p1 + 1) << CAST(16 - layer AS BIGINT)) - 1 >= lo1),
+t AS (SELECT met.qid, c, a0 + (addr // 2) * (side // 2) AS s0, a1 + (addr % 2) * (side // 2) AS s1, side // 2 AS h, lo0, hi0, lo1, hi1 FROM met JOIN s USING (layer, p0, p1)),
+v AS (SELECT qid, count(*) AS nodes_visited FROM met GROUP BY qid),
+w AS (SELECT qid, count(*) AS slots_tested, count(*) FILTER (c = 1 AND s0 <= hi0 AND s0 + h - 1 >= lo0 AND s1 <= hi1 AND s1 + h - 1 >= lo1) AS entries_decoded FROM t GROUP BY qid),
+f AS (SELECT qid, count(*) AS matches FROM b JOIN e ON d0 BETWEEN lo0 AND hi0 AND d1 BETWEEN lo1 AND hi1 GROUP BY qid)
+SELECT b.qid, coalesce(nodes_visited, 0) AS nodes_visited, coalesce(slots_tested, 0) AS slots_tested, coalesce(entries_decoded, 0) AS entries_decoded, coalesce(matches, 0) AS matches FROM b LEFT JOIN v USING (qid) LEFT JOIN w USING (qid) LEFT JOIN f USING (qid)""")
 def descend_counts(spark, sf):
-    boxes = [(r.qid, [r.lo0, r.lo1], [r.hi0, r.hi1]) for r in _boxes(spark).collect()]
-    return sh.descend(part_supp(spark, sf), boxes).where("matches > 0").select("qid", "matches")
+    ix = store.written(part_supp(spark, sf))
+    return q.descend(ix, _boxes(spark), ix.nodes, layout.slots(ix))
 
 
 # ---- updates ----------------------------------------------------------------
@@ -612,7 +683,7 @@ def nodes_touched(spark, sf):
 def order_fingerprint(spark, sf):
     li = table(spark, sf, "lineitem")
     prints = None
-    for rows, cut in ((li, Cut((8,))), (li.orderBy(F.desc("l_suppkey")), Cut((4,))), (li.orderBy(F.rand(3)), Cut((10,)))):
+    for rows, cut in ((li, Cut(8)), (li.orderBy(F.desc("l_suppkey")), Cut(4)), (li.orderBy(F.rand(3)), Cut(10))):
         x = update.fingerprint(build(rows, PS_SPEC, cut))
         prints = x if prints is None else prints.unionByName(x)
     return prints.agg(F.count_distinct("fingerprint", "n_nodes").alias("distinct_shapes"), F.count("*").alias("n"))
@@ -668,27 +739,43 @@ for _k in (2, 3, 5, 10, 15, 64):
 @query(f"SELECT count(*) AS n_nodes FROM (WITH {nodes_cte(K3, 3, 20)} SELECT * FROM n)")
 def dims_permutation(spark, sf):
     counts = None
-    for dims in (("l_orderkey", "l_partkey", "l_suppkey"), ("l_suppkey", "l_orderkey", "l_partkey"), ("l_partkey", "l_suppkey", "l_orderkey")):
+    for dims in itertools.permutations(("l_orderkey", "l_partkey", "l_suppkey")):
         x = keys3(spark, sf, dims).nodes.agg(F.count("*").alias("n_nodes"))
         counts = x if counts is None else counts.unionByName(x)
     return counts.distinct()
 
 
-@query("SELECT true AS within_target")
-def shard_plan(spark, sf):
-    li = table(spark, sf, "lineitem")
-    ix = build(li, PS_SPEC, target_rows=1000)
-    return ix.shards.agg((F.max("n") <= 2000).alias("within_target"))
+_PLANNED = {
+    "prices": f"SELECT DISTINCT x, y, CAST(0 AS DOUBLE) AS z FROM ({GEO})",
+    "one_negative": f"SELECT DISTINCT x, y, CAST(0 AS DOUBLE) AS z FROM ({GEO}) UNION SELECT -1.0, -1.0, 0.0",
+    "with_zeros": f"SELECT DISTINCT CASE WHEN l_linenumber = 1 THEN 0.0 ELSE x END AS x, y, CAST(0 AS DOUBLE) AS z FROM ({GEO})",
+    "signed": f"SELECT DISTINCT x - 50000 AS x, y - 150000 AS y, CAST(0 AS DOUBLE) AS z FROM ({GEO})",
+    "cube": f"SELECT x0, x1, x2 FROM ({_CU}) UNION ALL SELECT -0.5, 0.5, 0.5",
+    "cluster04": f"SELECT x0, x1, x2 FROM ({_CL(0.4)})",
+    "cluster05": f"SELECT x0, x1, x2 FROM ({_CL(0.5)})",
+}
+PLAN_TARGET = 1000
 
 
-@query(f"""WITH g AS (SELECT l_orderkey * 10 + l_linenumber AS id, x, y FROM ({GEO}) QUALIFY row_number() OVER (PARTITION BY x, y ORDER BY l_orderkey, l_linenumber) = 1),
-p AS (SELECT id AS probe, x AS px, y AS py FROM g WHERE id % 1009 = 1), r AS (SELECT probe, id, (x - px) * (x - px) + (y - py) * (y - py) AS dist2 FROM g, p)
-SELECT probe, rank, id, round(dist2, 4) AS dist2 FROM (SELECT *, row_number() OVER (PARTITION BY probe ORDER BY dist2, id) AS rank FROM r) WHERE rank <= 5""")
-def knn_exact(spark, sf):
-    """A sample of probes, as its SQL has them; ``knn_every_hundredth`` has the whole query set."""
-    ix, coords = _knn_points(_first_points(spark, sf).select((F.col("l_orderkey") * 10 + F.col("l_linenumber")).alias("id"), *GEO_COORDS))
-    probes = ix.entries.where("id % 1009 = 1").select(F.col("id").alias("probe"), "shard", *coords)
-    return nn.knn(ix, probes, 5, coords, "id").withColumn("dist2", F.round("dist2", 4))
+@query(" UNION ALL ".join(f"SELECT '{name}' AS name, count(*) AS n, true AS within_target FROM ({sql})" for name, sql in _PLANNED.items()))
+def shard_plan(spark, sf):
+    """No shard of an adaptive cut holds more than twice the target, also where nearly
+    all points share a deep prefix that the whole set does not."""
+    g = geo_rows(spark, sf).withColumnsRenamed({"l_extendedprice": "x", "o_totalprice": "y"}).withColumn("z", F.lit(0.0)).select("x", "y", "z", "l_linenumber")
+    ids, plain = _ids(spark, sf), g.drop("l_linenumber")
+    odd = lambda x, y, z: spark.createDataFrame([(x, y, z)], "x double, y double, z double")
+    sets = {
+        "prices": plain, "one_negative": plain.union(odd(-1.0, -1.0, 0.0)), "with_zeros": g.select(F.when(F.col("l_linenumber") == 1, F.lit(0.0)).otherwise(F.col("x")).alias("x"), "y", "z"),
+        "signed": plain.select((F.col("x") - 50000).alias("x"), (F.col("y") - 150000).alias("y"), "z"),
+        "cube": datagen.cube(ids, 3).drop("id").union(odd(-0.5, 0.5, 0.5)), "cluster04": datagen.cluster(ids, 3, 0.4).drop("id"), "cluster05": datagen.cluster(ids, 3, 0.5).drop("id"),
+    }
+    out = None
+    for name, p in sets.items():
+        p = p.toDF("x", "y", "z")
+        sizes = build(p, CubeSpec.infer(p, ("x", "y", "z")), target_rows=PLAN_TARGET).entries.groupBy("shard").agg(F.count("*").alias("n"))
+        x = sizes.agg(F.sum("n").alias("n"), (F.max("n") <= 2 * PLAN_TARGET).alias("within_target")).select(F.lit(name).alias("name"), "*")
+        out = x if out is None else out.unionByName(x)
+    return out
 
 
 GEO_COORDS = ["l_extendedprice", "o_totalprice"]
@@ -720,12 +807,26 @@ def numbered(g):
 g AS (SELECT row_number() OVER (ORDER BY l_orderkey, l_linenumber, x, y) AS id, x, y FROM f),
 p AS (SELECT id AS probe, x AS px, y AS py FROM g WHERE id % 100 = 0), r AS (SELECT probe, id, (x - px) * (x - px) + (y - py) * (y - py) AS dist2 FROM g, p)
 SELECT probe, rank, id, round(dist2, 4) AS dist2 FROM (SELECT *, row_number() OVER (PARTITION BY probe ORDER BY dist2, id) AS rank FROM r) WHERE rank <= 5""")
-def knn_every_hundredth(spark, sf):
+def knn_exact(spark, sf):
+    """Every point with a row number divisible by 100 is a probe."""
     ix, coords = _knn_points(numbered(_first_points(spark, sf)).select("id", *GEO_COORDS))
     probes = ix.entries.where("id % 100 = 0").select(F.col("id").alias("probe"), "shard", *coords)
     return nn.knn(ix, probes, 5, coords, "id").withColumn("dist2", F.round("dist2", 4))
 
 
+@query("""WITH v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings), p AS (SELECT vec_id AS probe, e AS q FROM v WHERE vec_id % 100 = 0),
+r AS (SELECT probe, vec_id AS id, list_distance(e, q) AS d FROM v, p) SELECT probe, rank, id, round(d * d, 6) AS dist2 FROM (SELECT *, row_number() OVER (PARTITION BY probe ORDER BY d, id) AS rank FROM r) WHERE rank <= 5""")
+def knn_embeddings(spark, sf):
+    v = table(spark, sf, "embeddings")
+    k = len(v.first()["embedding"])
+    coords = [f"x{i}" for i in range(k)]
+    v = v.select(F.col("vec_id").alias("id"), *[F.col("embedding")[i].cast("double").alias(c) for i, c in enumerate(coords)])
+    # the first dimensions decide the shard; all of them the distance
+    ix = store.written(build(v, CubeSpec.infer(v, tuple(coords[:4])), target_rows=200, payload=["id", *coords]))
+    probes = ix.entries.where("id % 100 = 0").select(F.col("id").alias("probe"), "shard", *coords)
+    return nn.knn(ix, probes, 5, coords, "id").withColumn("dist2", F.round("dist2", 6))
+
+
 # ---- skewed loads, worst cases, tables as indexes ---------------------------
 
 
@@ -771,4 +872,17 @@ def range_worst_price_qty(spark, sf):
 def kd_delete(spark, sf):
     g = geo_rows(spark, sf).select("l_suppkey", F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y"))
     cells = kd.median_cells(g.select("x", "y").distinct(), ["x", "y"], levels=3)
-    return kd.delete(cells, g.where("l_suppkey % 2 = 0").select("x", "y"), ["x", "y"]).select("x", "y")
+    return kd.delete(cells, g.where("l_suppkey % 2 = 0").select("x", "y"), ["x", "y"], 3).select("x", "y")
+
+
+@query("SELECT DISTINCT l_extendedprice AS x, o_totalprice AS y FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_suppkey % 2 = 1 EXCEPT SELECT l_extendedprice, o_totalprice FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_suppkey % 2 = 0")
+def kd1_delete(spark, sf):
+    ix, e = _insertion_points(spark, sf)
+    gone = encode.encode(geo_rows(spark, sf).where("l_suppkey % 2 = 0").withColumnsRenamed({"l_extendedprice": "x", "o_totalprice": "y"}), ix.spec, ["x", "y"]).distinct()
+    return kd.insertion_delete(e, ix.cut.shard_of(gone, ix.spec), ["x", "y"], LOAD_ORDER, "shard")
+
+
+@query("SELECT DISTINCT l_extendedprice AS x, o_totalprice AS y FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_suppkey % 2 = 1 EXCEPT SELECT l_extendedprice, o_totalprice FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_suppkey % 2 = 0")
+def critbit_delete(spark, sf):
+    gone = geo_rows(spark, sf).where("l_suppkey % 2 = 0")
+    return _geo_points(critbit.delete(geo(spark, sf), encode.encode(gone, CubeSpec.infer(gone, ("l_extendedprice", "o_totalprice")))).entries)

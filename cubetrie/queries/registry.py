@@ -44,7 +44,7 @@ def part_supp(spark: SparkSession, sf_dir: str, layers: int | None = 8) -> Index
     return build(li, CubeSpec.infer(li, ("l_partkey", "l_suppkey"), (16, 16)), layers=layers)
 
 
-PS_CUT = Cut((8,))
+PS_CUT = Cut(8)
 PS_SPEC = CubeSpec(("l_partkey", "l_suppkey"), (16, 16))
 
 

@@ -70,7 +70,7 @@ def stream_index_final(spark, sf):
     path = f"{scratch_dir(spark)}/index_{uuid.uuid4().hex}"
     source = _source(spark, sf)
     spec = CubeSpec(("ts", "user_id"), (64, 64))
-    ingest.stream_index(source, spec, path, Cut((20,)), f"{path}_log").awaitTermination()
+    ingest.stream_index(source, spec, path, Cut(20), f"{path}_log").awaitTermination()
     return store.load(spark, path).entries.select("d0", "d1")
 
 
