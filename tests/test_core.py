@@ -14,7 +14,7 @@ from cubetrie.operators import layout, measures, update
 from cubetrie.operators import query as q
 from cubetrie.operators.build import Cut, Index, build, nodes_by_layers
 from cubetrie.operators.local import LocalTrie, Visit, local_of, pack, unpack
-from cubetrie.operators.shards import descend, pack_shards, unpack_shards
+from cubetrie.operators.shards import pack_shards, unpack_shards
 from cubetrie.queries import QUERIES
 from cubetrie.sources import datagen
 from cubetrie.spec import CubeSpec
@@ -169,7 +169,7 @@ def test_insert_and_delete_undo_each_other(spark):
     ix = index_of(spark, points[:60], 2, 8, layers=2)
     more = spark.createDataFrame(points[60:], "d0 long, d1 long")
     print_of = lambda i: tuple(update.fingerprint(i).first())
-    grown = update.insert(ix, more, Cut((2,)))
+    grown = update.insert(ix, more, Cut(2))
     assert print_of(grown) == print_of(index_of(spark, points, 2, 8, layers=3))
     assert print_of(update.delete(grown, more)) == print_of(ix)
     assert print_of(index_of(spark, points[::-1], 2, 8, layers=0)) == print_of(grown)
@@ -197,9 +197,15 @@ def test_shard_blobs_and_descents(spark):
     ix = index_of(spark, points, 2, 10, layers=3)
     back = unpack_shards(pack_shards(ix), 2, 10).collect()
     assert sorted(tuple(r) for r in back) == sorted(points)
-    got = descend(ix, [(0, [10, 10], [500, 700]), (1, [0, 0], [1023, 1023])])
-    want = {0: sum(10 <= a <= 500 and 10 <= b <= 700 for a, b in points), 1: len(points)}
-    assert {r.qid: r.matches for r in got.collect()} == want
+    boxes = [(0, 10, 500, 10, 700), (1, 0, 1023, 0, 1023), (2, 300, 200, 0, 1023), (3, 77, 77, 0, 1023)]
+    table = spark.createDataFrame(boxes, "qid long, lo0 long, hi0 long, lo1 long, hi1 long")
+    trie = local_of(points, 2, 10)
+    for r in q.descend(ix, table, ix.nodes, layout.slots(ix)).collect():
+        seen, (_, a, b, c, d) = Visit(), boxes[r.qid]
+        n = len(trie.range((a, c), (b, d), seen)) if a <= b else 0
+        if a <= b:
+            assert (r.nodes_visited, r.slots_tested, r.entries_decoded, r.matches) == (seen.nodes, seen.slots, seen.entries, n)
+        assert r.matches == n
 
 
 def test_edge_boxes(spark):
@@ -278,22 +284,119 @@ def test_versions_of_a_saved_index(spark, tmp_path):
 
     rng = random.Random(6)
     points = random_points(rng, 200, 2, 8)
-    cut, path = Cut((3,)), str(tmp_path / "index")
-    store.save(index_of(spark, points[:150], 2, 8, cut=cut), path)
+    cut, path = Cut(3), str(tmp_path / "index")
+    store.save(index_of(spark, points[:150], 2, 8, cut=cut), path, group_rows=20)
     old = store.load(spark, path)
     more = spark.createDataFrame(points[150:], "d0 long, d1 long")
-    assert store.replace_touched(update.insert(old, more, cut), path, cut.shard_of(more, old.spec)) == 2
+    assert store.insert(old, more) == 2
     now = store.load(spark, path)
     rows = lambda ix: sorted((r.d0, r.d1) for r in ix.entries.collect())
     assert rows(now) == sorted(points) and rows(old) == rows(store.load(spark, path, 1)) == sorted(points[:150])
     gone = now.entries.select("d0", "d1")
     with pytest.raises(store.ConcurrentUpdate):
-        store.replace_touched(update.delete(old, gone), path, cut.shard_of(gone, old.spec), base=1)
-    assert store.replace_touched(update.delete(now, gone), path, cut.shard_of(gone, old.spec)) == 3
+        store.delete(old, gone)
+    assert store.delete(now, gone) == 3
     assert store.load(spark, path).entries.count() == 0
     assert index_of(spark, points, 2, 8, cut=cut).nodes.count() > 1
 
 
+def test_one_of_two_writers_wins(spark, tmp_path):
+    from concurrent.futures import ThreadPoolExecutor
+
+    from cubetrie.sources import store
+
+    path = str(tmp_path / "index")
+    store.save(index_of(spark, [(i, i) for i in range(50)], 2, 8, layers=2), path)
+    old = store.load(spark, path)
+
+    def add(k):
+        try:
+            return store.insert(old, spark.createDataFrame([(100 + k, 3)], "d0 long, d1 long"))
+        except store.ConcurrentUpdate:
+            return None
+
+    with ThreadPoolExecutor(4) as pool:
+        assert sorted(pool.map(add, range(4)), key=str) == [2, None, None, None]
+    assert store.load(spark, path).entries.count() == 51
+
+
+def test_queries_and_updates_read_only_the_files_they_meet(spark, tmp_path):
+    """Doubles of both signs, whose keys are bytes."""
+    from cubetrie.sources import store
+
+    p = datagen.cube(spark.range(3000), 3, uniform=datagen.uniform_hash).drop("id").select(F.col("x0") - 0.5, F.col("x1") * 100, "x2").toDF("x0", "x1", "x2")
+    ix, path = build(p, CubeSpec.infer(p, ("x0", "x1", "x2")), target_rows=50), str(tmp_path / "index")
+    store.save(ix, path, group_rows=30)
+    saved = store.load(spark, path)
+    files = lambda df: len(df.inputFiles())
+    groups = saved.saved.outlines.select("file").distinct().count()
+    assert groups > 64 and files(saved.entries) == groups
+    lo, hi = (spark.createDataFrame([r], "x double, y double, z double").select(*[encode.encode_double(c) for c in "xyz"]).first() for r in ((-0.1, 20.0, 0.5), (0.1, 30.0, 0.8)))
+    found = q.range_query(saved, dict(enumerate(lo)), dict(enumerate(hi)))
+    want = p.where("x0 BETWEEN -0.1 AND 0.1 AND x1 BETWEEN 20 AND 30 AND x2 BETWEEN 0.5 AND 0.8").count()
+    assert found.count() == want > 0 and files(found) < groups / 3
+    one = saved.entries.limit(1).select("d0", "d1", "d2")
+    assert files(saved.around(one)) == 1 and q.contains(saved, one).first().found
+    assert q.contains_one(saved, dict(enumerate(one.first()))) and not q.contains_one(saved, {0: 1, 1: 2, 2: 3})
+    assert store.delete(saved, one) == 2
+    now = store.load(spark, path)
+    assert now.entries.count() == 2999
+    kept = {r.file for r in now.saved.outlines.select("file").distinct().collect()}
+    assert len(kept & {r.file for r in saved.saved.outlines.select("file").distinct().collect()}) == groups - 1
+
+
+@pytest.mark.parametrize("k", [2, 3, 10])
+def test_cut_has_no_heavy_shard(spark, k):
+    ids = spark.range(8000)
+    dims = [f"x{i}" for i in range(k)]
+    odd = spark.createDataFrame([tuple([-1.0] * k)], ", ".join(f"{d} double" for d in dims))
+    sets = [datagen.cube(ids, k, uniform=datagen.uniform_hash).drop("id").union(odd), datagen.cluster(ids, k, 0.4, uniform=datagen.uniform_hash).drop("id"), datagen.cluster(ids, k, 0.5, uniform=datagen.uniform_hash).drop("id")]
+    sets.append(sets[0].withColumn("x0", F.when(F.col("x0") < 0.5, 0.0).otherwise(F.col("x0"))))
+    for p in sets:
+        ix = build(p, CubeSpec.infer(p, tuple(dims)), target_rows=400)
+        sizes = [r["n"] for r in ix.shards.select("n").collect()]
+        assert sum(sizes) == p.distinct().count() and max(sizes) <= 800 and len(sizes) >= 10
+        if k == 2:
+            assert ix.nodes.count() == build(p, CubeSpec.infer(p, tuple(dims)), layers=0).nodes.count()
+
+
+def test_boxes_meet_shards_by_stripes(spark, monkeypatch):
+    rng = random.Random(8)
+    points = random_points(rng, 400, 2, 10)
+    ix = index_of(spark, points, 2, 10, target_rows=10)
+    boxes = [(i, *sorted(rng.randrange(1024) for _ in range(2)), *sorted(rng.randrange(1024) for _ in range(2))) for i in range(40)] + [(90, 7, 3, 0, 9)]
+    table = spark.createDataFrame(boxes, "qid long, lo0 long, hi0 long, lo1 long, hi1 long")
+    want = sorted((i, a, b) for i, x, y, u, v in boxes for a, b in points if x <= a <= y and u <= b <= v)
+    for limit in (q.BROADCAST_ROWS, 45, 3):
+        monkeypatch.setattr(q, "BROADCAST_ROWS", limit)
+        assert sorted((r.qid, r.d0, r.d1) for r in q.range_batch(ix, table).collect()) == want
+
+
+def test_insertion_trees_replay_the_load(spark, data):
+    from cubetrie.queries.core import LOAD_ORDER, _insertion_points
+
+    _, e = _insertion_points(spark, data)
+    want = {}
+    for r in sorted(e.collect(), key=lambda r: tuple(r[c] for c in LOAD_ORDER)):
+        want.setdefault(r.shard, []).append((r.x, r.y))
+    for r in QUERIES["kd_insertion_depths"](spark, data).collect():
+        depths, nodes = [], []
+        for p in want[r.shard]:  # depth: how many earlier points lie on the path
+            box, d = [(-math.inf, math.inf)] * 2, 0
+            for at, p0 in nodes:
+                if all(a <= v < b for v, (a, b) in zip(p, at)):
+                    d = max(d, len(p0[1]) + 1)
+                    last = (at, p0)
+            path = [] if not nodes else [*last[1][1], last[1][0]]
+            box = [(-math.inf, math.inf)] * 2
+            for z, anc in enumerate(path):
+                lo, hi = box[z % 2]
+                box[z % 2] = (anc[z % 2], hi) if p[z % 2] >= anc[z % 2] else (lo, anc[z % 2])
+            nodes.append((box, (p, path)))
+            depths.append(len(path))
+        assert (r["n"], r.max_depth, r.sum_depth) == (len(depths), max(depths), sum(depths))
+
+
 def test_every_hundredth_point_has_its_neighbours(spark, data):
     li, o = (spark.read.parquet(f"{data}/{t}.parquet") for t in ("lineitem", "orders"))
     totals = {r.o_orderkey: r.o_totalprice for r in o.select("o_orderkey", "o_totalprice").collect()}
@@ -306,5 +409,5 @@ def test_every_hundredth_point_has_its_neighbours(spark, data):
         if probe % 100 == 0:
             near = sorted(((x - px) * (x - px) + (y - py) * (y - py), i) for (x, y), i in seen.items())[:5]
             want |= {(probe, k + 1, i) for k, (_, i) in enumerate(near)}
-    got = QUERIES["knn_every_hundredth"](spark, data).collect()
+    got = QUERIES["knn_exact"](spark, data).collect()
     assert {(r.probe, r["rank"], r.id) for r in got} == want and len(got) == 5 * (len(seen) // 100)
