@@ -153,12 +153,16 @@ def meeting(outline: DataFrame, boxes: DataFrame, k: int, name: str, keep: list[
 
 
 def node_region(ix: Index) -> tuple[list[Column], list[Column]]:
-    """Lowest and highest code of a node in each dimension (unsigned codes of at
-    most 62 bits)."""
+    """Lowest and highest code of a node in each dimension."""
     s = ix.spec
     rest = (F.lit(s.w) - F.col("layer")).cast("int")
+    ones = F.bitwise_not(F.call_function("shiftleft", F.lit(-1).cast("long"), rest))
     low = [F.call_function("shiftleft", F.col(p), rest) for p in ix.prefixes]
-    return low, [x + F.call_function("shiftleft", F.lit(1).cast("long"), rest) - 1 for x in low]
+    high = [x.bitwiseOR(ones) for x in low]
+    if s.w == 64:  # a shift by 64 is none, and the root holds codes of both signs
+        low = [F.when(F.col("layer") == 0, F.lit(MIN_LONG)).otherwise(x) for x in low]
+        high = [F.when(F.col("layer") == 0, F.lit(MAX_LONG)).otherwise(x) for x in high]
+    return low, high
 
 
 def nodes_in_box(ix: Index, nodes: DataFrame, lo: dict[int, int], hi: dict[int, int]) -> DataFrame:
@@ -166,7 +170,8 @@ def nodes_in_box(ix: Index, nodes: DataFrame, lo: dict[int, int], hi: dict[int,
     low, high = node_region(ix)
     meets = covered = F.lit(True)
     for i in range(ix.spec.k):
-        a, b = lo.get(i, 0), hi.get(i, (1 << ix.spec.w) - 1)
+        least, most = code_bounds(ix.spec.w)
+        a, b = lo.get(i, least), hi.get(i, most)
         meets = meets & (high[i] >= a) & (low[i] <= b)
         covered = covered & (low[i] >= a) & (high[i] <= b)
     return nodes.where(meets).withColumn("covered", covered)
@@ -199,16 +204,27 @@ def used_slots_in_box(ix: Index, nodes: DataFrame, used: DataFrame, lo: dict[int
     return rows.withColumn("ok", bits.slot_ok("addr", "m_low", "m_high")).select("layer", *ix.prefixes, "addr", "kind", "ok")
 
 
+def visits(ix: Index, nodes: DataFrame, boxes: DataFrame) -> DataFrame:
+    """(qid, nodes_visited): the nodes whose region a box of codes meets."""
+    met = _met(ix, nodes, boxes).groupBy("qid").agg(F.count("*").alias("nodes_visited"))
+    return boxes.select("qid").join(met, "qid", "left").select("qid", F.coalesce("nodes_visited", F.lit(0)).alias("nodes_visited"))
+
+
+def _met(ix: Index, nodes: DataFrame, boxes: DataFrame) -> DataFrame:
+    s, edges = ix.spec, [f"{e}{i}" for i in range(ix.spec.k) for e in ("lo", "hi")]
+    low, high = node_region(ix)
+    regions = nodes.select(F.struct("layer", *ix.prefixes).alias("node"), *[x.alias(f"lo{i}") for i, x in enumerate(low)], *[x.alias(f"hi{i}") for i, x in enumerate(high)])
+    return meeting(regions, boxes, s.k, "node", edges).select("qid", "node.*", *edges)
+
+
 def descend(ix: Index, boxes: DataFrame, nodes: DataFrame, used: DataFrame) -> DataFrame:
     """(qid, nodes_visited, slots_tested, entries_decoded, matches) of a table of boxes
     (qid, lo0.., hi0..), by the tables of nodes and used slots: nodes whose region the
     box meets, their slots, the postfixes behind slots that the masks let through, and
     the entries in the box. Codes are unsigned, of at most 62 bits."""
     s = ix.spec
-    key, edges = ["layer", *ix.prefixes], [f"{e}{i}" for i in range(s.k) for e in ("lo", "hi")]
-    low, high = node_region(ix)
-    regions = nodes.select(F.struct(*key).alias("node"), *[x.alias(f"lo{i}") for i, x in enumerate(low)], *[x.alias(f"hi{i}") for i, x in enumerate(high)])
-    met = meeting(regions, boxes, s.k, "node", edges).select("qid", "node.*", *edges)
+    key = ["layer", *ix.prefixes]
+    met = _met(ix, nodes, boxes)
     visited = met.groupBy("qid").agg(F.count("*").alias("nodes_visited"))
     m_low, m_high = bits.masks([F.col(p) for p in ix.prefixes], F.col("layer"), [F.col(f"lo{i}") for i in range(s.k)], [F.col(f"hi{i}") for i in range(s.k)], s.w)
     tests = met.select("qid", *key, m_low.alias("m_low"), m_high.alias("m_high")).join(used, key)

@@ -16,6 +16,7 @@ from cubetrie.operators import shards as sh
 from cubetrie.operators.build import Cut, Index, build, nodes_by_layers
 from cubetrie.queries.registry import GEO, K3, PS, PS_CUT, PS_SPEC, bits_sql, described_cte, geo, geo_rows, keys3, nodes_cte, nodes_sql, part_supp, query, table
 from cubetrie.sources import datagen, store
+from cubetrie.sources.scratch import scratch_table
 from cubetrie.spec import CubeSpec
 
 NODE_COLS = ["layer", "n_children", "n_p", "n_s"]
@@ -397,6 +398,19 @@ def kd_cells_by_ranges(spark, sf):
     return kd.cells(kd.median_cells(_geo_distinct(spark, sf), ["x", "y"], levels=4, window_rows=0), ["x", "y"])
 
 
+CELL_LEVELS = 6
+_cells: dict[tuple, object] = {}
+
+
+def geo_cells(spark, sf):
+    """The median tree over the prices, built and written once for a session and table,
+    as the trie over them is."""
+    key = (spark.sparkContext.applicationId, sf)
+    if key not in _cells:
+        _cells[key] = scratch_table(kd.median_cells(_geo_distinct(spark, sf), ["x", "y"], levels=CELL_LEVELS))
+    return _cells[key]
+
+
 LOAD_ORDER = ["l_suppkey", "l_orderkey", "l_linenumber"]
 
 
@@ -433,7 +447,7 @@ def _geo_points(rows):
 
 @query(_GEO_BOX)
 def kd_range(spark, sf):
-    return kd.range_query(kd.median_cells(_geo_distinct(spark, sf), ["x", "y"], levels=4), ["x", "y"], {"x": _BOX[:2], "y": _BOX[2:]}).select("x", "y")
+    return kd.range_query(geo_cells(spark, sf), ["x", "y"], {"x": _BOX[:2], "y": _BOX[2:]}).select("x", "y")
 
 
 @query(_GEO_BOX)
@@ -494,9 +508,8 @@ def critbit_point(spark, sf):
 
 @query(_PROBES)
 def kd_point(spark, sf):
-    g = geo_rows(spark, sf).select("l_extendedprice", "o_totalprice").distinct()
-    cells = kd.median_cells(g, ["l_extendedprice", "o_totalprice"], levels=3)
-    return kd.contains(cells, _geo_probes(spark, sf).select("l_extendedprice", "o_totalprice"), ["l_extendedprice", "o_totalprice"], 3).select(F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y"), "found")
+    probes = _geo_probes(spark, sf).select(F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y"))
+    return kd.contains(geo_cells(spark, sf), probes, ["x", "y"], CELL_LEVELS).select("x", "y", "found")
 
 
 @query(_PROBES)
@@ -870,9 +883,8 @@ def range_worst_price_qty(spark, sf):
 
 @query("SELECT DISTINCT l_extendedprice AS x, o_totalprice AS y FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_suppkey % 2 = 1 EXCEPT SELECT l_extendedprice, o_totalprice FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_suppkey % 2 = 0")
 def kd_delete(spark, sf):
-    g = geo_rows(spark, sf).select("l_suppkey", F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y"))
-    cells = kd.median_cells(g.select("x", "y").distinct(), ["x", "y"], levels=3)
-    return kd.delete(cells, g.where("l_suppkey % 2 = 0").select("x", "y"), ["x", "y"], 3).select("x", "y")
+    gone = geo_rows(spark, sf).where("l_suppkey % 2 = 0").select(F.col("l_extendedprice").alias("x"), F.col("o_totalprice").alias("y"))
+    return kd.delete(geo_cells(spark, sf), gone, ["x", "y"], CELL_LEVELS).select("x", "y")
 
 
 @query("SELECT DISTINCT l_extendedprice AS x, o_totalprice AS y FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_suppkey % 2 = 1 EXCEPT SELECT l_extendedprice, o_totalprice FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_suppkey % 2 = 0")

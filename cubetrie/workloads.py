@@ -16,18 +16,20 @@ import argparse
 import json
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from cubetrie.baselines import kd
-from cubetrie.functions import encode
+from cubetrie.baselines import critbit, flat, kd
+from cubetrie.functions import bits, encode
 from cubetrie.operators import layout, measures, query, update
 from cubetrie.operators.build import Index, build
 from cubetrie.sources import datagen, store
 from cubetrie.sources.scratch import scratch_table
 from cubetrie.spec import CubeSpec
 
-STRUCTURES = ("trie", "kd", "critbit", "flat")
+#: kd1 and kd2 are the kD-trees by insertion and by medians.
+STRUCTURES = ("trie", "kd1", "kd2", "critbit", "flat")
+LEAF, WARM_UP = 4096, 100_000
 
 
 def points(spark: SparkSession, dataset: str, sf_dir: str, n: int, k: int) -> DataFrame:
@@ -46,8 +48,12 @@ def _dims(p: DataFrame) -> tuple[str, ...]:
     return tuple(c for c in p.columns if c.startswith("x"))
 
 
-def trie_of(p: DataFrame) -> Index:
-    return build(p, CubeSpec.infer(p, _dims(p)), target_rows=200_000)
+def trie_of(p: DataFrame, payload=()) -> Index:
+    return build(p, CubeSpec.infer(p, _dims(p)), target_rows=200_000, payload=payload)
+
+
+def _levels(count: int) -> int:
+    return max(0, (max(1, -(-count // LEAF)) - 1).bit_length())
 
 
 def built(p: DataFrame, structure: str) -> Callable[[], DataFrame]:
@@ -56,69 +62,116 @@ def built(p: DataFrame, structure: str) -> Callable[[], DataFrame]:
     if structure == "trie":
         return lambda: trie_of(p).nodes
     if structure == "critbit":
-        return lambda: trie_of(p).neighbours
-    if structure == "kd":
-        return lambda: kd.median_cells(p, dims, leaf=4096)
+        return lambda: critbit.build(trie_of(p))
+    if structure == "kd1":
+        return lambda: kd.insertion_depths(trie_of(p, dims).entries, dims, dims, "shard")
+    if structure == "kd2":
+        return lambda: kd.median_cells(p, dims, leaf=LEAF)
     return lambda: p.select(*dims)
 
 
+def warm_up(spark: SparkSession, rows: int = WARM_UP) -> None:
+    """Load and query a set of random entries, so that no timing pays for what the
+    first run of any code does."""
+    ix = trie_of(datagen.cube(datagen.ids(spark, rows), 3, uniform=datagen.uniform_hash).drop("id"))
+    ix.nodes.write.format("noop").mode("overwrite").save()
+    query.range_query(ix, {0: 0}, {0: 1 << 62}).write.format("noop").mode("overwrite").save()
+
+
+class Loaded:
+    """A point set and every structure over it, all written before anything is timed."""
+
+    def __init__(self, spark, dataset, sf_dir, n, k):
+        self.p = _written(points(spark, dataset, sf_dir, n, k))
+        self.dims, self.count = list(_dims(self.p)), self.p.count()
+        self.ix = store.written(trie_of(self.p, self.dims))
+        self.rows = self.ix.entries.select(*self.dims, "shard")
+        self.cells, self.depth = _written(kd.median_cells(self.p, self.dims, leaf=LEAF)), _levels(self.count)
+
+    def coded(self, df: DataFrame, keep=()) -> DataFrame:
+        return _written(encode.encode(df, CubeSpec.infer(df, tuple(self.dims)), [*self.dims, *keep]))
+
+
 def load_cost(spark, sf_dir, dataset, n, k, structures=STRUCTURES):
     p = _written(points(spark, dataset, sf_dir, n, k))
     count = p.count()
     return [(s, dataset, count, len(_dims(p)), "load_us_per_entry", measures.timed(built(p, s), count)["mean_us"]) for s in structures]
 
 
-def point_cost(spark, sf_dir, dataset, n, k, m=10_000, structures=("trie", "flat")):
-    p = _written(points(spark, dataset, sf_dir, n, k))
-    dims = list(_dims(p))
-    probes = _written(datagen.point_probes(p, dims, m))
-    asked, count, out = probes.count(), p.count(), []
-    ix = store.written(trie_of(p))
-    coded = _written(encode.encode(probes, CubeSpec.infer(probes, tuple(dims)), ["stored"]))
-    ways = {"trie": lambda: query.contains(ix, coded), "flat": lambda: probes.join(p, dims, "left_semi")}
-    for s in structures:
-        out.append((s, dataset, count, len(dims), "point_us_per_query", measures.timed(ways[s], asked)["mean_us"]))
-    hits = query.contains(ix, coded).where("found").count() / max(1, asked)
-    return [*out, ("trie", dataset, count, len(dims), "hit_share", hits)]
-
-
-def range_cost(spark, sf_dir, dataset, n, k, share=None, m=20, structures=("trie", "kd", "flat")):
-    """Batches of boxes: a share of the volume, or thin slices for clusters."""
-    p = _written(points(spark, dataset, sf_dir, n, k))
-    dims, count = list(_dims(p)), p.count()
-    lo_hi = p.agg(*[F.min(d) for d in dims], *[F.max(d) for d in dims]).first()
-    low, high = list(lo_hi[: len(dims)]), list(lo_hi[len(dims) :])
-    boxes = _written(datagen.boxes_slice(spark, m, len(dims)) if share is None else datagen.boxes_volume(spark, m, low, high, share))
+def point_cost(spark, sf_dir, dataset, n, k, m=10_000, structures=STRUCTURES):
+    it = Loaded(spark, dataset, sf_dir, n, k)
+    probes = _written(datagen.point_probes(it.p, it.dims, m))
+    coded = it.coded(probes, ["stored"])
+    placed = _written(it.ix.cut.shard_of(coded, it.ix.spec).select(*it.dims, "shard"))
+    asked = probes.count()
+    ways = {
+        "trie": lambda: query.contains(it.ix, coded),
+        "kd1": lambda: kd.insertion_contains(it.rows, placed, it.dims, it.dims, "shard"),
+        "kd2": lambda: kd.contains(it.cells, probes, it.dims, it.depth),
+        "critbit": lambda: critbit.contains(it.ix, coded),
+        "flat": lambda: flat.contains(it.p, probes, it.dims),
+    }
+    out = [(s, dataset, it.count, len(it.dims), "point_us_per_query", measures.timed(ways[s], asked)["mean_us"]) for s in structures]
+    hits = [(s, dataset, it.count, len(it.dims), "hit_share", ways[s]().where("found").count() / max(1, asked)) for s in structures]
+    return out + hits
+
+
+def range_cost(spark, sf_dir, dataset, n, k, share=None, m=20, structures=("trie", "kd2", "critbit", "flat")):
+    """Batches of boxes: a share of the volume, or thin slices for clusters. With the
+    times, how many rows come back and how many nodes of the trie one box visits."""
+    it = Loaded(spark, dataset, sf_dir, n, k)
+    d = len(it.dims)
+    lo_hi = it.p.agg(*[F.min(c) for c in it.dims], *[F.max(c) for c in it.dims]).first()
+    low, high = list(lo_hi[:d]), list(lo_hi[d:])
+    boxes = _written(datagen.boxes_slice(spark, m, d) if share is None else datagen.boxes_volume(spark, m, low, high, share))
+    edges = [f"{e}{i}" for i in range(d) for e in ("lo", "hi")]
     inside = F.lit(True)
-    for i, d in enumerate(dims):
-        inside = inside & F.col(d).between(F.col(f"lo{i}"), F.col(f"hi{i}"))
-    codes = boxes.select("qid", *[encode.encode_double(f"{e}{i}").alias(f"{e}{i}") for i in range(len(dims)) for e in ("lo", "hi")])
-    ix, coded = store.written(trie_of(p)), _written(codes)
-    cells = _written(kd.median_cells(p, dims, leaf=4096))
-    outline = kd.cells(cells, dims)
-    meets = F.lit(True)
-    for i, d in enumerate(dims):
-        meets = meets & (F.col(f"hi_{d}") >= F.col(f"lo{i}")) & (F.col(f"lo_{d}") <= F.col(f"hi{i}"))
+    for i, c in enumerate(it.dims):
+        inside = inside & F.col(c).between(F.col(f"lo{i}"), F.col(f"hi{i}"))
+    coded = _written(boxes.select("qid", *[encode.encode_double(e).alias(e) for e in edges]))
+    outline = kd.cells(it.cells, it.dims).withColumnsRenamed({f"{e}_{c}": f"{e}{i}" for i, c in enumerate(it.dims) for e in ("lo", "hi")})
+    spans = _written(coded.select("qid", *edges, *[bits.zkey([f"{e}{i}" for i in range(d)], it.ix.spec.w).alias(f"{e}_key") for e in ("lo", "hi")]))
+    codes = F.lit(True)
+    for i, c in enumerate(it.ix.spec.codes):
+        codes = codes & F.col(c).between(F.col(f"lo{i}"), F.col(f"hi{i}"))
     ways = {
-        "trie": lambda: query.range_batch(ix, coded),
-        "kd": lambda: cells.join(outline.join(F.broadcast(boxes), meets).select("cell", "qid", *[c for c in boxes.columns if c != "qid"]), "cell").where(inside),
-        "flat": lambda: p.join(F.broadcast(boxes), inside),
+        "trie": lambda: query.range_batch(it.ix, coded),
+        "kd2": lambda: it.cells.join(query.meeting(outline, boxes, d, "cell", edges), "cell").where(inside),
+        "critbit": lambda: it.ix.entries.join(F.broadcast(spans), F.col("zkey").between(F.col("lo_key"), F.col("hi_key"))).where(codes),  # m boxes
+        "flat": lambda: it.p.join(F.broadcast(boxes), inside),  # m boxes
     }
     out = []
     for s in structures:
         t = measures.timed(ways[s])
-        out += [(s, dataset, count, len(dims), "range_us_per_row", t["mean_us"]), (s, dataset, count, len(dims), "rows_returned", float(t["rows"]))]
+        out += [(s, dataset, it.count, d, "range_us_per_row", t["mean_us"]), (s, dataset, it.count, d, "rows_returned", float(t["rows"]))]
+    return [*out, ("trie", dataset, it.count, d, "nodes_visited_per_box", query.visits(it.ix, it.ix.nodes, coded).agg(F.avg("nodes_visited")).first()[0])]
+
+
+def unload_cost(spark, sf_dir, dataset, n, k, structures=STRUCTURES, batches=2):
+    """Delete everything in ``batches`` batches, in the order of loading and then in
+    reverse."""
+    it, out = Loaded(spark, dataset, sf_dir, n, k), []
+    for way in ("load", "reverse"):
+        part = F.floor(F.percent_rank().over(Window.orderBy(*[F.asc(c) if way == "load" else F.desc(c) for c in it.dims])) * batches)
+        dealt = _written(it.coded(it.p).withColumn("batch", F.least(part, F.lit(batches - 1))))
+        placed = _written(it.ix.cut.shard_of(dealt, it.ix.spec))
+
+        def emptied(s, dealt=dealt, placed=placed):
+            ix, cells, rows, plain = it.ix, it.cells, it.rows, it.p
+            for b in range(batches):
+                gone, at = dealt.where(F.col("batch") == b), placed.where(F.col("batch") == b)
+                ix = {"trie": update.delete, "critbit": critbit.delete}[s](ix, gone) if s in ("trie", "critbit") else ix
+                cells = kd.delete(cells, gone, it.dims, it.depth) if s == "kd2" else cells
+                rows = rows.join(kd.insertion_delete(rows, at, it.dims, it.dims, "shard"), it.dims, "left_semi") if s == "kd1" else rows
+                plain = plain.join(gone, it.dims, "left_anti") if s == "flat" else plain
+            return {"kd1": rows, "kd2": cells, "flat": plain}.get(s, ix.entries)
+
+        for s in structures:
+            t = measures.timed(lambda s=s: emptied(s), it.count)
+            out += [(s, dataset, it.count, len(it.dims), f"unload_{way}_us_per_entry", t["mean_us"]), (s, dataset, it.count, len(it.dims), f"left_after_{way}", float(t["rows"]))]
     return out
 
 
-def unload_cost(spark, sf_dir, dataset, n, k):
-    p = _written(points(spark, dataset, sf_dir, n, k))
-    ix = store.written(trie_of(p))
-    count = ix.entries.count()
-    gone = measures.timed(lambda: update.delete(ix, ix.entries).entries, count)["mean_us"]
-    return [("trie", dataset, count, len(_dims(p)), "unload_us_per_entry", gone)]
-
-
 def space_cost(spark, sf_dir, dataset, n, k):
     p = points(spark, dataset, sf_dir, n, k)
     ix = store.written(trie_of(p))
@@ -134,6 +187,11 @@ def node_cost(spark, sf_dir, dataset, n, k):
     return [("trie", dataset, n, k, "nodes", float(ix.nodes.count()))]
 
 
+def all_costs(spark, sf_dir, dataset, n, k, structures=("trie",)):
+    costs = (load_cost, point_cost, range_cost, unload_cost)
+    return [r for cost in costs for r in cost(spark, sf_dir, dataset, n, k, structures=structures)]
+
+
 def _written(df: DataFrame) -> DataFrame:
     return scratch_table(df)
 
@@ -145,14 +203,16 @@ WORKLOADS: dict[str, tuple] = {
     "W7": (range_cost, ("GEO",), (2,), {"share": 0.01}), "W8": (range_cost, ("CU",), (3,), {"share": 0.001}), "W9": (range_cost, ("CL",), (3,), {}),
     "W10": (unload_cost, ("GEO", "CU", "CL"), (3,), {}), "W11": (space_cost, ("GEO", "CU", "CL"), (3,), {}), "W12": (space_cost, ("CL4", "CL5"), (3,), {}),
     "W13": (node_cost, ("CU", "CL4", "CL5"), (2, 3, 5, 10, 15), {}), "W15": (space_cost, ("CL4", "CL5", "CU"), (2, 3, 5, 10, 15), {}),
-    "W16": (load_cost, ("CU", "CL"), (2, 3, 5, 8, 10), {}), "W17": (point_cost, ("CU", "CL"), (2, 3, 5, 8, 10), {}), "W18": (range_cost, ("CL4", "CL5"), (2, 3, 5, 8, 10), {}),
-    "W19": (space_cost, ("CL4", "CL5", "CU"), (2, 4, 6, 10, 15), {}), "W20": (load_cost, ("CL4", "CL5"), (3,), {"structures": ("trie",)}),
+    "W16": (load_cost, ("CU", "CL"), (2, 3, 5, 8, 10), {}), "W17": (point_cost, ("CU", "CL"), (2, 3, 5, 8, 10), {}), "W18": (range_cost, ("CL4", "CL5"), (2, 3, 5, 8, 10, 12, 15), {}),
+    "W19": (space_cost, ("CL4", "CL5", "CU"), (2, 4, 6, 10, 15), {}), "W20": (all_costs, ("CL4", "CL5"), (3,), {"structures": ("trie",)}),
 }
 
 
-def run(spark: SparkSession, workload: str, sf_dir: str, n: int = 20_000, k: tuple[int, ...] | None = None) -> DataFrame:
+def run(spark: SparkSession, workload: str, sf_dir: str, n: int = 20_000, k: tuple[int, ...] | None = None, warm: int = WARM_UP) -> DataFrame:
     """Rows of one workload. W14 and W21 to W25 work on given tables and are
-    registered queries; W26 is the warm-up run of every timing."""
+    registered queries; W26 is the warm-up of ``warm`` random entries before it."""
+    if warm:
+        warm_up(spark, warm)
     measure, datasets, dims, options = WORKLOADS[workload]
     rows = [(workload, *r) for d in datasets for x in ((2,) if d == "GEO" else k or dims) for r in measure(spark, sf_dir, d, n, x, **options)]
     return spark.createDataFrame(rows, "workload string, structure string, dataset string, n long, k int, metric string, value double")
