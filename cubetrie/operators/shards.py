@@ -2,24 +2,28 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from cubetrie.operators.build import Index
-from cubetrie.operators.local import local_of, pack, unpack
-
-def _entries(t: pa.Table, k: int) -> list[tuple[int, ...]]:
-    return list(zip(*[t[f"d{i}"].to_pylist() for i in range(k)]))
+from cubetrie.operators.packing import addresses, pack, unpack
 
 
 def pack_shards(ix: Index) -> DataFrame:
-    """(shard, n, blob): a bit string for each shard."""
+    """(shard, n, head, body, body_bits): the two bit strings of each shard, and how
+    many bits of the body are used: those that the size measure counts."""
     k, w = ix.spec.k, ix.spec.w
 
     def packed(key, t):
-        return pa.table({"shard": t["shard"].slice(0, 1), "n": pa.array([t.num_rows], pa.int64()), "blob": pa.array([pack(local_of(_entries(t, k), k, w))], pa.binary())})
+        t = t.sort_by("zkey")
+        points = np.stack([t[f"d{i}"].to_numpy() for i in range(k)], axis=1)
+        # keys put negative codes first, slots last
+        points = points[np.argsort(addresses(points, np.zeros(len(points), np.int64), w), kind="stable")]
+        head, body, bits = pack(points, k, w)
+        return pa.table({"shard": t["shard"].slice(0, 1), "n": pa.array([t.num_rows], pa.int64()), "head": pa.array([head], pa.binary()), "body": pa.array([body], pa.binary()), "body_bits": pa.array([bits], pa.int64())})
 
-    return ix.entries.select("shard", *ix.spec.codes).groupBy("shard").applyInArrow(packed, "shard string, n long, blob binary")
+    return ix.entries.select("shard", "zkey", *ix.spec.codes).groupBy("shard").applyInArrow(packed, "shard string, n long, head binary, body binary, body_bits long")
 
 
 def unpack_shards(shards: DataFrame, k: int, w: int) -> DataFrame:
@@ -27,8 +31,8 @@ def unpack_shards(shards: DataFrame, k: int, w: int) -> DataFrame:
 
     def read(batches):
         for b in batches:
-            for raw in b.column(0).to_pylist():
-                rows = unpack(raw, k, w)
-                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in range(k)], names=[f"d{i}" for i in range(k)])
+            for head, body in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+                points = unpack(head, body, k, w)
+                yield pa.RecordBatch.from_arrays([pa.array(points[:, i]) for i in range(k)], names=[f"d{i}" for i in range(k)])
 
-    return shards.select("blob").mapInArrow(read, ", ".join(f"d{i} long" for i in range(k)))
+    return shards.select("head", "body").mapInArrow(read, ", ".join(f"d{i} long" for i in range(k)))

@@ -191,6 +191,17 @@ def test_local_trie_and_blob():
         assert trie.n == 0 and not trie.root.slots
 
 
+@pytest.mark.parametrize("k, w, n", [(1, 8, 60), (2, 8, 150), (3, 5, 200), (4, 20, 200), (2, 64, 150), (2, 8, 1), (17, 6, 40)])
+def test_packed_bits_are_those_of_the_measure(spark, k, w, n):
+    rng = random.Random(k * w)
+    points = random_points(rng, n, k, w) if w < 64 else [(a - (1 << 63), b - (1 << 63)) for a, b in random_points(rng, n, 2, 64)]
+    ix = index_of(spark, points, k, w, layers=0)
+    blob = pack_shards(ix).first()
+    assert blob.body_bits == layout.described_nodes(ix).agg(F.sum("bits")).first()[0] and len(blob.body) == -(-blob.body_bits // 8)
+    for parts in (ix, index_of(spark, points, k, w, layers=2)):
+        assert sorted(tuple(r) for r in unpack_shards(pack_shards(parts), k, w).collect()) == sorted(points)
+
+
 def test_shard_blobs_and_descents(spark):
     rng = random.Random(11)
     points = random_points(rng, 200, 2, 10)
