@@ -7,7 +7,7 @@ taken for each feature; a logistic regression is then fitted on features scaled
 by r. Both are linear, so a score is one sum of r*w over the n-grams of a text.
 
 The fit uses a bounded sample: the ``MAX_TOXIC`` toxic and ``MAX_CLEAN`` clean
-labelled texts with the smallest hash. All features take part whose frequencies in
+labelled texts with the smallest hash, and is made in a task. All features take part whose frequencies in
 the two classes lie ``SEPARATION`` standard errors apart, however many they are:
 the others carry noise. Texts to score are used whole.
 
@@ -125,8 +125,16 @@ def fit(sample: DataFrame) -> Model:
             got = [np.searchsorted(buckets, present(t, wanted)).astype(np.int32).tobytes() for t in b.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array(got, pa.binary()), b.column(1).cast(pa.int32())], names=["x", "y"])
 
-    rows = sample.mapInArrow(chosen_features, "x binary, y int").toPandas().sort_values(["y", "x"])
-    return Model(buckets, *_regress([np.frombuffer(x, np.int32) for x in rows.x], (rows.y > 0).to_numpy(np.float64), ratio))
+    def fitted(batches):
+        """The weights, and the bias under -1: one task over the rows of the sample."""
+        rows = [(y, x) for b in batches for x, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist())]
+        rows.sort()
+        weights, bias = _regress([np.frombuffer(x, np.int32) for _, x in rows], np.array([y > 0 for y, _ in rows], np.float64), ratio)
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(buckets, -1), pa.int32()), pa.array(np.append(weights, bias))], names=["f", "weight"])
+
+    features = materialize(sample.mapInArrow(chosen_features, "x binary, y int"), "features")
+    found = features.repartition(1).mapInArrow(fitted, "f int, weight double").toPandas().sort_values("f")  # 2**BITS rows and one at most
+    return Model(found.f.to_numpy()[1:].astype(np.int32), found.weight.to_numpy()[1:], float(found.weight.iloc[0]))
 
 
 def _regress(rows: list[np.ndarray], y: np.ndarray, ratio: np.ndarray) -> tuple[np.ndarray, float]:
