@@ -5,6 +5,7 @@ from __future__ import annotations
 
 import uuid
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import functions as F
 
@@ -82,18 +83,24 @@ def stream_static_box(spark, sf):
     return _final(e.join(F.broadcast(boxes), inside).select("event_id"), "append")
 
 
-@query("SELECT user_id % 4 AS shard, count(*) AS n FROM events GROUP BY ALL")
+@query("""SELECT shard, n, common, CASE WHEN differing = 0 THEN 64 ELSE 64 - length(bin(differing)) END AS shared_layers FROM (
+SELECT user_id % 4 AS shard, count(*) AS n, bit_and(epoch_us(ts)) AS common, xor(bit_and(epoch_us(ts)), bit_or(epoch_us(ts))) AS differing FROM events GROUP BY ALL)""")
 def stream_state_shard(spark, sf):
-    def count(key, batches, state):
-        n = state.get[0] if state.exists else 0
-        for b in batches:
-            n += len(b)
-        state.update((n,))
-        yield pd.DataFrame({"shard": [key[0]], "n": [n]})
+    """For each shard, kept as state: points seen, the bits that all their codes have, and
+    how many leading layers they share."""
 
-    shards = _source(spark, sf).select((F.col("user_id") % 4).alias("shard")).groupBy("shard")
-    got = shards.applyInPandasWithState(count, "shard long, n long", "n long", "update", "NoTimeout")
-    return _final(got, "update").groupBy("shard").agg(F.max("n").alias("n"))
+    def grown(key, batches, state):
+        n, every, some = state.get if state.exists else (0, -1, 0)
+        for b in batches:
+            codes = b["code"].to_numpy(np.int64)
+            n, every, some = n + len(codes), every & int(np.bitwise_and.reduce(codes)), some | int(np.bitwise_or.reduce(codes))
+        state.update((n, every, some))
+        yield pd.DataFrame({"shard": [key[0]], "n": [n], "common": [every], "shared_layers": [64 - (every ^ some).bit_length()]})
+
+    rows = _source(spark, sf).select((F.col("user_id") % 4).alias("shard"), F.unix_micros("ts").alias("code")).groupBy("shard")
+    got = rows.applyInPandasWithState(grown, "shard long, n long, common long, shared_layers long", "n long, every long, some long", "update", "NoTimeout")
+    last = _final(got, "update").groupBy("shard").agg(F.max(F.struct("n", "common", "shared_layers")).alias("x"))
+    return last.select("shard", "x.*")
 
 
 @query("SELECT 'memory' AS sink, count(*) AS n FROM events UNION ALL SELECT 'parquet', count(*) FROM events UNION ALL SELECT 'foreach', count(*) FROM events")
