@@ -105,6 +105,18 @@ def described_nodes(ix: Index, model: str = "bits") -> DataFrame:
     return nodes.withColumn("infix_len", infix.cast("long")).withColumn("bits", F.col("slot_bits") + F.col("infix_len") * s.k)
 
 
+def depths(ix: Index, nodes: DataFrame | None = None) -> DataFrame:
+    """(layer, prefix.., depth): the nodes on the path from the root, itself included.
+    A node asks at each layer above it whether its prefix there is a node: a row of
+    each node and layer."""
+    n = (nodes if nodes is not None else ix.nodes).select("layer", *ix.prefixes)
+    z = n.withColumn("z", F.explode(F.sequence(F.lit(0), F.col("layer"))))
+    up = [F.when(F.col("z") == 0, F.lit(0).cast("long")).otherwise(F.call_function("shiftrightunsigned", F.col(p), (F.col("layer") - F.col("z")).cast("int"))).alias(f"u{i}") for i, p in enumerate(ix.prefixes)]
+    asked = z.select("layer", *ix.prefixes, "z", *up)
+    there = n.select(F.col("layer").alias("z"), *[F.col(p).alias(f"u{i}") for i, p in enumerate(ix.prefixes)])
+    return asked.join(there, ["z", *[f"u{i}" for i in range(len(ix.prefixes))]]).groupBy("layer", *ix.prefixes).agg(F.count("*").alias("depth"))
+
+
 def slots(ix: Index) -> DataFrame:
     """(layer, prefix.., addr, kind, child_layer): the used slots of every node;
     kind is ``postfix`` or ``node``."""

@@ -66,3 +66,16 @@ def timed(run: Callable[[], DataFrame], per: int | None = None, runs: int = 3) -
 def trend(measured: DataFrame, cost: str, n: str) -> DataFrame:
     """Slope and correlation of a cost on log2 of the number of entries."""
     return measured.agg(F.regr_slope(F.col(cost), F.log2(n)).alias("slope"), F.corr(F.col(cost), F.log2(n)).alias("correlation"))
+
+
+def skew(ix: Index) -> DataFrame:
+    """One row: shards, points in the largest and the middle one, and their ratio: how
+    unevenly the tasks over shards are loaded."""
+    n = ix.shards.agg(F.count("*").alias("shards"), F.max("n").alias("largest"), F.percentile("n", F.lit(0.5)).alias("middle"))
+    return n.withColumn("skew", F.col("largest") / F.col("middle"))
+
+
+def read_cost(df: DataFrame) -> dict[str, int]:
+    """Files that a query reads, and the exchanges of its plan."""
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    return {"files": len(df.inputFiles()), "exchanges": plan.count("Exchange hashpartitioning") + plan.count("Exchange rangepartitioning") + plan.count("Exchange RoundRobin"), "broadcasts": plan.count("BroadcastExchange")}

@@ -7,7 +7,7 @@ import itertools
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from cubetrie.baselines import critbit, flat, kd, quadtree
+from cubetrie.baselines import critbit, flat, kd, layouts, quadtree
 from cubetrie.functions import bits, encode
 from cubetrie.operators import knn as nn
 from cubetrie.operators import layout, measures, update
@@ -319,6 +319,34 @@ def pivot_layers(spark, sf):
     return got.select("layer", F.col("HC").alias("hc"), F.col("LHC").alias("lhc"))
 
 
+@query(f"""WITH {nodes_cte(PS, 2, 16)}, a AS (SELECT n.layer, n.p0, n.p1, count(*) AS depth FROM n, generate_series(0, 15) g(z) JOIN n b ON b.layer = z AND b.p0 = (CASE WHEN z = 0 THEN 0 ELSE n.p0 >> CAST(n.layer - z AS BIGINT) END) AND b.p1 = (CASE WHEN z = 0 THEN 0 ELSE n.p1 >> CAST(n.layer - z AS BIGINT) END)
+WHERE z <= n.layer GROUP BY ALL) SELECT depth, count(*) AS n_nodes, max(layer) AS max_layer FROM a GROUP BY depth""")
+def node_depths(spark, sf):
+    ix = store.written(part_supp(spark, sf))
+    return layout.depths(ix).groupBy("depth").agg(F.count("*").alias("n_nodes"), F.max("layer").alias("max_layer"))
+
+
+@query(f"SELECT count(*) AS shards, max(n) AS largest, median(n) AS middle, round(max(n) / median(n), 9) AS skew FROM (SELECT count(*) AS n FROM ({PS}) GROUP BY d0 >> 8, d1 >> 8)")
+def shard_skew(spark, sf):
+    return _rounded(measures.skew(part_supp(spark, sf)))
+
+
+_FILES = {"none": "(d0 * 7 + d1) % 64", "linear": "d0 >> 5", "z": "z >> 13"}
+
+
+@query(" UNION ALL ".join(f"""SELECT '{name}' AS layout, count(*) AS files, count(*) FILTER (b0 >= 100 AND a0 <= 700 AND b1 >= 3 AND a1 <= 40) AS met, CAST(sum(CASE WHEN b0 >= 100 AND a0 <= 700 AND b1 >= 3 AND a1 <= 40 THEN n ELSE 0 END) AS BIGINT) AS rows_read, CAST(sum(f) AS BIGINT) AS rows_found
+FROM (SELECT {expr} AS file, count(*) AS n, count(*) FILTER (d0 BETWEEN 100 AND 700 AND d1 BETWEEN 3 AND 40) AS f, min(d0) AS a0, max(d0) AS b0, min(d1) AS a1, max(d1) AS b1 FROM (SELECT d0, d1, CAST({_ZSUM} AS BIGINT) AS z FROM ({PS})) GROUP BY 1)""" for name, expr in _FILES.items()))
+def layout_files_met(spark, sf):
+    """Files of three orders that a box meets."""
+    e = part_supp(spark, sf).entries.select("d0", "d1", F.col("zkey").alias("z"))
+    out = None
+    for name, expr in _FILES.items():
+        file = F.expr(expr.replace("d0 >> 5", "shiftright(d0, 5)").replace("z >> 13", "shiftright(z, 13)"))
+        x = layouts.files_met(e, file, ["d0", "d1"], {"d0": 100, "d1": 3}, {"d0": 700, "d1": 40}).select(F.lit(name).alias("layout"), "*")
+        out = x if out is None else out.unionByName(x)
+    return out
+
+
 @query(f"SELECT d0, d1 FROM ({PS})")
 def pack_unpack_shards(spark, sf):
     return sh.unpack_shards(sh.pack_shards(part_supp(spark, sf)), 2, 16)

@@ -344,7 +344,10 @@ def cte_recursive(spark, sf):
 
 @query()
 def sample_cut(spark, sf):
-    return table(spark, sf, "lineitem").sample(0.1, 7).agg(F.count("*").alias("n"))
+    """A sample of all rows, and one with a share of its own for each flag."""
+    li = table(spark, sf, "lineitem")
+    by_flag = li.sampleBy("l_returnflag", {"A": 0.2, "N": 0.05, "R": 0.1}, 7).groupBy("l_returnflag").agg(F.count("*").alias("n"))
+    return li.sample(0.1, 7).agg(F.count("*").alias("n")).select(F.lit("all").alias("part"), "n").unionByName(by_flag.select(F.col("l_returnflag").alias("part"), "n"))
 
 
 @query("SELECT l_returnflag, 16 - length(bin(bit_or(l_partkey) - bit_and(l_partkey))) AS shared FROM lineitem GROUP BY l_returnflag")
