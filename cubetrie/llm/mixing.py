@@ -43,33 +43,40 @@ def slim_rows(docs: DataFrame, seed: int = 42) -> DataFrame:
     return docs.select("doc_id", source_key("source").alias("skey"), word_count("text").alias("size"), row_hash("doc_id", "text", seed).alias("h"))
 
 
+def with_running(rows: DataFrame, order: list[str], sums: dict[str, Column]) -> DataFrame:
+    """``rows`` plus running sums over a global order that tells all rows apart. A range
+    of the order is one partition; its sums start at those of the ranges before."""
+    dealt = materialize(rows.repartitionByRange(*order).withColumn("part", F.spark_partition_id()), "ranges")
+    totals = dealt.groupBy("part").agg(*[F.sum(c).alias(f"{n}_all") for n, c in sums.items()])
+    earlier = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each range
+    starts = totals.select("part", *[F.coalesce(F.sum(f"{n}_all").over(earlier), F.lit(0)).alias(f"{n}_start") for n in sums])
+    inside = Window.partitionBy("part").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
+    out = dealt.withColumns({n: F.sum(c).over(inside) for n, c in sums.items()}).join(F.broadcast(starts), "part")
+    return out.withColumns({n: F.col(n) + F.col(f"{n}_start") for n in sums}).drop("part", *[f"{n}_start" for n in sums])
+
+
 def source_targets(slim: DataFrame, weights=WEIGHTS, share: float = 1.5, cap: float = 2.0) -> DataFrame:
     """(skey, source_size, target): ``share`` of all words dealt by weight, no
     source above ``cap`` times its own words, the excess dealt again by weight.
 
     The fixed point of that dealing is a water level: sources sorted by the level
-    at which they fill up, the first of them full. One row per source."""
-    one = Window.orderBy("skey")
+    at which they fill up, the first of them full. One row per source, of which there
+    may be any number."""
     n = len(weights)
     weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), ((F.col("nth") - 1) % n + 1).cast("int"))
-    up = Window.orderBy("level", "skey")
-    sources = (
-        slim.groupBy("skey").agg(F.sum("size").alias("source_size"))
-        .withColumn("nth", F.row_number().over(one))
-        .withColumn("w", weight)
-        .withColumn("full", F.col("source_size") * F.lit(float(cap)))
-        .withColumn("level", F.col("full") / F.col("w"))
-        .withColumn("budget", F.sum("source_size").over(Window.partitionBy()) * F.lit(float(share)))
-        .withColumn("w_all", F.sum("w").over(Window.partitionBy()))
-        .withColumn("full_before", F.sum("full").over(up) - F.col("full"))
-        .withColumn("w_before", F.sum("w").over(up) - F.col("w"))
-        # the level that the budget reaches if all sources before this one are full
-        .withColumn("reach", (F.col("budget") - F.col("full_before")) / (F.col("w_all") - F.col("w_before")))
-        # the first source that does not fill up sets the water level
-        .withColumn("water", F.min(F.when(F.col("level") > F.col("reach"), F.struct("level", "reach"))).over(Window.partitionBy())["reach"])
-    )
-    target = F.when(F.col("water").isNull() | (F.col("level") <= F.col("water")), F.col("full")).otherwise(F.col("water") * F.col("w"))
-    return sources.select("skey", "source_size", target.alias("target"))
+    sources = with_running(slim.groupBy("skey").agg(F.sum("size").alias("source_size")), ["skey"], {"nth": F.lit(1).cast("long")})
+    sources = sources.withColumn("w", weight).withColumn("full", F.col("source_size") * F.lit(float(cap))).withColumn("level", F.col("full") / F.col("w"))
+    filled = with_running(sources, ["level", "skey"], {"full_to": F.col("full"), "w_to": F.col("w")})
+    total = filled.agg(F.sum("source_size").alias("size"), F.sum("w").alias("w")).first()
+    if total["size"] is None:
+        return filled.select("skey", "source_size", F.col("full").alias("target"))
+    # the level that the budget reaches if all sources before this one are full
+    reach = (F.lit(total["size"] * float(share)) - (F.col("full_to") - F.col("full"))) / (F.lit(total["w"]) - (F.col("w_to") - F.col("w")))
+    # the first source that does not fill up sets the water level
+    first = filled.select("level", reach.alias("reach")).where("level > reach").agg(F.min(F.struct("level", "reach"))["reach"].alias("water")).first()
+    water = F.lit(first["water"]).cast("double")
+    target = F.when(water.isNull() | (F.col("level") <= water), F.col("full")).otherwise(water * F.col("w"))
+    return filled.select("skey", "source_size", target.alias("target"))
 
 
 def thresholds(slim: DataFrame, **kw) -> DataFrame:

@@ -385,6 +385,16 @@ def test_mixing(docs, rows, empty):
     assert mixing.mix_sizes(empty).count() == 0 and mixing.mix_rows(empty).count() == 0
 
 
+def test_targets_of_many_sources(spark):
+    rng = random.Random(3)
+    sizes = {f"s{i:03d}": rng.randrange(1, 2000) for i in range(150)} | {None: 77, "é": 5, "zero": 0}
+    rows = [(k, size) for k, size in sizes.items()]
+    slim = spark.createDataFrame(rows, "source string, size long").select(mixing.source_key("source").alias("skey"), "size").repartition(5)
+    got = {r.skey: r.target for r in mixing.source_targets(slim).collect()}
+    want = {("1" if k is None else "0" + k): t for k, t in target_by_rounds(sizes).items()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-6 for k in want)
+
+
 # ---- secrets ----------------------------------------------------------------
 
 
