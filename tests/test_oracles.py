@@ -40,4 +40,4 @@ def test_query_matches_sql(spark, data, duck, name):
 
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES)))
 def test_query_without_sql_runs(spark, data, name):
-    assert QUERIES[name](spark, data).count() >= 0
+    assert QUERIES[name](spark, data).count() > 0
