@@ -5,11 +5,11 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cubetrie.functions import bits
-from cubetrie.operators.build import Index, with_lcp
+from cubetrie.operators.build import Index, shard_reps
 
 #: Dense slots need 2^k places; above this many dimensions nodes are sparse.
 MAX_DENSE_K = 16
@@ -36,15 +36,20 @@ def _enclosing(lcp: np.ndarray, outside: int) -> tuple[np.ndarray, np.ndarray]:
 
 def parents(ix: Index) -> DataFrame:
     """(layer, prefix.., parent_layer): one pass over each shard in key order, and
-    one over the shards for the nodes above them; -1 for the root."""
+    one over the shards for the nodes above them; -1 for the root and, as they share no
+    bits with it, for nodes right below the root whose codes have bits above their width."""
     s = ix.spec
-    reps = _shard_reps(ix)
+    reps = shard_reps(ix)
     top = reps.select("shard", F.greatest("lcp_left", "lcp_right", F.lit(0)).alias("outside"))
     rows = ix.neighbours.select("shard", "zkey", "lcp_left", *s.codes).join(top, "shard")
     found = rows.groupBy("shard").applyInArrow(_parents_of(s.codes), _schema(s.k))
     above = reps.select(F.lit("").alias("shard"), "zkey", "lcp_left", F.lit(-1).alias("outside"), *s.codes).groupBy("shard").applyInArrow(_parents_of(s.codes), _schema(s.k))
     both = found.unionByName(above).where("layer > 0")
-    both = both.select("layer", F.greatest("parent_layer", F.lit(0)).alias("parent_layer"), *[bits.prefix(f"d{i}", F.col("layer"), s.w).alias(f"p{i}") for i in range(s.k)])
+    outer = F.lit(0)
+    for a in bits.above(s.codes, s.w):
+        outer = F.when(a != 0, F.lit(-1)).otherwise(outer)
+    own = F.when(F.col("parent_layer") >= 1, F.col("parent_layer")).otherwise(outer)
+    both = both.select("layer", own.alias("parent_layer"), *[bits.prefix(f"d{i}", F.col("layer"), s.w).alias(f"p{i}") for i in range(s.k)])
     root = ix.shards.limit(1).select(F.lit(0).alias("layer"), F.lit(-1).alias("parent_layer"), *[F.lit(0).cast("long").alias(p) for p in ix.prefixes])
     return both.unionByName(root)
 
@@ -53,12 +58,6 @@ def _schema(k: int) -> str:
     return "layer int, parent_layer int, " + ", ".join(f"d{i} long" for i in range(k))
 
 
-def _shard_reps(ix: Index) -> DataFrame:
-    s = ix.spec
-    reps = ix.shards.select("shard", F.col("min_zkey").alias("zkey"), *[F.when(F.col("shard_layer") == 0, F.lit(0).cast("long")).otherwise(F.call_function("shiftleft", F.col(f"p{i}"), (F.lit(s.w) - F.col("shard_layer")).cast("int"))).alias(f"d{i}") for i in range(s.k)])
-    return with_lcp(reps, s.codes, s.w, Window.orderBy("zkey"))  # as many rows as shards
-
-
 def _parents_of(codes):
     def passed(key, t):
         t = t.sort_by("zkey")
@@ -119,20 +118,27 @@ def depths(ix: Index, nodes: DataFrame | None = None) -> DataFrame:
 
 def slots(ix: Index) -> DataFrame:
     """(layer, prefix.., addr, kind, child_layer): the used slots of every node;
-    kind is ``postfix`` or ``node``."""
+    kind is ``postfix`` or ``node``. A slot of the root with several nodes behind it,
+    whose codes differ above their width, has no child layer."""
     s = ix.spec
-    top = _shard_reps(ix).select("shard", F.greatest("lcp_left", "lcp_right", F.lit(0)).alias("outer"))
+    top = shard_reps(ix).select("shard", F.greatest("lcp_left", "lcp_right", F.lit(0)).alias("outer"))
     own = F.greatest("lcp_left", "lcp_right")
     owned = ix.neighbours.select("shard", own.alias("own"), *s.codes).join(top, "shard").withColumn("layer", F.when(F.col("own") >= 0, F.col("own")).otherwise(F.col("outer")))
     postfixes = owned.select("layer", *[bits.prefix(c, F.col("layer"), s.w).alias(f"p{i}") for i, c in enumerate(s.codes)], bits.address(s.codes, F.col("layer"), s.w).alias("addr"), F.lit("postfix").alias("kind"), F.lit(None).cast("int").alias("child_layer"))
-    inner = parents(ix).where("parent_layer >= 0").withColumn("gap", F.col("layer") - F.col("parent_layer"))
+    inner = parents(ix).where("layer > 0").withColumn("parent_layer", F.greatest("parent_layer", F.lit(0))).withColumn("gap", F.col("layer") - F.col("parent_layer"))
     bit = lambda p: F.call_function("shiftrightunsigned", F.col(p), (F.col("gap") - 1).cast("int")).bitwiseAND(F.lit(1).cast("long"))
     addr = None
     for i, p in enumerate(ix.prefixes):
         t = F.shiftleft(bit(p), s.k - 1 - i)
         addr = t if addr is None else addr.bitwiseOR(t)
-    subs = inner.select(F.col("parent_layer").alias("layer"), *[F.call_function("shiftrightunsigned", F.col(p), F.col("gap").cast("int")).alias(p) for p in ix.prefixes], addr.alias("addr"), F.lit("node").alias("kind"), F.col("layer").alias("child_layer"))
-    return postfixes.unionByName(subs)
+    up = lambda p: F.when(F.col("parent_layer") == 0, F.lit(0).cast("long")).otherwise(F.call_function("shiftrightunsigned", F.col(p), F.col("gap").cast("int")))
+    subs = inner.select(F.col("parent_layer").alias("layer"), *[up(p).alias(p) for p in ix.prefixes], addr.alias("addr"), F.lit("node").alias("kind"), F.col("layer").alias("child_layer"))
+    every = postfixes.unionByName(subs)
+    if s.w == 64:
+        return every
+    alone = F.count("*") == 1
+    kind, child = F.when(alone, F.first("kind")).otherwise(F.lit("node")), F.when(alone, F.first("child_layer"))
+    return every.groupBy("layer", *ix.prefixes, "addr").agg(kind.alias("kind"), child.alias("child_layer"))
 
 
 def dense_slots(ix: Index, nodes: DataFrame, used: DataFrame | None = None) -> DataFrame:

@@ -11,8 +11,9 @@ from cubetrie.operators.packing import addresses, pack, unpack
 
 
 def pack_shards(ix: Index) -> DataFrame:
-    """(shard, n, head, body, body_bits): the two bit strings of each shard, and how
-    many bits of the body are used: those that the size measure counts."""
+    """(shard, n, head, body, body_bits, above): the two bit strings of each shard, how
+    many bits of the body are used: those that the size measure counts, and the bits that
+    the codes of the shard have above their width."""
     k, w = ix.spec.k, ix.spec.w
 
     def packed(key, t):
@@ -20,10 +21,11 @@ def pack_shards(ix: Index) -> DataFrame:
         points = np.stack([t[f"d{i}"].to_numpy() for i in range(k)], axis=1)
         # keys put negative codes first, slots last
         points = points[np.argsort(addresses(points, np.zeros(len(points), np.int64), w), kind="stable")]
+        high = points[0] >> w if w < 64 else np.zeros(k, np.int64)  # one for a shard
         head, body, bits = pack(points, k, w)
-        return pa.table({"shard": t["shard"].slice(0, 1), "n": pa.array([t.num_rows], pa.int64()), "head": pa.array([head], pa.binary()), "body": pa.array([body], pa.binary()), "body_bits": pa.array([bits], pa.int64())})
+        return pa.table({"shard": t["shard"].slice(0, 1), "n": pa.array([t.num_rows], pa.int64()), "head": pa.array([head], pa.binary()), "body": pa.array([body], pa.binary()), "body_bits": pa.array([bits], pa.int64()), "above": pa.array([high], pa.list_(pa.int64()))})
 
-    return ix.entries.select("shard", "zkey", *ix.spec.codes).groupBy("shard").applyInArrow(packed, "shard string, n long, head binary, body binary, body_bits long")
+    return ix.entries.select("shard", "zkey", *ix.spec.codes).groupBy("shard").applyInArrow(packed, "shard string, n long, head binary, body binary, body_bits long, above array<long>")
 
 
 def unpack_shards(shards: DataFrame, k: int, w: int) -> DataFrame:
@@ -31,8 +33,8 @@ def unpack_shards(shards: DataFrame, k: int, w: int) -> DataFrame:
 
     def read(batches):
         for b in batches:
-            for head, body in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                points = unpack(head, body, k, w)
+            for head, body, above in zip(*[c.to_pylist() for c in b.columns]):
+                points = unpack(head, body, k, w) | (np.array(above, np.int64) << min(w, 63))
                 yield pa.RecordBatch.from_arrays([pa.array(points[:, i]) for i in range(k)], names=[f"d{i}" for i in range(k)])
 
-    return shards.select("head", "body").mapInArrow(read, ", ".join(f"d{i} long" for i in range(k)))
+    return shards.select("head", "body", "above").mapInArrow(read, ", ".join(f"d{i} long" for i in range(k)))
