@@ -42,3 +42,13 @@ def test_streams_hold_no_rows_in_the_driver(spark, data, name):
     before = held()
     QUERIES[name](spark, data)
     assert held() - before <= 1
+
+
+@pytest.mark.parametrize("name", ["cte_recursive", "slot_filter", "space_models", "table4_bits", "udtf_slots"])
+def test_queries_read_a_given_table(spark, data, name):
+    assert [f.rsplit("/", 1)[-1] for f in QUERIES[name](spark, data).inputFiles()] == ["lineitem.parquet"]
+
+
+def test_bit_patterns_at_the_exponent_border(spark, data):
+    got = {r.x: r.code for r in QUERIES["table4_bits"](spark, data).collect()}
+    assert {0.39999: 4600877199177713619, 0.4: 4600877379321698714, 0.5: 4602678819172646912}.items() <= got.items()
