@@ -113,7 +113,7 @@ def links(nodes: DataFrame) -> DataFrame:
     nodes = nodes.repartition(-(-nodes.count() // KEYED_ROWS) or 1)  # each makes over a hundred keys
     own, near = _keyed(nodes, False).withColumnRenamed("fp", "a"), _keyed(nodes, True).withColumnRenamed("fp", "b")
     close = (F.col("a") < F.col("b")) & (F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= DISTANCE)
-    return own.join(near, (own.k == near.k) & close).select("a", "b").distinct()
+    return own.hint("merge").join(near, (own.k == near.k) & close).select("a", "b").distinct()
 
 
 def _grouped(prints: DataFrame) -> DataFrame:
@@ -127,10 +127,10 @@ def near_duplicates(docs: DataFrame, text_col="text", id_col="doc_id", shingle:
     """(doc_id, fp, component_id) for every document."""
     prints = materialize(fingerprints(docs, text_col, id_col, shingle), "fp")
     least = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count("*").alias("n")), "least")
-    joined = _grouped(prints).join(least, "fp")
+    joined = _grouped(prints).hint("merge").join(least, "fp")
     named = joined.groupBy("label").agg(F.min("least").alias("c"))
-    changed = joined.join(named, "label").select("fp", F.col("c").alias("linked"))
-    whole = materialize(least.join(changed, "fp", "left").select("fp", "n", F.coalesce("linked", "least").alias("component_id")), "whole")
+    changed = joined.join(named.hint("merge"), "label").select("fp", F.col("c").alias("linked"))
+    whole = materialize(least.join(changed.hint("merge"), "fp", "left").select("fp", "n", F.coalesce("linked", "least").alias("component_id")), "whole")
     return joined_by_hot_key(prints, whole, "fp", "n").select("doc_id", "fp", "component_id")
 
 
@@ -144,7 +144,7 @@ def joined_by_hot_key(rows: DataFrame, table: DataFrame, key: str, n: str) -> Da
     hot = table.where(F.col(n) > limit).drop(n)
     mark = F.broadcast(hot.select(key).withColumn("_hot", F.lit(True)))  # HOT_KEYS rows at most
     split = rows.join(mark, key, "left")
-    cold = split.where("_hot IS NULL").drop("_hot").join(table.where(F.col(n) <= limit).drop(n), key)
+    cold = split.where("_hot IS NULL").drop("_hot").join(table.where(F.col(n) <= limit).drop(n).hint("merge"), key)
     return cold.unionByName(rows.join(F.broadcast(hot), key))  # HOT_KEYS rows at most
 
 
