@@ -43,7 +43,8 @@ def parents(ix: Index) -> DataFrame:
     top = reps.select("shard", F.greatest("lcp_left", "lcp_right", F.lit(0)).alias("outside"))
     rows = ix.neighbours.select("shard", "zkey", "lcp_left", *s.codes).join(top, "shard")
     found = rows.groupBy("shard").applyInArrow(_parents_of(s.codes), _schema(s.k))
-    above = reps.select(F.lit("").alias("shard"), "zkey", "lcp_left", F.lit(-1).alias("outside"), *s.codes).groupBy("shard").applyInArrow(_parents_of(s.codes), _schema(s.k))
+    high = [a.alias(f"a{i}") for i, a in enumerate(bits.above(s.codes, s.w))]  # shards are ordered by these first
+    above = reps.select(F.lit("").alias("shard"), *high, "zkey", "lcp_left", F.lit(-1).alias("outside"), *s.codes).groupBy("shard").applyInArrow(_parents_of(s.codes, [f"a{i}" for i in range(len(high))]), _schema(s.k))
     both = found.unionByName(above).where("layer > 0")
     outer = F.lit(0)
     for a in bits.above(s.codes, s.w):
@@ -58,9 +59,9 @@ def _schema(k: int) -> str:
     return "layer int, parent_layer int, " + ", ".join(f"d{i} long" for i in range(k))
 
 
-def _parents_of(codes):
+def _parents_of(codes, high=()):
     def passed(key, t):
-        t = t.sort_by("zkey")
+        t = t.sort_by([(c, "ascending") for c in (*high, "zkey")])
         layer, parent, keep = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
         if t.num_rows > 1:
             lcp = t["lcp_left"].to_numpy()[1:].astype(np.int64)

@@ -36,6 +36,23 @@ def test_keys_wider_than_declared(spark, wide, name):
     assert plain(tuple(r) for r in df.select(*cols).collect()) == plain(want)
 
 
+def test_nodes_above_shards_follow_the_bits_above_the_width(spark):
+    from cubetrie.operators import layout
+    from cubetrie.operators.build import build, nodes_by_layers, root_slots
+    from cubetrie.spec import CubeSpec
+
+    spec = CubeSpec(("d0", "d1"), (6, 6))
+    points = spark.range(400).selectExpr("id * 7919 % 500 AS d0", "id * 104729 % 300 AS d1")
+    ix = build(points, spec, layers=3, encoded=True)
+    rows = lambda df, *c: sorted(tuple(r) for r in df.select(*c).collect())
+    key = ["layer", "p0", "p1"]
+    assert rows(layout.parents(ix), *key) == rows(nodes_by_layers(ix.entries, spec), *key)
+    assert rows(layout.slots(ix).where("layer = 0"), "addr") == rows(root_slots(ix).selectExpr("a0 * 2 + a1 AS addr"), "addr")
+    nodes = rows(ix.nodes, *key)
+    up = {n: max((z for z in range(n[0]) if (z, n[1] >> (n[0] - z), n[2] >> (n[0] - z)) in nodes), default=-1) for n in nodes}
+    assert {tuple(r[:3]): r[3] for r in rows(layout.parents(ix), *key, "parent_layer")} == up
+
+
 @pytest.mark.parametrize("name", ["stream_dedupe", "stream_sinks", "stream_static_box", "stream_events_session"])
 def test_streams_hold_no_rows_in_the_driver(spark, data, name):
     held = lambda: sum(spark.table(t.name).count() for t in spark.catalog.listTables() if t.isTemporary and t.name.startswith(("stream_", "sink_")))
