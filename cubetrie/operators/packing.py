@@ -147,6 +147,19 @@ def pack(points: np.ndarray, k: int, w: int) -> tuple[bytes, bytes, int]:
     for i, (values, width) in enumerate(((shape.layer, LAYER_BITS), (dense, 1), (used, k + 1))):
         head.put(values, width, np.ones(len(nodes), np.int64), nodes, i)
     head.put(shape.child >= 0, 1, np.full(len(shape.of), 2), np.arange(len(shape.of)), 0)
+    return head.bits()[0], *body_of(shape, points, k, w)
+
+
+def below_root(shape: Shape, outside: int) -> Shape:
+    """``shape`` less its root and the root's slots: a part of a larger trie. ``outside``
+    is the layer of the node that its top nodes hang on, -1 if they keep no infix."""
+    of, above = shape.of > 0, shape.above[1:]
+    return Shape(shape.layer[1:], np.where(above <= 0, outside, above), shape.first[1:], shape.of[of] - 1, shape.addr[of], shape.child[of], shape.point[of])
+
+
+def body_of(shape: Shape, points: np.ndarray, k: int, w: int) -> tuple[bytes, int]:
+    """The strings of the nodes of ``shape`` end to end, and their bits."""
+    n, nodes, dense = len(points), np.arange(len(shape.layer)), dense_nodes(shape, k, w)
     body = Writer()
     infix = np.where(shape.above < 0, 0, shape.layer - shape.above - 1)
     low = lambda x, width: x.astype(np.uint64) & ((np.uint64(1) << width.astype(np.uint64)) - np.uint64(1))
@@ -175,7 +188,7 @@ def pack(points: np.ndarray, k: int, w: int) -> tuple[bytes, bytes, int]:
         own, width = behind[tails], w - 1 - shape.layer[every[tails]]
         value = np.where(own >= 0, points[np.maximum(own, 0), i] if n else 0, 0)
         body.put(low(value, width), width, every[tails], 2, address[tails], i)
-    return head.bits()[0], *body.bits()
+    return body.bits()
 
 
 def _field(bits: np.ndarray, starts: np.ndarray, widths: np.ndarray) -> np.ndarray:

@@ -36,6 +36,26 @@ def test_keys_wider_than_declared(spark, wide, name):
     assert plain(tuple(r) for r in df.select(*cols).collect()) == plain(want)
 
 
+def test_whole_set_is_packed_by_shards(spark, wide):
+    path, con = wide
+    got = QUERIES["packed_bits_whole"](spark, path).collect()
+    assert [(r.n, r.bits, r.bytes) for r in got] == con.execute(f"SELECT n, bits, bytes FROM ({ORACLES['packed_bits_whole']})").fetchall()
+
+
+@pytest.mark.parametrize("layers", [0, 3, 5])
+def test_parts_of_a_set_have_the_bits_of_the_whole(spark, layers):
+    from cubetrie.operators import shards
+    from cubetrie.operators.build import build
+    from cubetrie.spec import CubeSpec
+
+    points = spark.range(400).selectExpr("id * 7919 % 64 AS d0", "id * 104729 % 61 AS d1", "id % 7 AS d2")
+    packed = lambda z: build(points, CubeSpec(("d0", "d1", "d2"), (6, 6, 6)), layers=z, encoded=True)
+    whole = shards.pack_shards(packed(0)).first()
+    parts = shards.pack_whole(packed(layers)).collect()
+    assert (sum(r.n for r in parts), sum(r.body_bits for r in parts)) == (whole.n, whole.body_bits)
+    assert all(len(r.body) == -(-r.body_bits // 8) for r in parts) and (len(parts) > 3 or layers != 3)
+
+
 def test_nodes_above_shards_follow_the_bits_above_the_width(spark):
     from cubetrie.operators import layout
     from cubetrie.operators.build import build, nodes_by_layers, root_slots
