@@ -1,7 +1,9 @@
 """Near copies by the Jaccard similarity of word shingles.
 
 Two texts are near copies if their sets of five-word shingles (lower case, hashed
-to 64 bits) have a similarity of ``SIMILARITY`` or more. Candidates share one of
+to 64 bits) have a similarity of ``SIMILARITY`` or more. First candidates are those
+whose SimHash fingerprints the Golay search finds within three bits (``simhash``). At a
+similarity of 0.8 most fingerprints are further apart; further candidates share one of
 ``BANDS`` keys, each the hash of ``ROWS`` minima of the set under different
 multipliers: a pair at 0.8 shares none with a chance of (1 - 0.8^4)^32, 5 in 10^8.
 Every candidate is verified on the whole sets.
@@ -67,22 +69,38 @@ def band_keys(shingles: np.ndarray) -> np.ndarray:
 
 
 def _sketches(rows: DataFrame) -> DataFrame:
-    """(_id, _th, node, n, bands) of (_id, _th, text)."""
+    """(_id, _th, node, n, bands, fp) of (_id, _th, text)."""
 
     def sketched(batches):
         for b in batches:
-            nodes, sizes, bands = [], [], []
+            nodes, sizes, bands, prints = [], [], [], []
             for t in b.column(2):
+                prints.append(simhash.fingerprint(t.as_py()))
                 s = shingle_set(t.as_py())
                 nodes.append(xxhash.xxh128_digest(s.tobytes()))
                 sizes.append(len(s))
                 bands.append(band_keys(s))
             flat = pa.array(np.concatenate([*bands, np.zeros(0, np.int64)]))
             ends = pa.array(np.cumsum([0, *map(len, bands)]).astype(np.int32))
-            columns = [b.column(0), b.column(1), pa.array(nodes, pa.binary()), pa.array(sizes, pa.int32()), pa.ListArray.from_arrays(ends, flat)]
-            yield pa.RecordBatch.from_arrays(columns, names=["_id", "_th", "node", "n", "bands"])
+            columns = [b.column(0), b.column(1), pa.array(nodes, pa.binary()), pa.array(sizes, pa.int32()), pa.ListArray.from_arrays(ends, flat), pa.array(np.array(prints, np.uint64).view(np.int64))]
+            yield pa.RecordBatch.from_arrays(columns, names=["_id", "_th", "node", "n", "bands", "fp"])
 
-    return rows.mapInArrow(sketched, "_id long, _th long, node binary, n int, bands array<long>")
+    return rows.mapInArrow(sketched, "_id long, _th long, node binary, n int, bands array<long>, fp long")
+
+
+def _nodes(sketches: DataFrame) -> DataFrame:
+    """A row for each set, with the first of its texts."""
+    return sketches.groupBy("node").agg(F.min(F.struct("_id", "_th")).alias("least"), F.first("n").alias("n"), F.first("bands").alias("bands"), F.min("fp").alias("fp"))
+
+
+def _simhash_pairs(nodes: DataFrame) -> DataFrame:
+    """(a, b): nodes whose fingerprints are within three bits, of all nodes of a
+    fingerprint the first; the others of a fingerprint are held against it."""
+    firsts = materialize(nodes.groupBy("fp").agg(F.min("node").alias("first"), F.count("*").alias("m")), "fp")
+    same = simhash.joined_by_hot_key(nodes.select("fp", "node"), firsts, "fp", "m").where("node <> first").select(F.col("first").alias("a"), F.col("node").alias("b"))
+    of = lambda fp, end: firsts.select(F.col("fp").alias(fp), F.col("first").alias(end)).hint("merge")
+    close = simhash.links(firsts).withColumnsRenamed({"a": "x", "b": "y"})
+    return same.union(close.join(of("x", "a"), "x").join(of("y", "b"), "y").select("a", "b"))
 
 
 def _sets(rows: DataFrame) -> DataFrame:
@@ -162,14 +180,16 @@ def _links(nodes: DataFrame, rows: DataFrame) -> DataFrame:
     sizes = materialize(keys.groupBy("key").agg(F.count("*").alias("m")).where("m > 1"), "buckets")
     shared = materialize(simhash.joined_by_hot_key(keys, sizes.withColumn("size", F.col("m")), "key", "m"), "shared")
     central = shared.groupBy("node").agg(F.sum("size").alias("met"))
-    reps = nodes.join(central, "node").select("node", "least.*")
+    alike = materialize(_simhash_pairs(nodes), "simhash")
+    asked = central.select("node").union(alike.select("a")).union(alike.select("b")).distinct()
+    reps = nodes.join(asked, "node").select("node", "least.*")
     sets = materialize(_sets(rows.join(reps, ["_id", "_th"]).dropDuplicates(["node"]).select("node", "text")), "sets")
 
     placed = materialize(shared.join(central, "node"), "central")
     pivots = placed.groupBy("key").agg(F.max(F.struct("met", "node"))["node"].alias("pivot"), F.count("*").alias("m"))
     pairs = simhash.joined_by_hot_key(placed.select("key", "node"), materialize(pivots, "pivots"), "key", "m").where("node <> pivot").select("pivot", "node").distinct()
     stars = materialize(_held_against_pivots(materialize(pairs, "pairs"), sets), "stars")
-    links = materialize(stars.where("linked").select(F.col("pivot").alias("a"), F.col("node").alias("b")), "links")
+    links = materialize(stars.where("linked").select(F.col("pivot").alias("a"), F.col("node").alias("b")).union(_alike(alike, sets)), "links")
     labels = connected_components(links)
 
     # prefixes of nodes in different components of one pivot
@@ -196,7 +216,7 @@ def keep_one_of_each(docs: DataFrame, text_col="text", id_col="doc_id") -> DataF
     rows, i, t = simhash.marked(docs, text_col, id_col)
     rows = rows.select(F.col(i).alias("_id"), F.col(t).alias("_th"), F.col(text_col).alias("text"))
     sketches = materialize(_sketches(rows), "sketches")
-    nodes = materialize(sketches.groupBy("node").agg(F.min(F.struct("_id", "_th")).alias("least"), F.first("n").alias("n"), F.first("bands").alias("bands")), "nodes")
+    nodes = materialize(_nodes(sketches), "nodes")
     labels = connected_components(materialize(_links(nodes, rows), "links"))
     label = F.coalesce(F.col("label"), F.col("node"))
     winners = nodes.select("node", "least").join(labels, "node", "left").groupBy(label.alias("label")).agg(F.min("least").alias("w")).select("w._id", "w._th").distinct()

@@ -303,6 +303,17 @@ def test_pipeline_drops_near_copies_beyond_three_bits(spark, docs, rows, empty):
     assert kept.columns == docs.columns and nearcopies.keep_one_of_each(empty).count() == 0
 
 
+def test_near_copies_are_linked_by_simhash(spark):
+    """Without minima the search by fingerprints links what it finds, and only near copies."""
+    rng = random.Random(5)
+    base = " ".join(f"w{rng.randrange(3000)}" for _ in range(400))
+    near = next(t for t in iter(lambda: edited(rng, base, 1), None) if 0 < (plain_fingerprint(t) ^ plain_fingerprint(base)).bit_count() <= 3)
+    rows = spark.createDataFrame([(1, 1, base), (2, 2, near), (3, 3, edited(rng, base, 200)), (4, 4, None)], "_id long, _th long, text string")
+    nodes = nearcopies._nodes(nearcopies._sketches(rows)).withColumn("bands", F.array().cast("array<long>")).cache()
+    name = {r.node: r.least._id for r in nodes.collect()}
+    assert [{name[r.a], name[r.b]} for r in nearcopies._links(nodes, rows).collect()] == [{1, 2}]
+
+
 # ---- sharding ---------------------------------------------------------------
 
 
