@@ -198,15 +198,25 @@ def _links(nodes: DataFrame, rows: DataFrame) -> DataFrame:
     strange = labelled.where("label <> home").select("pivot").distinct()
     tokens = labelled.join(strange, "pivot", "left_semi").select("node", "n", "label", (F.col("label") == F.col("home")).alias("at_home"), "pivot", F.posexplode("prefix").alias("at", "shingle"))
     tokens = materialize(tokens.withColumn("token", F.xxhash64("pivot", "shingle")).drop("pivot", "shingle"), "tokens")
+    rest = _candidates(tokens).distinct()
+    return links.union(_alike(rest, sets))
+
+
+def _candidates(tokens: DataFrame) -> DataFrame:
+    """(a, b), a < b: nodes of different components that share a token (token, node, n,
+    label, at_home, at) where it stands early enough. Tokens with the same nodes, as those
+    of a passage that many texts have, name the same pairs: they are one, at the first
+    place that a node has any of them."""
     # a prefix matters where two components share it, and then only what leaves the pivot's own
-    mixed = tokens.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("token")
-    x = tokens.join(mixed, "token", "left_semi")
+    same = [F.bit_xor(F.xxhash64("node", F.lit(i))).alias(f"s{i}") for i in (0, 1)]
+    mixed = tokens.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count("*").alias("m"), *same).where("lo <> hi")
+    x = tokens.join(mixed.select(F.col("token"), F.struct("m", "s0", "s1").alias("of")), "token").groupBy(F.col("of").alias("token"), "node")
+    x = materialize(x.agg(F.min("at").alias("at"), F.first("n").alias("n"), F.first("label").alias("label"), F.every("at_home").alias("at_home")), "classes")
     y = x.select("token", F.col("node").alias("b"), F.col("n").alias("n_b"), F.col("label").alias("label_b"), F.col("at").alias("at_b"), F.col("at_home").alias("home_b"))
     least = F.expr(f"((n + n_b) * {SIMILARITY[0]} + {sum(SIMILARITY) - 1}) DIV {sum(SIMILARITY)}")
     able = (F.col("n") - F.col("at") >= least) & (F.col("n_b") - F.col("at_b") >= least) & (F.col("label") != F.col("label_b"))
     once = F.col("home_b") | (F.col("node") < F.col("b"))
-    rest = x.where("NOT at_home").join(y, "token").where(able & once).select(F.least("node", "b").alias("a"), F.greatest("node", "b").alias("b")).distinct()
-    return links.union(_alike(rest, sets))
+    return x.where("NOT at_home").join(y, "token").where(able & once).select(F.least("node", "b").alias("a"), F.greatest("node", "b").alias("b"))
 
 
 def keep_one_of_each(docs: DataFrame, text_col="text", id_col="doc_id") -> DataFrame:

@@ -314,6 +314,14 @@ def test_near_copies_are_linked_by_simhash(spark):
     assert [{name[r.a], name[r.b]} for r in nearcopies._links(nodes, rows).collect()] == [{1, 2}]
 
 
+def test_a_shared_passage_names_a_pair_once(spark):
+    """Tokens with the same nodes make one pair of each two nodes, not one for each token."""
+    rows = [(t, bytes([v]), 100, bytes([v]), v == 0, t + v % 2) for t in range(10) for v in range(6)] + [(50, bytes([v]), 100, bytes([v]), False, 3) for v in (1, 2)]
+    tokens = spark.createDataFrame(rows, "token long, node binary, n long, label binary, at_home boolean, at int")
+    found = [(r.a[0], r.b[0]) for r in nearcopies._candidates(tokens).collect()]
+    assert set(found) == {(i, j) for i in range(6) for j in range(i + 1, 6)} and len(found) == 16
+
+
 # ---- sharding ---------------------------------------------------------------
 
 
