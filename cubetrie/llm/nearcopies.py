@@ -19,7 +19,9 @@ all links that matter:
    share a prefix. Put the shingles that the pivot lacks first and the others after
    them: two sets of a similarity of 0.8 share a shingle among the first fifth of
    each, and where it stands bounds what they can share at all. Copies edited too
-   much to be linked begin with shingles of their own, and so meet nobody.
+   much to be linked begin with shingles of their own, and so meet nobody. Of those
+   that meet, a pair is made only if the parities of the two sets, which differ in no
+   more bits than the sets in shingles, leave room for the similarity.
 
 No pair is made for each two members of a group.
 
@@ -49,6 +51,8 @@ _FACTORS = _random.integers(0, 1 << 64, (BANDS * ROWS, 1), np.uint64) | np.uint6
 CHUNK = 1024
 #: Nodes of a pivot that one copy of its set is joined with.
 STAR_ROWS = 4096
+#: Longs of a set's parity.
+PARITY = 8
 
 
 def shingle_set(text: str | None) -> np.ndarray:
@@ -68,6 +72,14 @@ def band_keys(shingles: np.ndarray) -> np.ndarray:
     return np.array([xxhash.xxh64_intdigest(r.tobytes(), band) for band, r in enumerate(rows)], np.uint64).view(np.int64)
 
 
+def parity(shingles: np.ndarray) -> np.ndarray:
+    """``PARITY`` longs: bit i tells whether an odd number of the shingles fall on it.
+    A shingle that only one of two sets has changes one bit, so the parities of two sets
+    differ in as many bits as the sets in shingles at most."""
+    on = np.bincount((shingles % np.uint64(64 * PARITY)).astype(np.int64), minlength=64 * PARITY) & 1
+    return np.packbits(on.astype(np.uint8)).view(np.int64)
+
+
 def _sketches(rows: DataFrame) -> DataFrame:
     """(_id, _th, node, n, bands, fp) of (_id, _th, text)."""
 
@@ -104,14 +116,15 @@ def _simhash_pairs(nodes: DataFrame) -> DataFrame:
 
 
 def _sets(rows: DataFrame) -> DataFrame:
-    """(node, shingles) of (node, text)."""
+    """(node, shingles, parity) of (node, text)."""
 
     def hashed(batches):
         for b in batches:
-            got = pa.array([shingle_set(t.as_py()).tobytes() for t in b.column(1)], pa.binary())
-            yield pa.RecordBatch.from_arrays([b.column(0), got], names=["node", "shingles"])
+            got = [shingle_set(t.as_py()) for t in b.column(1)]
+            sets, parities = pa.array([s.tobytes() for s in got], pa.binary()), pa.array([parity(s) for s in got], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([b.column(0), sets, parities], names=["node", "shingles", "parity"])
 
-    return rows.mapInArrow(hashed, "node binary, shingles binary")
+    return rows.mapInArrow(hashed, "node binary, shingles binary, parity array<long>")
 
 
 def _least_shared(m, n):
@@ -155,7 +168,7 @@ def _held_against_pivots(pairs: DataFrame, sets: DataFrame) -> DataFrame:
             flat = pa.array(np.concatenate([*first, np.zeros(0, np.int64)]))
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(sizes, pa.int64()), pa.array(linked, pa.bool_()), pa.ListArray.from_arrays(ends, flat)], names=["pivot", "node", "n", "linked", "prefix"])
 
-    both = dealt.select("pivot", "copy", "node").join(pivots, ["pivot", "copy"]).join(sets, "node")
+    both = dealt.select("pivot", "copy", "node").join(pivots, ["pivot", "copy"]).join(sets.select("node", "shingles"), "node")
     return both.select("pivot", "node", "shingles", "of_pivot").mapInArrow(held, "pivot binary, node binary, n long, linked boolean, prefix array<long>")
 
 
@@ -198,23 +211,29 @@ def _links(nodes: DataFrame, rows: DataFrame) -> DataFrame:
     strange = labelled.where("label <> home").select("pivot").distinct()
     tokens = labelled.join(strange, "pivot", "left_semi").select("node", "n", "label", (F.col("label") == F.col("home")).alias("at_home"), "pivot", F.posexplode("prefix").alias("at", "shingle"))
     tokens = materialize(tokens.withColumn("token", F.xxhash64("pivot", "shingle")).drop("pivot", "shingle"), "tokens")
-    rest = _candidates(tokens).distinct()
+    rest = _candidates(tokens, sets.select("node", "parity")).distinct()
     return links.union(_alike(rest, sets))
 
 
-def _candidates(tokens: DataFrame) -> DataFrame:
+def _candidates(tokens: DataFrame, parities: DataFrame | None = None) -> DataFrame:
     """(a, b), a < b: nodes of different components that share a token (token, node, n,
     label, at_home, at) where it stands early enough. Tokens with the same nodes, as those
     of a passage that many texts have, name the same pairs: they are one, at the first
-    place that a node has any of them."""
+    place that a node has any of them. With ``parities`` (node, parity) nodes whose
+    parities differ in more bits than similar sets in shingles make no pair."""
     # a prefix matters where two components share it, and then only what leaves the pivot's own
     same = [F.bit_xor(F.xxhash64("node", F.lit(i))).alias(f"s{i}") for i in (0, 1)]
     mixed = tokens.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count("*").alias("m"), *same).where("lo <> hi")
     x = tokens.join(mixed.select(F.col("token"), F.struct("m", "s0", "s1").alias("of")), "token").groupBy(F.col("of").alias("token"), "node")
-    x = materialize(x.agg(F.min("at").alias("at"), F.first("n").alias("n"), F.first("label").alias("label"), F.every("at_home").alias("at_home")), "classes")
-    y = x.select("token", F.col("node").alias("b"), F.col("n").alias("n_b"), F.col("label").alias("label_b"), F.col("at").alias("at_b"), F.col("at_home").alias("home_b"))
+    x = x.agg(F.min("at").alias("at"), F.first("n").alias("n"), F.first("label").alias("label"), F.every("at_home").alias("at_home"))
+    x = materialize(x if parities is None else x.join(parities.hint("merge"), "node"), "classes")
+    more = [] if parities is None else [F.col("parity").alias("parity_b")]
+    y = x.select(*more, "token", F.col("node").alias("b"), F.col("n").alias("n_b"), F.col("label").alias("label_b"), F.col("at").alias("at_b"), F.col("at_home").alias("home_b"))
     least = F.expr(f"((n + n_b) * {SIMILARITY[0]} + {sum(SIMILARITY) - 1}) DIV {sum(SIMILARITY)}")
     able = (F.col("n") - F.col("at") >= least) & (F.col("n_b") - F.col("at_b") >= least) & (F.col("label") != F.col("label_b"))
+    if parities is not None:
+        bits = sum((F.bit_count(F.col("parity")[i].bitwiseXOR(F.col("parity_b")[i])) for i in range(PARITY)), F.lit(0))
+        able = able & (bits <= F.col("n") + F.col("n_b") - 2 * least)
     once = F.col("home_b") | (F.col("node") < F.col("b"))
     return x.where("NOT at_home").join(y, "token").where(able & once).select(F.least("node", "b").alias("a"), F.greatest("node", "b").alias("b"))
 

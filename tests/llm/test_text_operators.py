@@ -322,6 +322,30 @@ def test_a_shared_passage_names_a_pair_once(spark):
     assert set(found) == {(i, j) for i in range(6) for j in range(i + 1, 6)} and len(found) == 16
 
 
+def test_parities_differ_by_no_more_than_sets():
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    for n, gone, more in ((1, 0, 1), (40, 5, 3), (400, 40, 40), (3000, 1500, 700), (0, 0, 9)):
+        x = np.unique(rng.integers(0, 1 << 64, n, np.uint64))
+        y = np.unique(np.concatenate([x[gone:], rng.integers(0, 1 << 64, more, np.uint64)]))
+        bits = np.bitwise_count((nearcopies.parity(x) ^ nearcopies.parity(y)).view(np.uint64)).sum()
+        assert bits <= gone + more and (n + more > 100 or bits > 0) and not nearcopies.parity(x[:0]).any()
+
+
+def test_a_family_of_edited_copies_makes_few_pairs(spark, monkeypatch):
+    """Copies too far from the family's text share much of it, but most are far from each other too."""
+    rng = random.Random(12)
+    base = " ".join(f"w{rng.randrange(3000)}" for _ in range(150))
+    texts = [base] + [edited(rng, base, n) for n in (1, 2, 3, 4, 5) for _ in range(30)]
+    made = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    alike, held = nearcopies._alike, []
+    monkeypatch.setattr(nearcopies, "_alike", lambda pairs, sets: held.append(pairs.count()) or alike(pairs, sets))
+    kept = nearcopies.keep_one_of_each(made).collect()
+    assert {(r.doc_id, r.text) for r in kept} == {min(g) for g in plain_near_copies(made.collect())}
+    assert len(held) == 2 and held[1] < 3 * len(texts)
+
+
 # ---- sharding ---------------------------------------------------------------
 
 
