@@ -81,6 +81,16 @@ def test_streams_hold_no_rows_in_the_driver(spark, data, name):
     assert held() - before <= 1
 
 
+def test_sessions_are_written_once_and_are_those_of_several_batches(spark, data):
+    from cubetrie.queries import streams
+    from cubetrie.streaming import ingest
+
+    once = QUERIES["stream_events_session"](spark, data)
+    assert {f.split("/batch=")[1].split("/")[0] for f in once.inputFiles()} == {"0"}
+    several = streams._final(ingest.sessions(streams._source(spark, data), late=None)).selectExpr("user_id", "unix_micros(w.start) AS start", "n")
+    assert sorted(map(tuple, several.collect())) == sorted(map(tuple, once.collect()))
+
+
 @pytest.mark.parametrize("name", ["cte_recursive", "slot_filter", "space_models", "table4_bits", "udtf_slots"])
 def test_queries_read_a_given_table(spark, data, name):
     assert [f.rsplit("/", 1)[-1] for f in QUERIES[name](spark, data).inputFiles()] == ["lineitem.parquet"]
