@@ -5,11 +5,13 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from cubetrie.functions import bits
-from cubetrie.operators.build import Index, shard_reps
+from cubetrie.operators import passes
+from cubetrie.operators.build import Index, root_of, shard_reps, top_nodes
+from cubetrie.spec import CubeSpec
 
 #: Dense slots need 2^k places; above this many dimensions nodes are sparse.
 MAX_DENSE_K = 16
@@ -43,16 +45,47 @@ def parents(ix: Index) -> DataFrame:
     top = reps.select("shard", F.greatest("lcp_left", "lcp_right", F.lit(0)).alias("outside"))
     rows = ix.neighbours.select("shard", "zkey", "lcp_left", *s.codes).join(top, "shard")
     found = rows.groupBy("shard").applyInArrow(_parents_of(s.codes), _schema(s.k))
+    both = found.unionByName(_parents_above(ix, reps)).where("layer > 0")
+    both = both.select("layer", _parent_layer(s).alias("parent_layer"), *[bits.prefix(f"d{i}", F.col("layer"), s.w).alias(f"p{i}") for i in range(s.k)])
+    root = ix.shards.limit(1).select(F.lit(0).alias("layer"), F.lit(-1).alias("parent_layer"), *[F.lit(0).cast("long").alias(p) for p in ix.prefixes])
+    return both.unionByName(root)
+
+
+def _parents_above(ix: Index, reps: DataFrame) -> DataFrame:
+    """(layer, parent_layer, codes) of the nodes above shards."""
+    s = ix.spec
     high = [a.alias(f"a{i}") for i, a in enumerate(bits.above(s.codes, s.w))]  # shards are ordered by these first
-    above = reps.select(F.lit("").alias("shard"), *high, "zkey", "lcp_left", F.lit(-1).alias("outside"), *s.codes).groupBy("shard").applyInArrow(_parents_of(s.codes, [f"a{i}" for i in range(len(high))]), _schema(s.k))
-    both = found.unionByName(above).where("layer > 0")
+    return reps.select(F.lit("").alias("shard"), *high, "zkey", "lcp_left", F.lit(-1).alias("outside"), *s.codes).groupBy("shard").applyInArrow(_parents_of(s.codes, [f"a{i}" for i in range(len(high))]), _schema(s.k))
+
+
+def _parent_layer(s: CubeSpec) -> Column:
+    """``parent_layer``, or what stands for the root where it is below 1."""
     outer = F.lit(0)
     for a in bits.above(s.codes, s.w):
         outer = F.when(a != 0, F.lit(-1)).otherwise(outer)
-    own = F.when(F.col("parent_layer") >= 1, F.col("parent_layer")).otherwise(outer)
-    both = both.select("layer", own.alias("parent_layer"), *[bits.prefix(f"d{i}", F.col("layer"), s.w).alias(f"p{i}") for i in range(s.k)])
-    root = ix.shards.limit(1).select(F.lit(0).alias("layer"), F.lit(-1).alias("parent_layer"), *[F.lit(0).cast("long").alias(p) for p in ix.prefixes])
-    return both.unionByName(root)
+    return F.when(F.col("parent_layer") >= 1, F.col("parent_layer")).otherwise(outer)
+
+
+def nodes_and_parents(ix: Index) -> DataFrame:
+    """(layer, prefix.., n_children, n_p, n_s, parent_layer): every node of the trie with
+    what ``Index.nodes`` and :func:`parents` say of it, by one pass over the points."""
+    s, seen = ix.spec, passes.pass_over(ix)
+    slim = Index(s, ix.entries)
+    slim.shards = passes.shards(ix, seen)
+    reps = shard_reps(slim)
+    prefixes = [bits.prefix(c, F.col("layer"), s.w).alias(p) for c, p in zip(s.codes, ix.prefixes)]
+    own = seen.where(F.col("kind") == passes.NODE).withColumnRenamed("n", "n_children")
+    uppermost = own.where("parent_layer < 0").drop("parent_layer").withColumn("shard", passes.shard_name(s))
+    uppermost = uppermost.join(reps.select("shard", F.greatest("lcp_left", "lcp_right", F.lit(0)).alias("parent_layer")), "shard")
+    inner = own.where("parent_layer >= 0").unionByName(uppermost.select(*own.columns)).select("layer", *prefixes, "n_children", "n_p", _parent_layer(s).alias("parent_layer"))
+    above = _parents_above(slim, reps).where("layer > 0").select("layer", *prefixes, _parent_layer(s).alias("parent_layer"))
+    top = top_nodes(slim).join(above, ["layer", *ix.prefixes])
+    bit = lambda c: bits.prefix(c, 1, s.w).bitwiseAND(F.lit(1).cast("long"))
+    a = [f"a{i}" for i in range(s.k)]
+    under = (F.col("kind") == passes.SLOT) | ((F.col("kind") == passes.SHARD) & (F.col("shard_layer") > 0))
+    found = seen.where(under).select(*[bit(c).alias(x) for c, x in zip(s.codes, a)], "n")
+    root = root_of(found.groupBy(*a).agg(F.sum("n").alias("n")), ix.prefixes).withColumn("parent_layer", F.lit(-1))
+    return inner.unionByName(top).unionByName(root).withColumn("n_s", F.col("n_children") - F.col("n_p"))
 
 
 def _schema(k: int) -> str:
@@ -99,8 +132,7 @@ def choose_rep(nodes: DataFrame, k: int, w: int, model: str = "bits", slack: flo
 def described_nodes(ix: Index, model: str = "bits") -> DataFrame:
     """Every node with parent, infix, both sizes, its form and all its bits."""
     s = ix.spec
-    nodes = ix.nodes.join(parents(ix), ["layer", *ix.prefixes])
-    nodes = choose_rep(nodes, s.k, s.w, model)
+    nodes = choose_rep(nodes_and_parents(ix), s.k, s.w, model)
     infix = F.when(F.col("parent_layer") < 0, F.lit(0)).otherwise(F.col("layer") - F.col("parent_layer") - 1)
     return nodes.withColumn("infix_len", infix.cast("long")).withColumn("bits", F.col("slot_bits") + F.col("infix_len") * s.k)
 

@@ -99,3 +99,20 @@ def test_queries_read_a_given_table(spark, data, name):
 def test_bit_patterns_at_the_exponent_border(spark, data):
     got = {r.x: r.code for r in QUERIES["table4_bits"](spark, data).collect()}
     assert {0.39999: 4600877199177713619, 0.4: 4600877379321698714, 0.5: 4602678819172646912}.items() <= got.items()
+
+
+@pytest.mark.parametrize("w, layers, low, high", [(6, 0, 0, 64), (6, 3, 0, 64), (6, 2, 0, 500), (6, 0, 0, 500), (64, 0, -50, 50), (64, 59, -50, 50), (64, 0, 3, 4)])
+def test_one_pass_finds_nodes_and_parents(spark, w, layers, low, high):
+    from cubetrie.operators import layout
+    from cubetrie.operators.build import build
+    from cubetrie.spec import CubeSpec
+
+    points = spark.range(300).selectExpr(f"{low} + pmod(id * 7919 + id * id, {high - low}) AS d0", f"{low} + pmod(id * 104729, {high - low}) AS d1", "id % 3 AS d2")
+    ix = build(points, CubeSpec(("d0", "d1", "d2"), (w, w, w)), layers=layers, encoded=True)
+    cols = ["layer", *ix.prefixes, "n_children", "n_p", "n_s", "parent_layer"]
+    rows = lambda df: sorted(tuple(r) for r in df.select(*cols).collect())
+    assert rows(layout.nodes_and_parents(ix)) == rows(ix.nodes.join(layout.parents(ix), ["layer", *ix.prefixes]))
+
+
+def test_sizes_of_nodes_read_the_points_once(spark, data):
+    assert not [f for f in QUERIES["node_rep_choice_3d"](spark, data).inputFiles() if f.endswith("lineitem.parquet")]
