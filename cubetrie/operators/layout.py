@@ -80,11 +80,7 @@ def nodes_and_parents(ix: Index) -> DataFrame:
     inner = own.where("parent_layer >= 0").unionByName(uppermost.select(*own.columns)).select("layer", *prefixes, "n_children", "n_p", _parent_layer(s).alias("parent_layer"))
     above = _parents_above(slim, reps).where("layer > 0").select("layer", *prefixes, _parent_layer(s).alias("parent_layer"))
     top = top_nodes(slim).join(above, ["layer", *ix.prefixes])
-    bit = lambda c: bits.prefix(c, 1, s.w).bitwiseAND(F.lit(1).cast("long"))
-    a = [f"a{i}" for i in range(s.k)]
-    under = (F.col("kind") == passes.SLOT) | ((F.col("kind") == passes.SHARD) & (F.col("shard_layer") > 0))
-    found = seen.where(under).select(*[bit(c).alias(x) for c, x in zip(s.codes, a)], "n")
-    root = root_of(found.groupBy(*a).agg(F.sum("n").alias("n")), ix.prefixes).withColumn("parent_layer", F.lit(-1))
+    root = passes.root(ix, seen).withColumn("parent_layer", F.lit(-1))
     return inner.unionByName(top).unionByName(root).withColumn("n_s", F.col("n_children") - F.col("n_p"))
 
 

@@ -5,6 +5,7 @@ lie wholly in the box skip the test."""
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -14,6 +15,9 @@ from cubetrie.operators.build import Index
 MIN_LONG, MAX_LONG = -(1 << 63), (1 << 63) - 1
 #: Probe sets and box tables are broadcast up to so many rows.
 BROADCAST_ROWS = 100_000
+#: Regions of nodes in more dimensions are tested in an Arrow call: the expressions make
+#: more code than the JVM compiles.
+MOST_EXPRESSIONS = 4
 
 
 def _few(df: DataFrame) -> bool:
@@ -166,17 +170,40 @@ def node_region(ix: Index) -> tuple[list[Column], list[Column]]:
 
 
 def nodes_in_box(ix: Index, nodes: DataFrame, lo: dict[int, int], hi: dict[int, int]) -> DataFrame:
-    """Nodes that a descent with the box visits, and whether they are covered."""
+    """Nodes that a descent with the box visits, and whether they are covered. In many
+    dimensions the first alone is tested as an expression, and all in an Arrow call."""
     low, high = node_region(ix)
+    least, most = code_bounds(ix.spec.w)
+    a, b = [lo.get(i, least) for i in range(ix.spec.k)], [hi.get(i, most) for i in range(ix.spec.k)]
+    if ix.spec.k > MOST_EXPRESSIONS:
+        near = nodes.where((high[0] >= a[0]) & (low[0] <= b[0])).withColumn("_in", _region_in_box(a, b, ix.spec.w)("layer", *ix.prefixes))
+        return near.where("_in > 0").withColumn("covered", F.col("_in") > 1).drop("_in")
     meets = covered = F.lit(True)
     for i in range(ix.spec.k):
-        least, most = code_bounds(ix.spec.w)
-        a, b = lo.get(i, least), hi.get(i, most)
-        meets = meets & (high[i] >= a) & (low[i] <= b)
-        covered = covered & (low[i] >= a) & (high[i] <= b)
+        meets = meets & (high[i] >= a[i]) & (low[i] <= b[i])
+        covered = covered & (low[i] >= a[i]) & (high[i] <= b[i])
     return nodes.where(meets).withColumn("covered", covered)
 
 
+def _region_in_box(a: list[int], b: list[int], w: int):
+    """Of a node (layer, prefix..): 2 where the box covers its region, 1 where it meets it."""
+
+    @F.arrow_udf("int")
+    def test(layer: pa.Array, *prefixes: pa.Array) -> pa.Array:
+        rest = (w - layer.to_numpy(zero_copy_only=False)).astype(np.uint64)
+        whole, ones = rest > 63, ~(np.uint64(MAX_LONG * 2 + 1) << np.minimum(rest, 63))
+        meets, covered = np.ones(len(rest), bool), np.ones(len(rest), bool)
+        for p, x, y in zip(prefixes, a, b):
+            start = p.to_numpy(zero_copy_only=False).view(np.uint64) << np.minimum(rest, 63)
+            # a shift by 64 is none, and the root holds codes of both signs
+            low, high = np.where(whole, MIN_LONG, start.view(np.int64)), np.where(whole, MAX_LONG, (start | ones).view(np.int64))
+            meets &= (high >= x) & (low <= y)
+            covered &= (low >= x) & (high <= y)
+        return pa.array(meets * 1 + (meets & covered), pa.int32())
+
+    return test
+
+
 def slots_in_box(ix: Index, nodes: DataFrame, lo: dict[int, int], hi: dict[int, int], form: str = "midpoint") -> DataFrame:
     """Slot addresses of the visited nodes that the two masks let through. They are
     counted, not searched for: the n-th has the bits of n at the places where the masks

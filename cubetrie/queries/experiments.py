@@ -11,6 +11,7 @@ from cubetrie.operators.build import build
 from cubetrie.queries.core import _codes, _u
 from cubetrie.queries.registry import bits_sql, nodes_cte, query, table
 from cubetrie.sources import datagen, store
+from cubetrie.sources.scratch import scratch_table
 from cubetrie.spec import CubeSpec
 
 _IDS = "(SELECT row_number() OVER (ORDER BY o_orderkey) - 1 AS id FROM orders)"
@@ -88,14 +89,23 @@ def _visits_sql(dataset: str, k: int) -> str:
 SELECT (SELECT count(*) FROM n WHERE {meets}) AS v, (SELECT count(*) FROM e WHERE {found}) AS m)"""
 
 
+def _drawn(spark, sf, k: int):
+    """The numbers that the points of the cluster sets hang on, drawn and written once for
+    all sets of up to ``k`` dimensions."""
+    ids = spark.range(table(spark, sf, "orders").count())
+    draws = ["c", *[f"j{i}" for i in range(k)]]
+    return scratch_table(ids.select("id", *[datagen.uniform_md5(42, d, F.col("id")).alias(d) for d in draws]))
+
+
 @query(" UNION ALL ".join(_visits_sql(d, k) for d in ("CL4", "CL5") for k in VISIT_K))
 def slice_visits_by_k(spark, sf):
     """Nodes that a thin slice visits in the two cluster sets, by number of dimensions."""
     a, b, zero, one = _codes(spark, [*_SLICE, 0.0, 1.0])
-    out = None
+    drawn, out = _drawn(spark, sf, max(VISIT_K)), None
     for dataset in ("CL4", "CL5"):
         for k in VISIT_K:
-            ix = _index(spark, sf, dataset, k)
+            p = datagen.cluster(drawn, k, {"CL4": 0.4, "CL5": 0.5}[dataset], uniform=lambda _, draw, __: F.col(draw)).drop("id")
+            ix = store.written(build(p, CubeSpec.infer(p, tuple(f"x{i}" for i in range(k))), one_pass=True))
             lo, hi = {i: a if i == 0 else zero for i in range(k)}, {i: b if i == 0 else one for i in range(k)}
             v = q.nodes_in_box(ix, ix.nodes, lo, hi).agg(F.count("*").alias("nodes_visited"))
             m = q.range_query(ix, lo, hi).agg(F.count("*").alias("matches"))
