@@ -110,6 +110,7 @@ def slice_visits_by_k(spark, sf):
             v = q.nodes_in_box(ix, ix.nodes, lo, hi).agg(F.count("*").alias("nodes_visited"))
             m = q.range_query(ix, lo, hi).agg(F.count("*").alias("matches"))
             x = v.crossJoin(m).select(F.lit(dataset).alias("dataset"), F.lit(k).alias("k"), "nodes_visited", "matches")  # one row each
+            x = scratch_table(x)  # one plan for all sets takes much of the driver's memory
             out = x if out is None else out.unionByName(x)
     return out
 
